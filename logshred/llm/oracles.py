@@ -1,5 +1,7 @@
 """DuckDB SQL for the operators that SQL can express."""
 
+from .quality import STOP_WORDS
+
 LINE_DEDUP_TEXT = """
 line AS (
   SELECT doc_id, pos, l, len(regexp_extract_all(l, '[^ \\t-\\r]+')) AS w
@@ -68,3 +70,24 @@ itm AS (SELECT doc_id, count(DISTINCT item_id) AS n_items, string_agg(DISTINCT i
 DECONTAMINATION = f"""WITH {DECONTAMINATION_TEXT.format(docs='documents')}
 SELECT dw.doc_id, len(ws) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items, sha256(coalesce(ids, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM dw LEFT JOIN hit USING (doc_id) LEFT JOIN itm USING (doc_id)"""
+
+_STOPS = [f(w) for f in (str.lower, str.capitalize, str.upper) for w in STOP_WORDS]
+QUALITY = f"""WITH w AS (
+  SELECT doc_id, coalesce(text, '') AS t, regexp_extract_all(coalesce(text, ''), '[^ \\t-\\r]+') AS ws FROM documents
+),
+win AS (SELECT doc_id, i, array_to_string(ws[i : i + 7], ' ') AS k FROM (SELECT doc_id, ws, unnest(generate_series(1, len(ws) - 7)) AS i FROM w WHERE len(ws) >= 8)),
+twice AS (SELECT doc_id, k FROM win GROUP BY doc_id, k HAVING count(*) > 1),
+rep AS (SELECT doc_id, count(DISTINCT p) AS n FROM (SELECT doc_id, unnest(generate_series(i, i + 7)) AS p FROM win JOIN twice USING (doc_id, k)) GROUP BY doc_id),
+m AS (
+  SELECT doc_id, len(ws) AS n_words, coalesce(list_sum(list_transform(ws, lambda x: length(x))), 0)::BIGINT AS word_chars,
+    length(regexp_replace(t, '[^#*$%&|<>]', '', 'g')) AS n_symbols,
+    len(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^ \\t-\\r]'))) - len(list_distinct(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^ \\t-\\r]')))) AS n_dup_lines,
+    length(regexp_replace(t, '[^0-9]', '', 'g')) AS n_digits, length(regexp_replace(t, '[^A-Z]', '', 'g')) AS n_upper, len(string_split(t, chr(10))) AS n_lines,
+    len(list_distinct(list_filter(ws, lambda x: x IN {tuple(_STOPS)!r}))) AS n_stop_words, coalesce(rep.n, 0) AS n_repeat_words
+  FROM w LEFT JOIN rep USING (doc_id)
+),
+j AS (SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM m)
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+  NOT base_failed AND word_chars BETWEEN 2 * n_words AND 20 * n_words AND n_symbols <= 0.2 * word_chars AND n_stop_words >= 2
+  AND n_dup_lines <= 0.5 * n_lines AND n_digits <= 0.3 * word_chars AND n_upper <= 0.6 * word_chars AS kept
+FROM j"""

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, language, line_dedup, ngram_join, oracles, pieces
+from . import decontaminate, language, line_dedup, lm, ngram_join, oracles, pieces, pii, quality, urls
 from .common import table
 
 
@@ -35,5 +35,42 @@ def op10_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language.learn_and_identify(docs).select("doc_id", "held_out", "lang_pred", "score")
 
 
-QUERIES = {f.__name__: f for f in (op3_sentencepiece_nbest, op4_line_dedup, op6_ngram_jaccard_join, op7_benchmark_decontamination, op10_language_id)}
-ORACLES = {"op4_line_dedup": oracles.LINE_DEDUP, "op6_ngram_jaccard_join": oracles.NGRAM_JOIN, "op7_benchmark_decontamination": oracles.DECONTAMINATION}
+def op1_lm_deleted_interpolation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm.score_documents(table(spark, sf_dir, "documents").select("doc_id", "text"))
+
+
+def op2_pii_contexts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = pii.find(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    count = lambda kind: F.size(F.filter("spans", lambda s: s["kind"] == kind)).cast("long").alias(f"n_{kind}")
+    return found.select("doc_id", *[count(k) for k in pii.KINDS], F.sha2(pii.joined(F.col("base")), 256).alias("base_sha256"), pii.joined(F.col("spans")).alias("spans"))
+
+
+def op8_url_markov_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.filter_urls(table(spark, sf_dir, "pages").select("page_id", "url")).select("page_id", "host", "path", "rule", "verdict", "score")
+
+
+def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = quality.apply_rules(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return docs.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept")
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (
+        op1_lm_deleted_interpolation,
+        op2_pii_contexts,
+        op3_sentencepiece_nbest,
+        op4_line_dedup,
+        op6_ngram_jaccard_join,
+        op7_benchmark_decontamination,
+        op8_url_markov_ratio,
+        op9_quality_rules,
+        op10_language_id,
+    )
+}
+ORACLES = {
+    "op4_line_dedup": oracles.LINE_DEDUP,
+    "op6_ngram_jaccard_join": oracles.NGRAM_JOIN,
+    "op7_benchmark_decontamination": oracles.DECONTAMINATION,
+    "op9_quality_rules": oracles.QUALITY,
+}
