@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, language, line_dedup, lm, ngram_join, oracles, pieces, pii, quality, urls
+from . import decontaminate, language, line_dedup, lm, ngram_join, oracles, pieces, pii, quality, toxicity, urls
 from .common import table
 
 
@@ -19,6 +19,11 @@ def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.dedup_lines(docs).select("doc_id", F.md5(F.col("text").cast("binary")).alias("text_md5"), "n_lines", "n_removed")
 
 
+def op5_toxicity_noisy_channel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = (table(spark, sf_dir, t) for t in ("documents", "labels"))
+    return toxicity.learn_and_score(docs.select("doc_id", "text"), labels).select("doc_id", "held_out", "score", "predicted")
+
+
 def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     return ngram_join.near_duplicate_components(docs).select("doc_id", "n_shingles", "component_id")
@@ -61,6 +66,7 @@ QUERIES = {
         op2_pii_contexts,
         op3_sentencepiece_nbest,
         op4_line_dedup,
+        op5_toxicity_noisy_channel,
         op6_ngram_jaccard_join,
         op7_benchmark_decontamination,
         op8_url_markov_ratio,
