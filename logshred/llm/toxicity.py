@@ -67,7 +67,7 @@ def character_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
     total = np.zeros(27 * 27 * 27, np.int64)
     for batch in batches:
         buf, offs = string_buffers(batch.column(0))
-        for lo, hi in cuts(offs):
+        for lo, hi in cuts(offs, 1 << 19):
             b = LOWER[buf[offs[lo] : offs[hi]]]
             code = np.where(_LETTER[b], b - np.uint8(_A - 1), 0).astype(np.int64)
             # two ends before and one behind each run of letters; other characters are ends
@@ -157,7 +157,7 @@ class Restorer:
 
     def by_row(self, column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
         buf, offs = string_buffers(column)
-        for lo, hi in cuts(offs):
+        for lo, hi in cuts(offs, 1 << 19):
             yield lo, hi, *self.features(LOWER[buf[offs[lo] : offs[hi]]], offs[lo : hi + 1] - offs[lo])
 
 
