@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import size_in_bytes
-from .text import ALNUM, LOWER, Hasher, cuts, mix, ngram_hashes, row_index, string_buffers, word_spans
+from .text import ALNUM, LOWER, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
 GRAM = 5
 
@@ -106,6 +106,7 @@ def _pass(rows: list, window: int, schema_names: list[str], first: bool):
     """One pass over the documents against one block of items."""
     items, names = _item_windows(rows, window), np.array([str(r[0]) for r in rows], dtype=object)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         for batch in batches:

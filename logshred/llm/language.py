@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 
 from .common import fold_is
 from .lattice import DEFAULT_MODEL, Vocabulary, match_arcs
-from .text import NOT_SPACE, Hasher, cuts, row_index, string_buffers, word_spans
+from .text import NOT_SPACE, Hasher, cuts, lean, row_index, string_buffers, word_spans
 
 #: a longer word counts as parts of so many bytes, so that products stay in range
 PART = 32
@@ -90,13 +90,14 @@ class Lattice:
 def _expect(vocab: Vocabulary, langs: list[str], p: np.ndarray):
     """Expected counts (lang, piece, count) of a partition of (lang, text)."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher, total = Hasher(), np.zeros((len(vocab.pieces), len(langs)))
         code = {x: i for i, x in enumerate(langs)}
         for batch in batches:
             lang = np.array([code[x] for x in batch.column(0).to_pylist()], np.int64)
             buf, offs = string_buffers(batch.column(1))
-            for lo, hi in cuts(offs):
+            for lo, hi in cuts(offs, 1 << 19):
                 b = buf[offs[lo] : offs[hi]]
                 start, end, row = word_parts(b, offs[lo : hi + 1] - offs[lo])
                 h = hasher.load(b).spans(start, end)
@@ -113,6 +114,7 @@ def _expect(vocab: Vocabulary, langs: list[str], p: np.ndarray):
 
 
 def _scored(vocab: Vocabulary, langs: list[str], p: np.ndarray, names: list[str], cache_rows: int = 400_000):
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         width = len(langs)
@@ -120,7 +122,7 @@ def _scored(vocab: Vocabulary, langs: list[str], p: np.ndarray, names: list[str]
         labels = np.array([*langs, "und"], dtype=object)
         for batch in batches:
             buf, offs = string_buffers(batch.column("_text"))
-            for lo, hi in cuts(offs):
+            for lo, hi in cuts(offs, 1 << 19):
                 b = buf[offs[lo] : offs[hi]]
                 start, end, row = word_parts(b, offs[lo : hi + 1] - offs[lo])
                 h, one, inverse = np.unique(hasher.load(b).spans(start, end), return_index=True, return_inverse=True)

@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import durable, fold_is, parts
-from .text import LOWER, NOT_SPACE, Hasher, cuts, mix, string_buffers, word_spans
+from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, string_buffers, word_spans
 
 _END = np.uint64(0xE7D0E7D0E7D0E7D1)
 _BUCKETS = 48
@@ -113,6 +113,7 @@ def _chunks(batches: Iterator[pa.RecordBatch], bytes_each: int) -> Iterator[tupl
 def _requests(fragments: int, bytes_each: int):
     width = np.uint64((1 << 64) // fragments + 1)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for number, c in _chunks(batches, bytes_each):
             edges = width * np.arange(1, fragments, dtype=np.uint64)
@@ -133,6 +134,7 @@ def _sums(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray,
     return total[at] if len(k) else n, total
 
 
+@lean
 def _answers(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of one fragment: each chunk's words and bigrams with their counts over all chunks; as chunk -1, tokens and types."""
     chunks, blobs = [], []
@@ -152,6 +154,7 @@ def _answers(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
 def _streams(bytes_each: int, sample: float):
     """Each chunk's texts as numbers of its words, as fragment -1; only a share of the chunks if sample is under 1."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for number, c in _chunks(batches, bytes_each):
             if sample < 1 and float(mix(np.array([number], np.uint64))[0]) / 2.0**64 >= sample:
@@ -185,6 +188,7 @@ def bucket(context: np.ndarray) -> np.ndarray:
 def _held_out_bins(total: int):
     """Training tokens, each deleted from the counts: summed by bucket and by eighths of powers of two of both estimates."""
 
+    @lean
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got = _restored(batches)
         if got is None:
@@ -218,6 +222,7 @@ def learn_weights(bins: np.ndarray, types: int, rounds: int = 200, prior: float
 
 
 def _scores(weights: np.ndarray, total: int, types: int):
+    @lean
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         got = _restored(batches)
         if got is None:

@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .common import durable, parts
 from .graph import components
-from .text import LOWER, NOT_SPACE, Hasher, cuts, mix, ngram_hashes, row_index, segment_positions, string_buffers, word_spans
+from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_index, segment_positions, string_buffers, word_spans
 
 _SALTS = (0x51ED270B9F652295, 0xA24BAED4963EE407, 0x9FB21C651E98DF25)
 
@@ -64,6 +64,7 @@ def set_signatures(g: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.nd
 
 
 def _signed(df: DataFrame, k: int) -> DataFrame:
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         for batch in batches:
@@ -79,6 +80,7 @@ def _signed(df: DataFrame, k: int) -> DataFrame:
 def _segments(df: DataFrame, k: int, fragments: int) -> DataFrame:
     """(fragment, blob): the segments of the documents of one chunk in one fragment, packed."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         width = np.uint64((1 << 64) // fragments + 1)
@@ -117,6 +119,7 @@ def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([[0], cut]), np.concatenate([cut, [len(x)]])
 
 
+@lean
 def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of one fragment: the shingles that two or more sets have, with their document frequency, by set."""
     heads, hashes = [], []
@@ -169,6 +172,7 @@ def needed(na, nb, percent: int):
 def _prefixes(percent: int):
     """Of each surviving set: its minimum under each permutation, and its rarest shingles that could be shared."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             ids, n = batch.column(0).to_numpy(), batch.column(1).to_numpy()
@@ -192,6 +196,7 @@ def _prefixes(percent: int):
 def _star_links(percent: int):
     """Links among rows (u, n, g, v, vn, vg): the exact test of each set against its hub."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             u, n, v, vn = (batch.column(i).to_numpy() for i in (0, 1, 3, 4))

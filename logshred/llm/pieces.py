@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .lattice import DEFAULT_MODEL, Vocabulary, char_length, match_arcs
-from .text import Hasher, cuts, string_buffers
+from .text import Hasher, cuts, lean, string_buffers
 
 #: what a character without a piece costs below the least score, as the library has it
 UNKNOWN_PENALTY = 10.0
@@ -265,6 +265,7 @@ def encode_documents(df: DataFrame, model_path: str = DEFAULT_MODEL, n_best: int
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in plain.schema.fields if f.name != "_text")
     vocab = Vocabulary.load(model_path)
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = Encoder(vocab, n_best)
         for batch in batches:

@@ -6,10 +6,41 @@ word. Separators are ASCII in every operator, hence byte positions and character
 
 from __future__ import annotations
 
+import ctypes
+import functools
+
 import numpy as np
 import pyarrow as pa
 
 CHUNK_BYTES = 2 << 20
+
+
+def lean(run):
+    """run, a generator over Arrow batches, that hands freed memory back to the system when a partition is done.
+
+    Python workers serve one stage after the other; what they keep would add up.
+    """
+
+    def back() -> None:
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL("libc.so.6").malloc_trim(0)
+        except (OSError, AttributeError):
+            pass  # another C library
+
+    # Spark counts a function's arguments, so there is a wrapper for either number
+    def of_partition(batches):
+        yield from run(batches)
+        back()
+
+    def of_group(key, batches):
+        yield from run(key, batches)
+        back()
+
+    wrapped = of_group if run.__code__.co_argcount == 2 else of_partition
+    return functools.update_wrapper(wrapped, run, assigned=("__annotations__", "__doc__", "__name__"))
+
+
 _BASE = 0x9E3779B97F4A7C15
 _INV = pow(_BASE, -1, 1 << 64)
 

@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import fold_is
-from .text import LOWER, NOT_SPACE, Hasher, cuts, mix, row_index, string_buffers, word_spans
+from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, row_index, string_buffers, word_spans
 
 #: fixed values: letters that a written character may stand for
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c"}
@@ -62,6 +62,7 @@ def decode(token: str, cost: np.ndarray) -> str:
     return out or token
 
 
+@lean
 def character_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Letter trigram counts of the words of a to z in a partition."""
     total = np.zeros(27 * 27 * 27, np.int64)
@@ -164,6 +165,7 @@ class Restorer:
 def _feature_counts(cost: np.ndarray):
     """By feature: in how many toxic and other texts of a partition of (text, toxic) it occurs."""
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         restorer = Restorer(cost)
         for batch in batches:
@@ -233,6 +235,7 @@ def train(docs: DataFrame, labels: DataFrame, labelled_rows: int = 8000, feature
     best = seen.where(a + b >= 3).withColumn("gain", gain).where("gain > 10.83").orderBy(F.desc("gain"), "feature").limit(features).select("feature").toArrow()
     hashes = np.sort(best.column(0).to_numpy().view(np.uint64))
 
+    @lean
     def present(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         restorer = Restorer(cost)
         for batch in batches:
@@ -255,6 +258,7 @@ def score(df: DataFrame, model: tuple[np.ndarray, np.ndarray, np.ndarray]) -> Da
     plain = df.select(*[F.col(f"`{c}`") for c in names], F.col("text").cast("string").alias("_text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in plain.schema.fields if f.name != "_text")
 
+    @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         restorer = Restorer(cost)
         for batch in batches:
