@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .common import durable, parts
 from .graph import components
-from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_index, segment_positions, string_buffers, word_spans
+from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
 _SALTS = (0x51ED270B9F652295, 0xA24BAED4963EE407, 0x9FB21C651E98DF25)
 
@@ -69,7 +69,7 @@ def _signed(df: DataFrame, k: int) -> DataFrame:
         hasher = Hasher()
         for batch in batches:
             buf, offs = string_buffers(batch.column(1))
-            for lo, hi in cuts(offs):
+            for lo, hi in cuts(offs, 1 << 20):
                 g, counts = shingle_sets(LOWER[buf[offs[lo] : offs[hi]]], offs[lo : hi + 1] - offs[lo], k, hasher)
                 a, b = set_signatures(g, counts)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(counts.astype(np.int64)), pa.array(a), pa.array(b)], ["doc_id", "n", "s1", "s2"])
@@ -86,7 +86,7 @@ def _segments(df: DataFrame, k: int, fragments: int) -> DataFrame:
         width = np.uint64((1 << 64) // fragments + 1)
         for batch in batches:
             buf, offs = string_buffers(batch.column(0))
-            for lo, hi in cuts(offs):
+            for lo, hi in cuts(offs, 1 << 20):
                 g, counts = shingle_sets(LOWER[buf[offs[lo] : offs[hi]]], offs[lo : hi + 1] - offs[lo], k, hasher)
                 a, b = set_signatures(g, counts)
                 _, one = np.unique(np.stack([a, b]), axis=1, return_index=True)  # copies in this chunk
@@ -102,9 +102,8 @@ def _segments(df: DataFrame, k: int, fragments: int) -> DataFrame:
                 ids, blobs = [], []
                 for f, t in zip(*_runs(frag)):
                     docs, each = np.unique(row[f:t], return_counts=True)
-                    head = np.stack([a[docs], b[docs], counts[docs], each.astype(np.int64)]).astype(np.int64)
                     ids.append(int(frag[f]))
-                    blobs.append(np.int64(len(docs)).tobytes() + head.tobytes() + g[f:t].tobytes())
+                    blobs.append(b"".join(x.tobytes() for x in (np.int64(len(docs)), a[docs], b[docs], counts[docs].astype(np.int32), each.astype(np.int32), g[f:t])))
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], ["fragment", "blob"])
 
     return df.mapInArrow(run, "fragment int, blob binary")
@@ -122,33 +121,39 @@ def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 @lean
 def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of one fragment: the shingles that two or more sets have, with their document frequency, by set."""
-    heads, hashes = [], []
+    columns: list[list[np.ndarray]] = [[], [], [], [], []]
     for batch in batches:
         for blob in batch.column(1):
-            raw = blob.as_buffer()
+            raw, at = blob.as_buffer(), 8
             m = int(np.frombuffer(raw, np.int64, 1)[0])
-            heads.append(np.frombuffer(raw, np.int64, 4 * m, 8).reshape(4, m))
-            hashes.append(np.frombuffer(raw, np.uint64, -1, 8 + 32 * m))
-    head, g = np.concatenate(heads, axis=1), np.concatenate(hashes)
-    row = row_index(head[3])
-    order = np.lexsort((head[1], head[0]))
+            for k, kind in enumerate((np.int64, np.int64, np.int32, np.int32)):
+                columns[k].append(np.frombuffer(raw, kind, m, at))
+                at += m * np.dtype(kind).itemsize
+            columns[4].append(np.frombuffer(raw, np.uint64, -1, at))
+    s1, s2, n, each = (np.concatenate(columns[k]) for k in range(4))
+    g = np.concatenate(columns[4])
+    columns.clear()
+    row = np.repeat(np.arange(len(each), dtype=np.int32), each)
+    order = np.lexsort((s2, s1))
     same = np.zeros(len(order), bool)
-    same[1:] = (np.diff(head[0][order]) == 0) & (np.diff(head[1][order]) == 0)
-    dropped = np.zeros(len(order), bool)
-    dropped[order[same]] = True  # the same set out of another chunk
-    at = ~dropped[row]
-    row, g = row[at], g[at]
-    order = np.argsort(g, kind="stable")
+    same[1:] = (np.diff(s1[order]) == 0) & (np.diff(s2[order]) == 0)
+    if same.any():  # the same set out of another chunk
+        dropped = np.zeros(len(order), bool)
+        dropped[order[same]] = True
+        at = ~dropped[row]
+        row, g = row[at], g[at]
+    order = np.argsort(g)
     f, t = _runs(g[order])
-    df = np.empty(len(g), np.int64)
-    df[order] = np.repeat(t - f, t - f)
-    at = df > 1
-    row, g, df = row[at], g[at], df[at]
+    often = order[np.repeat(t - f > 1, t - f)]
+    df = np.repeat((t - f)[t - f > 1], (t - f)[t - f > 1])
+    by_row = np.argsort(row[often], kind="stable")
+    often, df = often[by_row], df[by_row]
+    row, g = row[often], g[often]
     f, t = _runs(row)
     docs = row[f]
     blobs = [g[x:y].tobytes() + df[x:y].tobytes() for x, y in zip(f, t)]
     yield pa.RecordBatch.from_arrays(
-        [pa.array(head[0][docs]), pa.array(head[1][docs]), pa.array(head[2][docs]), pa.array((t - f).astype(np.int64)), pa.array(blobs, pa.binary())], ["s1", "s2", "n", "shared", "blob"]
+        [pa.array(s1[docs]), pa.array(s2[docs]), pa.array(n[docs].astype(np.int64)), pa.array((t - f).astype(np.int64)), pa.array(blobs, pa.binary())], ["s1", "s2", "n", "shared", "blob"]
     )
 
 
