@@ -110,10 +110,11 @@ def nbest_unit(unit: bytes, n: int, vocab: Vocabulary, hasher: Hasher | None = N
     for e in range(1, len(buf) + 1):
         for b, _, s in into[e]:
             best[e] = max(best[e], best[b] + s)
-    out, count = [], 0
-    heap: list = [(-best[-1], 0, 0.0, len(buf), None)]
+    # a node is left for the start at most n times, and of equal totals the one nearest to the start goes first
+    out, count, left = [], 0, [0] * (len(buf) + 1)
+    heap: list = [(-best[-1], len(buf), 0, 0.0, None)]
     while heap and len(out) < n:
-        _, _, gone, node, tail = heapq.heappop(heap)
+        _, node, _, gone, tail = heapq.heappop(heap)
         if node == 0:
             ids, step = [], tail
             while step:
@@ -121,10 +122,13 @@ def nbest_unit(unit: bytes, n: int, vocab: Vocabulary, hasher: Hasher | None = N
                 step = step[3]
             out.append((gone, [int(i) for i in ids]))
             continue
+        left[node] += 1
+        if left[node] > n:
+            continue
         for b, p, s in into[node]:
             if best[b] > -np.inf:
                 count += 1
-                heapq.heappush(heap, (-(gone + s + best[b]), count, gone + s, b, (p, b, node, tail)))
+                heapq.heappush(heap, (-(gone + s + best[b]), b, count, gone + s, (p, b, node, tail)))
     return out
 
 
