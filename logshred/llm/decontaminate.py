@@ -15,7 +15,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import size_in_bytes
 from .text import ALNUM, LOWER, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
 GRAM = 5
@@ -146,14 +145,15 @@ def contamination(df: DataFrame, benchmark: DataFrame, window: int = 10, block_b
     words of an item, or the whole item if it is shorter. A word inside an occurrence of a window is hit. Null, empty
     and word-less texts have no words; items without words or with a null id match nothing. Columns of the input stay
     as they are; of those named like the added ones, the added ones win. Repeated rows each get their result.
-    block_bytes bounds the items (by stored size) that are matched, and sent to the workers, at once.
+    block_bytes bounds the items (by bytes of text, as far as a hash deals them evenly) that are matched, and sent to the
+    workers, at once.
     """
     added = ["n_words", "n_hit", "n_items", "item_ids", "contaminated"]
     keep = [c for c in df.columns if c not in added and c != "text"]
     plain = df.select(*[F.col(f"`{c}`") for c in keep], F.col("text").cast("string").alias("_text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in plain.schema.fields)
     items = benchmark.where("item_id is not null").select("item_id", F.col("text").cast("string").alias("text"))
-    blocks = max(1, -(-size_in_bytes(items) // block_bytes))
+    blocks = max(1, -(-int(items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // block_bytes))
     out = plain
     for k in range(blocks):
         rows = [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k).collect()]
