@@ -26,7 +26,7 @@ _ORDER = f"ord AS (SELECT {ORDER_LINE} AS line FROM orders)"
 _NAME = "nam AS (SELECT c_name AS line FROM customer UNION ALL SELECT s_name FROM supplier UNION ALL SELECT p_brand FROM part UNION ALL SELECT n_name FROM nation)"
 _DOCS = "doc AS (SELECT unnest(string_split(text, chr(10))) AS line FROM documents)"
 _LOGS = {"app_log": (_APP, "app"), "ship_log": (_SHIP, "ship"), "order_log": (_ORDER, "ord"), "name_log": (_NAME, "nam"), "doc_lines": (_DOCS, "doc"), "url_log": ("url AS (SELECT url AS line FROM pages)", "url")}
-_HASH = "('0x' || substr(md5(row_id::VARCHAR), 1, 8))::BIGINT % 10000"
+_HASH = "('0x' || substr(md5(row_id::VARCHAR), 1, 8))::BIGINT % modulus"
 
 
 def grep(log: str, text: str) -> str:
@@ -35,8 +35,8 @@ def grep(log: str, text: str) -> str:
 
 
 def _sweep(percents: list[float]) -> str:
-    rows = ", ".join(f"({float(p)}, {int(round(p * 100))})" for p in percents)
-    return f"""WITH {_PV}, p(percent, lim) AS (VALUES {rows}), s AS (SELECT sketch, percent, count(*) AS n, max(CASE WHEN {_HASH} < lim THEN 1 ELSE 0 END) AS seen FROM ps, p GROUP BY ALL)
+    rows = ", ".join(f"({float(p)}, {int(p)}, 100)" if p == int(p) else f"({float(p)}, {int(round(p * 100))}, 10000)" for p in percents)
+    return f"""WITH {_PV}, p(percent, lim, modulus) AS (VALUES {rows}), s AS (SELECT sketch, percent, count(*) AS n, max(CASE WHEN {_HASH} < lim THEN 1 ELSE 0 END) AS seen FROM ps, p GROUP BY ALL)
 SELECT percent::DOUBLE AS percent, CAST(sum(seen) AS BIGINT) AS n_sketches, CAST(sum(n) AS BIGINT) AS n, CAST(sum(CASE WHEN seen = 0 THEN n ELSE 0 END) AS BIGINT) AS n_miss FROM s GROUP BY 1"""
 
 

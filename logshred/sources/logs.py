@@ -23,9 +23,11 @@ def assign_blocks(df: DataFrame, rows: int | None = None, size: int | None = Non
 
 
 def in_sample(key: Column | str, percent: float) -> Column:
-    """A sample by a hash of the key, the same in any engine: the first eight hex digits of md5, modulo 10,000."""
+    """A sample by a hash of the key, the same in any engine: the first eight hex digits of md5, modulo 100 for whole
+    percents and 10,000 for others."""
     c = F.col(key) if isinstance(key, str) else key
-    return F.conv(F.substring(F.md5(c.cast("string").cast("binary")), 1, 8), 16, 10).cast("long") % 10000 < int(round(percent * 100))
+    number = F.conv(F.substring(F.md5(c.cast("string").cast("binary")), 1, 8), 16, 10).cast("long")
+    return number % 100 < int(percent) if percent == int(percent) else number % 10000 < int(round(percent * 100))
 
 
 def sample(df: DataFrame, percent: float, mode: str = "hash", key: str = "row_id", block: str = "block_id", seed: int = 7) -> DataFrame:

@@ -6,6 +6,7 @@ need no join, and row-group bounds act as integer specifications. Rows are clust
 
 from __future__ import annotations
 
+import json
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -27,6 +28,15 @@ class Catalog:
     encodings: dict[tuple[str, int, int], tuple[str, int | None]] = field(default_factory=dict)
     path: str = ""
 
+    def to_json(self) -> str:
+        return json.dumps({"templates": [[t.template_id, t.words] for t in self.templates], "sketches": [[*k, v] for k, v in self.sketches.items()], "encodings": [[*k, *v] for k, v in self.encodings.items()]})
+
+    @classmethod
+    def from_json(cls, text: str, path: str = "") -> Catalog:
+        d = json.loads(text)
+        templates = [T.Template(i, tuple(map(tuple, w))) for i, w in d["templates"]]
+        return cls(templates, {(t, v): k for t, v, k in d["sketches"]}, {(v, r, s): (e, w) for v, r, s, e, w in d["encodings"]}, path)
+
     def sketches_of(self, var: str) -> list[str]:
         return next(k for (_, v), k in self.sketches.items() if v == var)
 
@@ -108,10 +118,16 @@ def write(lines: DataFrame, catalog: Catalog, path: str, numeric: str = "int", c
     catalog.encodings = choose_encodings(lines.sparkSession.read.parquet(f"{path}/spec"), numeric)
     rows = wide(shredded, catalog).sortWithinPartitions("template_id", "block_id", "row_id")
     rows.write.mode("overwrite").option("compression", codec).partitionBy("template_id").parquet(f"{path}/units")
+    lines.sparkSession.createDataFrame([(catalog.to_json(),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/catalog")
     catalog.path = path
     return catalog
 
 
+def load(spark: SparkSession, path: str) -> Catalog:
+    """The catalog of a store that was written before."""
+    return Catalog.from_json(spark.read.text(f"{path}/catalog").first()[0], path)
+
+
 def _units(spark: SparkSession, catalog: Catalog) -> DataFrame:
     return spark.read.parquet(f"{catalog.path}/units")
 
