@@ -2,8 +2,8 @@
 
 Partitions are the store's files. A pushed text filter leaves out the templates in which the text has no alignment with
 constants and structures, and is checked again by Spark. The path must be mounted by driver and executors alike; the
-engine's own queries use Spark's Parquet reader, which needs no mount. Pushing filters takes the session setting
-spark.sql.python.filterPushdown.enabled.
+engine's own queries use Spark's Parquet reader, which needs no mount. Pushing filters takes option("pushdown", True)
+and the session setting spark.sql.python.filterPushdown.enabled.
 """
 
 from __future__ import annotations
@@ -32,12 +32,6 @@ class PatternLogReader(DataSourceReader):
             self.catalog = Catalog.from_json(f.read())
         self.keywords: list[str] = []
 
-    def pushFilters(self, filters: list) -> Iterator:
-        for f in filters:
-            if isinstance(f, StringContains) and f.attribute == ("line",):
-                self.keywords.append(f.value)
-            yield f  # Spark tests every row again
-
     def partitions(self) -> list[InputPartition]:
         can = {-1} | {t.template_id for t in self.catalog.templates if all(alignments(k, self.catalog, t.template_id) for k in self.keywords)}
         return [File(p, t) for t in sorted(can) for p in sorted(glob.glob(f"{self.path}/units/template_id={t}/*.parquet"))]
@@ -63,6 +57,14 @@ class PatternLogReader(DataSourceReader):
         return ""
 
 
+class PushingReader(PatternLogReader):
+    def pushFilters(self, filters: list) -> Iterator:
+        for f in filters:
+            if isinstance(f, StringContains) and f.attribute == ("line",):
+                self.keywords.append(f.value)
+            yield f  # Spark tests every row again
+
+
 class PatternLogSource(DataSource):
     @classmethod
     def name(cls) -> str:
@@ -72,7 +74,7 @@ class PatternLogSource(DataSource):
         return "block_id long, row_id long, line string"
 
     def reader(self, schema) -> DataSourceReader:
-        return PatternLogReader(self.options)
+        return (PushingReader if str(self.options.get("pushdown")).lower() == "true" else PatternLogReader)(self.options)
 
 
 def register(spark: SparkSession) -> None:

@@ -150,5 +150,8 @@ def test_custom_source_and_sql_functions(spark):
     assert spark.sql("SELECT * FROM prefix_bounds('502') WHERE low = 5020").count() == 1
     datasource.register(spark)
     c = engine.open_store(spark, SMALL, "url_log")
-    df = spark.read.format("patternlog").option("path", c.path).load()
-    assert df.where(F.contains("line", F.lit("example.org"))).count() == grep.run(engine.lines(spark, SMALL, "url_log"), "example.org").count()
+    want = grep.run(engine.lines(spark, SMALL, "url_log"), "example.org").count()
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
+    for pushed in (False, True):
+        df = spark.read.format("patternlog").option("path", c.path).option("pushdown", pushed).load()
+        assert df.where(F.contains("line", F.lit("example.org"))).count() == want
