@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -515,7 +515,7 @@ def latency_breakdown(spark, sf_dir):
 @query
 def ingest_stream(spark, sf_dir):
     """Lines ingested and missed by the online phase over the event stream."""
-    folder = tempfile.mkdtemp(prefix="ingest-", dir=None) if "://" not in engine.shared_folder(spark) else f"{engine.shared_folder(spark)}/ingest-{tempfile._RandomNameSequence().__next__()}"
+    folder = f"{engine.shared_folder(spark)}/ingest-{uuid.uuid4().hex}"
     catalog = engine.open_store(spark, sf_dir, "app_log")
     schema = _t(spark, sf_dir, "events").schema
     raw = spark.readStream.schema(schema).parquet(f"{sf_dir}/events*.parquet")
