@@ -151,14 +151,12 @@ def _answers(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
     yield pa.RecordBatch.from_arrays([pa.array([*chunks, -1], pa.int64()), pa.array(frag, pa.int32()), pa.array(out, pa.binary())], ["chunk", "fragment", "blob"])
 
 
-def _streams(bytes_each: int, sample: float):
-    """Each chunk's texts as numbers of its words, as fragment -1; only a share of the chunks if sample is under 1."""
+def _streams(bytes_each: int):
+    """Each chunk's texts as numbers of its words, as fragment -1."""
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for number, c in _chunks(batches, bytes_each):
-            if sample < 1 and float(mix(np.array([number], np.uint64))[0]) / 2.0**64 >= sample:
-                continue
             ids = np.array([0 if i is None else i for i in c.ids], np.int64)
             null = np.array([i is None for i in c.ids], np.int64)
             blob = pack(c.words, c.word_at, c.counts, c.train.astype(np.int64), ids, null)
@@ -167,17 +165,29 @@ def _streams(bytes_each: int, sample: float):
     return run
 
 
-def _restored(batches: Iterator[pa.RecordBatch]) -> tuple[Chunk, np.ndarray, np.ndarray, np.ndarray] | None:
-    """A chunk with the counts of its words and bigrams, and which doc_ids are null."""
+def _bigrams(bytes_each: int):
+    """Each chunk's bigrams as numbers of its words, with their counts in its training texts, as fragment -1."""
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for number, c in _chunks(batches, bytes_each):
+            learned = c.pair_train > 0
+            blob = pack(c.first * learned, c.second * learned, c.pair_train)
+            yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([-1], pa.int32()), pa.array([blob], pa.binary())], ["chunk", "fragment", "blob"])
+
+    return run
+
+
+def _gathered(batches: Iterator[pa.RecordBatch]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray] | None:
+    """What a chunk sent as fragment -1, and the counts of its words and bigrams."""
     got = {}
     for batch in batches:
         got.update(zip(batch.column(1).to_pylist(), (unpack(x.as_buffer()) for x in batch.column(2))))
     if -1 not in got:
         return None
-    words, at, counts, train, ids, null = got.pop(-1)
-    c = Chunk.of_stream(words, at, counts, train, ids.view(np.int64))
+    own = got.pop(-1)
     answers = [got[f] for f in sorted(got)]
-    return c, np.concatenate([a[0] for a in answers]).astype(np.int64), np.concatenate([a[1] for a in answers]).astype(np.int64), null.astype(bool)
+    return own, np.concatenate([a[0] for a in answers]).astype(np.int64), np.concatenate([a[1] for a in answers]).astype(np.int64)
 
 
 def bucket(context: np.ndarray) -> np.ndarray:
@@ -190,17 +200,19 @@ def _held_out_bins(total: int):
 
     @lean
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _restored(batches)
+        got = _gathered(batches)
         if got is None:
             return
-        c, word, pair, _ = got
-        n = c.pair_train
+        (first, second, n), word, pair = got
         at = n > 0
-        n, pair, context, word = n[at], pair[at] - 1, word[c.first[at]] - 1, word[c.second[at]] - 1
+        n, pair, context, word = n[at].astype(np.int64), pair[at] - 1, word[first[at]] - 1, word[second[at]] - 1
+        del got, first, second, at
         f2, f1 = pair / np.maximum(context, 1), word / max(total - 1, 1)
         level = lambda f: np.where(f > 0, np.round(8 * np.log2(np.maximum(f, 1e-300))), 1).astype(np.int64)
-        keys, inverse = np.unique(np.stack([bucket(context), level(f2), level(f1)]), axis=1, return_inverse=True)
-        add = lambda x: pa.array(np.bincount(inverse.ravel(), weights=x, minlength=keys.shape[1]))
+        # levels are over -8 * 64, so that the three numbers fit into one
+        packed, inverse = np.unique((bucket(context) << 32) + (level(f2) + (1 << 14) << 16) + (level(f1) + (1 << 14)), return_inverse=True)
+        keys = packed >> 32, (packed >> 16 & 0xFFFF) - (1 << 14), (packed & 0xFFFF) - (1 << 14)
+        add = lambda x: pa.array(np.bincount(inverse, weights=x, minlength=len(packed)).astype(float))
         yield pa.RecordBatch.from_arrays([*[pa.array(k) for k in keys], add(n), add(n * f2), add(n * f1)], ["b", "q2", "q1", "n", "s2", "s1"])
 
     return run
@@ -224,10 +236,11 @@ def learn_weights(bins: np.ndarray, types: int, rounds: int = 200, prior: float
 def _scores(weights: np.ndarray, total: int, types: int):
     @lean
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _restored(batches)
+        got = _gathered(batches)
         if got is None:
             return
-        c, word, pair, null = got
+        (words, at, counts, train, ids, null), word, pair = got
+        c, null = Chunk.of_stream(words, at, counts, train, ids.view(np.int64)), null.astype(bool)
         context = word[c.first]
         lam = weights[bucket(context)]
         p = lam[:, 0] * pair / np.maximum(context, 1) + lam[:, 1] * word[c.second] / max(total, 1) + lam[:, 2] / (types + 1)
@@ -250,7 +263,7 @@ def _scores(weights: np.ndarray, total: int, types: int):
     return run
 
 
-def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20, em_chunks: int = 32) -> DataFrame:
+def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of each row of (doc_id, text).
 
     Rows whose crc32 fold is held_out_fold are held out, all others (a null doc_id too) are learned from. Tokens are
@@ -258,9 +271,9 @@ def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8
     base_score: unigrams with half a count added. score: log10 probability under the interpolated model. Repeated rows
     count and are scored each. An empty table gives an empty result.
 
-    em_chunks bounds the chunks of chunk_bytes of text from which the mixture weights, 3 a bucket, are learned (an
-    expected number, by a hash of the chunk's number); all counts cover all texts. The input is read three times and its
-    rows must come in the same order each time, as from files; a plan with a shuffle is written out first.
+    The counts and the mixture weights, 3 a bucket, are learned from all texts, so neither depends on how rows lie in
+    files and chunks. The input is read three times and its rows must come in the same order each time, as from files; a
+    plan with a shuffle is written out first.
     """
     docs = df.select(F.col("doc_id").cast("long").alias("doc_id"), (~fold_is(held_out_fold)).alias("train"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
     if "Exchange" in docs._jdf.queryExecution().executedPlan().toString():
@@ -270,11 +283,9 @@ def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8
     totals = [unpack(r["blob"])[0] for r in answers.where("chunk = -1").select("blob").toLocalIterator()]
     total, types = (int(sum(t[k] for t in totals)) for k in (0, 1))
     answers = answers.where("chunk >= 0")
-    chunks = answers.select("chunk").distinct().count()
-    sample = min(1.0, em_chunks / max(1, chunks))
-    with_stream = lambda share: docs.mapInArrow(_streams(chunk_bytes, share), _BLOB).unionByName(answers)
+    with_answers = lambda sent: docs.mapInArrow(sent(chunk_bytes), _BLOB).unionByName(answers)
     bins = (
-        with_stream(sample)
+        with_answers(_bigrams)
         .groupBy("chunk")
         .applyInArrow(_held_out_bins(total), "b long, q2 long, q1 long, n double, s2 double, s1 double")
         .groupBy("b", "q2", "q1")
@@ -283,4 +294,4 @@ def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8
     )
     rows = np.array([tuple(r) for r in bins.collect()], float).reshape(-1, 4)
     weights = learn_weights(rows, types)
-    return with_stream(1.0).groupBy("chunk").applyInArrow(_scores(weights, total, types), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return with_answers(_streams).groupBy("chunk").applyInArrow(_scores(weights, total, types), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

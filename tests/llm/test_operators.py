@@ -74,6 +74,13 @@ def test_lm_model_by_hand(spark):
     assert np.allclose(weights.sum(axis=1), 1)
 
 
+def test_lm_weights_from_all_chunks(spark):
+    texts = [f"a b{i % 3} a b c{i % 7}" if i % 2 else f"c{i % 5} c{i % 7} a q{i}" for i in range(300)]
+    want = {r["doc_id"]: r["score"] for r in lm.score_documents(frame(spark, texts).coalesce(1)).collect()}
+    got = {r["doc_id"]: r["score"] for r in lm.score_documents(frame(spark, texts).repartition(60), chunk_bytes=1).collect()}
+    assert got.keys() == want.keys() and all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want)
+
+
 def test_lm_odd_rows(odd, none):
     rows = lm.score_documents(odd).collect()
     assert len(rows) == odd.count() and all(r["score"] <= 0 and r["n_tokens"] >= 1 for r in rows)
