@@ -26,7 +26,7 @@ def line_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 def ngram_jaccard_join(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of near duplicates the row with the least doc_id stays; rows without words are in no group."""
-    found = ngram_join.near_duplicate_components(docs.select("doc_id", "text"))
+    found = ngram_join.near_duplicate_components(docs.select("doc_id", "text"), with_links=False)
     other = found.where("doc_id <> component_id").select("doc_id").distinct()
     return docs.join(other, "doc_id", "left_anti").select(*COLUMNS)
 

@@ -11,6 +11,8 @@ cut into one segment a fragment, and each fragment is worked on alone:
 3. Sets that share one of their rarest shingles (prefix filter in document-frequency order) but lie in different
    components meet in blocks. There partial overlaps are counted fragment by fragment, summed per pair and compared
    with the exact threshold. Only links leave the block, never the pairs.
+4. Links never leave a component, and every component is known by then. All pairs inside one are tested in the same kind
+   of blocks, each pair in one block; what leaves a block is the links, or their number by set.
 
 Identical sets are one node throughout, so groups of copies cost one row each. Integer arithmetic decides links.
 """
@@ -214,8 +216,11 @@ def _star_links(percent: int):
     return run
 
 
-def _block_links(percent: int, fragment_width: int = 2048):
-    """Links between the sets of two blocks (or within one), of different components, by summed partial overlaps."""
+def _block_links(percent: int, count: bool = False, fragment_width: int = 2048):
+    """Links between the sets of two blocks (or within one), of different components, by summed partial overlaps.
+
+    With count, rows (id, links) with the number of the links of each set in this block.
+    """
 
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         same_block = key[1].as_py() == key[2].as_py()
@@ -255,19 +260,27 @@ def _block_links(percent: int, fragment_width: int = 2048):
             b[rr[at], ri[at] - f] = 1
             total += a @ b.T
         x, y = np.nonzero(open_ & (total >= must))
-        if len(x):
+        if len(x) and count:
+            some, each = np.unique(np.concatenate([ids[left[x]], ids[right[y]]]), return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(some), pa.array(each)], ["id", "links"])
+        elif len(x):
             yield pa.RecordBatch.from_arrays([pa.array(ids[left[x]]), pa.array(ids[right[y]])], ["u", "v"])
 
     return run
 
 
-def similarity_links(df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20) -> tuple[DataFrame, DataFrame]:
-    """(signed, links) of documents (doc_id, text).
+def _blocks(met: DataFrame, block_rows: int, block_cells: int) -> DataFrame:
+    """Rows (label, id, n, most, component, g) dealt to pairs of blocks (label, i, j) of bounded rows and cells."""
+    n_blocks = met.groupBy("label").agg(F.greatest(F.ceil(F.count("*") / block_rows), F.ceil(F.sum("n") / block_cells)).cast("int").alias("blocks"))
+    met = met.join(n_blocks, "label").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
+    other_block = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
+    return met.withColumn("with", other_block).select(
+        "label", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), F.when(F.col("block") <= F.col("with"), 0).otherwise(1).alias("side"), "id", "n", "most", "component", "g"
+    )
 
-    signed has a row (doc_id, n, s1, s2, rep) for each input row; rep is the least doc_id with the same shingle set, null
-    for an empty set. links (u, v) are verified links between reps; together with rep they span every component, though
-    pairs that are already connected aren't all listed.
-    """
+
+def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_cells: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(signed, alive, links): links that span every component, and the sets (id, n, g, most) that may have any."""
     docs = df.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     signed = durable(_signed(docs, k))
     reps = signed.where("n > 0 and doc_id is not null").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("rep"))
@@ -291,35 +304,48 @@ def similarity_links(df: DataFrame, k: int = 5, percent: int = 80, block_rows: i
     lists = rare.groupBy("key").agg(F.min("component").alias("label"), F.max("component").alias("high")).where("label <> high")
     met = rare.join(lists, "key").select("label", "id", "component").distinct()
     met = durable(met.join(alive, "id"))
-    # blocks of bounded rows and cells; only blocks of sizes that can match meet
-    n_blocks = met.groupBy("label").agg(F.greatest(F.ceil(F.count("*") / block_rows), F.ceil(F.sum("n") / block_cells)).cast("int").alias("blocks"))
-    met = met.join(n_blocks, "label").withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    other_block = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))
-    grid = met.withColumn("with", other_block).select(
-        "label", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), F.when(F.col("block") <= F.col("with"), 0).otherwise(1).alias("side"), "id", "n", "most", "component", "g"
-    )
-    far = grid.groupBy("label", "i", "j").applyInArrow(_block_links(percent), "u long, v long")
+    far = _blocks(met, block_rows, block_cells).groupBy("label", "i", "j").applyInArrow(_block_links(percent), "u long, v long")
     signed = signed.join(reps, ["s1", "s2", "n"], "left").select("doc_id", "n", "s1", "s2", "rep")
-    return signed, near.unionByName(durable(far.distinct()))
+    return signed, alive, near.unionByName(durable(far.distinct()))
+
 
+def _inside(alive: DataFrame, comp: DataFrame, block_rows: int, block_cells: int) -> DataFrame:
+    """Blocks of all pairs inside the components (node, component) of three sets or more; two sets are linked as they are."""
+    large = comp.groupBy("component").agg(F.count("*").alias("m")).where("m > 2").select("component")
+    label = comp.join(large, "component").select(F.col("node").alias("id"), F.col("component").alias("label"))
+    return _blocks(durable(alive.join(label, "id").withColumn("component", F.col("id"))), block_rows, block_cells).groupBy("label", "i", "j")
 
-def near_duplicate_components(df: DataFrame, k: int = 5, percent: int = 80) -> DataFrame:
+
+def similarity_links(df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20) -> tuple[DataFrame, DataFrame]:
+    """(signed, links) of documents (doc_id, text).
+
+    signed has a row (doc_id, n, s1, s2, rep) for each input row; rep is the least doc_id with the same shingle set, null
+    for an empty set. links (u, v) with u > v are all links between reps, each once. Their number grows with the square of
+    a group of near copies; near_duplicate_components counts them without a row for each.
+    """
+    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells)
+    inside = _inside(alive, components(links), block_rows, block_cells).applyInArrow(_block_links(percent), "u long, v long")
+    return signed, links.unionByName(inside).select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
+
+
+def near_duplicate_components(df: DataFrame, k: int = 5, percent: int = 80, with_links: bool = True, block_rows: int = 512, block_cells: int = 1 << 20) -> DataFrame:
     """doc_id, n_shingles, component_id, n_links of every row of documents (doc_id, text); other columns are not read.
 
     Sets are distinct k-word shingles (A-Z lower-cased, words between ASCII white space); a text of fewer words is one
     shingle; null, empty and blank texts have none and are linked with nothing: component_id is their own doc_id. Rows
-    link when 100 * overlap >= percent * union. component_id is the least doc_id reachable. n_links counts the listed
-    links of the row's set, copies not among them. Repeated rows and repeated doc_ids each give a row. A null doc_id
-    takes no part in links and has a null component_id. An empty table gives an empty result.
+    link when 100 * overlap >= percent * union. component_id is the least doc_id reachable. n_links is the number of
+    other sets that the row's set is linked with; copies, which have the same set, are not among them. Without with_links
+    there is no n_links. Repeated rows and repeated doc_ids each give a row. A null doc_id takes no part in links, has a
+    null component_id and no links. An empty table gives an empty result.
     """
-    signed, links = similarity_links(df, k, percent)
-    comp = components(links)
-    both = links.unionByName(links.select(F.col("v").alias("u"), F.col("u").alias("v")))
-    degree = both.distinct().groupBy("u").agg(F.count("*").alias("n_links")).withColumnRenamed("u", "rep")
-    found = comp.withColumnRenamed("node", "rep").join(degree, "rep", "left")
-    return signed.join(found, "rep", "left").select(
-        "doc_id",
-        F.col("n").alias("n_shingles"),
-        F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep", "doc_id")).alias("component_id"),
-        F.coalesce("n_links", F.lit(0)).alias("n_links"),
-    )
+    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells)
+    found = comp = components(links)
+    if with_links:
+        comp = durable(comp)
+        counts = _inside(alive, comp, block_rows, block_cells).applyInArrow(_block_links(percent, count=True), "id long, links long")
+        counts = counts.groupBy("id").agg(F.sum("links").alias("n_links")).withColumnRenamed("id", "node")
+        found = comp.join(counts, "node", "left").withColumn("n_links", F.coalesce("n_links", F.lit(1)))
+    found = signed.join(found.withColumnRenamed("node", "rep"), "rep", "left")
+    out = ["doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep", "doc_id")).alias("component_id")]
+    # the set of a null doc_id may be another row's
+    return found.select(*out, F.when(F.col("doc_id").isNotNull(), F.coalesce("n_links", F.lit(0))).otherwise(0).alias("n_links")) if with_links else found.select(*out)

@@ -26,7 +26,12 @@ def op5_toxicity_noisy_channel(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return ngram_join.near_duplicate_components(docs).select("doc_id", "n_shingles", "component_id")
+    return ngram_join.near_duplicate_components(docs, with_links=False)
+
+
+def op6_ngram_jaccard_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rows of op6_ngram_jaccard_join with the number of links, which that query's SQL has no column for."""
+    return ngram_join.near_duplicate_components(table(spark, sf_dir, "documents").select("doc_id", "text"))
 
 
 def op7_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -68,6 +73,7 @@ QUERIES = {
         op4_line_dedup,
         op5_toxicity_noisy_channel,
         op6_ngram_jaccard_join,
+        op6_ngram_jaccard_links,
         op7_benchmark_decontamination,
         op8_url_markov_ratio,
         op9_quality_rules,

@@ -327,6 +327,33 @@ def test_join_brute_force(spark):
         assert got == {i: (want[i], len(sets[i])) for i in want}
 
 
+def test_join_counts_all_links(spark):
+    import random
+
+    rng = random.Random(5)
+    rows = [(900, "one two"), (901, "ONE two"), (902, ""), (903, None)]
+    for g in range(6):
+        base = [f"g{g}w{i}" for i in range(100)]
+        for i in range(2 + 3 * g):
+            w = list(base)
+            for _ in range(rng.randint(0, 2)):
+                w[rng.randrange(100)] = f"x{rng.randrange(3)}"
+            rows.append((100 * g + i, " ".join(w)))
+    _, sets = components_brute(rows)
+    classes = {}
+    for i in sorted(sets):
+        if sets[i]:
+            classes.setdefault(frozenset(sets[i]), i)
+    want = {(a, b) for x, a in classes.items() for y, b in classes.items() if a > b and 100 * len(x & y) >= 80 * len(x | y)}
+    degree = Counter(i for pair in want for i in pair)
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for block in (512, 3):
+        links = [(r["u"], r["v"]) for r in ngram_join.similarity_links(df, block_rows=block)[1].collect()]
+        assert len(links) == len(want) and set(links) == want
+        got = {r["doc_id"]: r["n_links"] for r in ngram_join.near_duplicate_components(df, block_rows=block).collect()}
+        assert got == {i: degree[classes[frozenset(x)]] if x else 0 for i, x in sets.items()}
+
+
 def test_join_odd_rows(odd, none):
     rows = ngram_join.near_duplicate_components(odd).collect()
     assert len(rows) == odd.count()
