@@ -1,7 +1,7 @@
 """Operator 2: personal data by base patterns and bootstrapped contexts. DataFrame functions only.
 
-Base spans come from four fixed patterns. The method looks at identifier-like tokens and the two tokens before each,
-their lexical pattern. Patterns and instances form a bipartite graph, aggregated over all documents. Tokens that hold a
+Base spans come from four fixed patterns. The method looks at identifier-like tokens, or runs of them, and
+takes several lexical patterns from the tokens around each: one and two before, one after, one on both sides. Patterns and instances form a bipartite graph, aggregated over all documents. Tokens that hold a
 base span are seeds with confidence 1. Rounds of scoring pass confidence from instances to patterns (the mean over a
 pattern's occurrences, scaled by how many good ones support it) and back; tokens behind patterns of high confidence that
 no base pattern found are added with the kind `id`.
@@ -24,8 +24,12 @@ PATTERNS = {
     "phone": r"\+[0-9][ ().0-9-]+[0-9]",
 }
 _NEEDS = {"email": "@", "phone": "+"}
-#: a token with a digit, an @ or a spelled-out one
-CANDIDATE = r"(?<!\S)\S*?(?:[0-9@]|\[at\]|\(at\))\S*+"
+#: an address spelled out over several tokens; two to eight groups of digits; a token with a digit, an @ or a spelled-out one
+_SPELLED = r"\S++ (?:\[at\]|\(at\)) \S++(?: (?:\[dot\]|\(dot\)) \S++){0,7}+"
+_GROUPS = r"[+(]{0,2}+[0-9][0-9().-]*+(?!\S)(?: \(?[0-9][0-9().-]*+(?!\S)){1,7}+"
+CANDIDATE = rf"(?<!\S)(?:{_SPELLED}|{_GROUPS}|\S*?(?:[0-9@]|\[at\]|\(at\))\S*+)"
+#: stands before the first token of a text
+START = "^"
 ID_KIND = "id"
 
 
@@ -76,12 +80,34 @@ def base_spans(text: Column) -> Column:
 
 
 def candidates(text: Column) -> Column:
-    """array<struct<at, m, left>>: identifier-like tokens with the two tokens before them, lower-cased."""
-    none = F.array().cast("array<struct<at:int,m:string,left:string>>")
-    before = lambda x: F.substring(text, F.greatest(x["at"] - 60, F.lit(0)) + 1, F.least(x["at"], F.lit(60)))
-    left = lambda x: F.lower(F.regexp_replace(F.regexp_extract(before(x), r"(\S+\s+\S+)\s+$", 1), r"[0-9]+", "9"))
-    found = F.transform(spans(text, CANDIDATE), lambda x: F.struct(x["at"].alias("at"), x["m"].alias("m"), left(x).alias("left")))
-    return F.when(text.rlike(r"[0-9@]|\[at\]|\(at\)"), found).otherwise(none)
+    """array<struct<at, m, patterns>>: identifier-like tokens with the lexical patterns around them, lower-cased, digits as 9."""
+    none = F.array().cast("array<struct<at:int,m:string,patterns:array<string>>>")
+    words = lambda gap: F.filter(F.split(gap, r"\s+"), lambda w: w != "")
+    plain = lambda w: F.regexp_replace(F.lower(w), "[0-9]+", "9")
+    last = lambda ws: F.slice(ws, F.greatest(F.size(ws) - 1, F.lit(1)), F.lit(2))
+    pieces = F.zip_with(F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)), F.split(text, CANDIDATE, -1), lambda m, gap: F.struct(m.alias("m"), F.length(gap).alias("gap"), words(gap).alias("ws")))
+    start = F.struct(F.lit(0).alias("at"), F.array(F.lit(START)).alias("prev"), F.array().cast("array<struct<at:int,m:string,left:array<string>>>").alias("out"))
+
+    def step(acc: Column, x: Column) -> Column:
+        at, left = acc["at"] + x["gap"], last(F.concat(acc["prev"], x["ws"]))
+        found = F.struct(at.alias("at"), x["m"].alias("m"), left.alias("left"))
+        return F.struct((at + F.length(x["m"])).alias("at"), last(F.concat(left, words(x["m"]))).alias("prev"), F.concat(acc["out"], F.array(found)).alias("out"))
+
+    def patterns(left: Column, right: Column) -> Column:
+        one = plain(F.element_at(left, -1))
+        both = F.when(F.size(left) > 1, F.concat(plain(F.element_at(left, 1)), F.lit(" "), one, F.lit(" _")))
+        after = F.concat(F.lit("_ "), plain(right))
+        every = F.array(both, F.concat(one, F.lit(" _")), after, F.concat(one, F.lit(" "), after))
+        return F.filter(every, lambda p: p.isNotNull() & F.regexp_replace(p, "_", "").rlike(r"\p{L}"))
+
+    def found(p: Column) -> Column:
+        lefts = F.aggregate(F.filter(p, lambda x: x["m"].isNotNull()), start, step, lambda acc: acc["out"])
+        # the token after a candidate is the next gap's first, or else the next candidate's
+        right = lambda x: F.coalesce(F.get(x["ws"], F.lit(0)), F.get(words(x["m"]), F.lit(0)))
+        rights = F.transform(F.slice(p, F.lit(2), F.greatest(F.size(p) - 1, F.lit(0))), right)
+        return F.zip_with(lefts, rights, lambda c, r: F.struct(c["at"].alias("at"), c["m"].alias("m"), patterns(c["left"], r).alias("patterns")))
+
+    return F.when(text.rlike(r"[0-9@]|\[at\]|\(at\)"), let(pieces, found)).otherwise(none)
 
 
 def joined(all_spans: Column) -> Column:
@@ -112,8 +138,8 @@ def find(df: DataFrame, min_score: float = 0.6, min_support: int = 3, rounds: in
     """doc_id, spans (array of structs start, order, kind, end), base (the base ones) of each row of (doc_id, text).
 
     A null or empty text has none. Base spans fail or hold as they are; failing matches aren't tried again. Added spans
-    are whole tokens without surrounding punctuation, of kind `id`, none of which overlaps a base span, behind a pattern
-    with min_support seeds and min_score. Repeated rows get equal results, each its own row; rows that differ in text
+    are whole tokens without surrounding punctuation, of kind `id`, none of which overlaps a base span, in a pattern
+    with min_support seeds and min_score. The start of a text counts as a token. Repeated rows get equal results, each its own row; rows that differ in text
     only are told apart by its hash. Very long texts and ties in scores need no special case.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
@@ -121,14 +147,13 @@ def find(df: DataFrame, min_score: float = 0.6, min_support: int = 3, rounds: in
     each = rows.where(F.size("cand") > 0).select("doc_id", "version", "base", F.explode("cand").alias("c"))
     end = F.col("c.at") + F.length("c.m")
     over = F.exists("base", lambda s: (s["start"] < end) & (s["end"] > F.col("c.at")))
-    each = each.select("doc_id", "version", F.col("c.at").alias("at"), F.col("c.m").alias("m"), F.col("c.left").alias("pattern"), over.alias("seed"))
-    with_pattern = each.where(F.col("pattern").rlike(r"\p{L}"))
+    each = each.select("doc_id", "version", F.col("c.at").alias("at"), F.col("c.m").alias("m"), F.explode("c.patterns").alias("pattern"), over.alias("seed"))
     shape = F.regexp_replace(F.regexp_replace(F.regexp_replace("m", r"\p{L}+", "a"), "[0-9]+", "9"), r"(?:a9|9a)[a9]*", "x")
-    edges = with_pattern.groupBy("pattern", F.substring(shape, 1, 40).alias("shape")).agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("long")).alias("seeds"))
+    edges = each.groupBy("pattern", F.substring(shape, 1, 40).alias("shape")).agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("long")).alias("seeds"))
     good = pattern_scores(edges, rounds).where((F.col("score") >= min_score) & (F.col("support") >= min_support)).select("pattern")
     lead = F.length(F.regexp_extract("m", r"^[^\p{L}0-9]*", 0))
     tail = F.length(F.regexp_extract("m", r"[^\p{L}0-9]*$", 0))
-    new = with_pattern.where(~F.col("seed")).join(good, "pattern", "left_semi").withColumns({"start": F.col("at") + lead, "end": F.col("at") + F.length("m") - tail}).where("end > start")
+    new = each.where(~F.col("seed")).join(good, "pattern", "left_semi").withColumns({"start": F.col("at") + lead, "end": F.col("at") + F.length("m") - tail}).where("end > start")
     # rows are told apart by id and text; a null id compares equal to itself
     new = new.groupBy(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("k"), "version").agg(F.collect_set(F.struct(F.col("start").cast("int"), F.lit(len(KINDS)).alias("order"), F.lit(ID_KIND).alias("kind"), F.col("end").cast("int"))).alias("new"))
     out = rows.withColumn("k", F.coalesce("doc_id", F.lit(-(1 << 63)))).join(new, ["k", "version"], "left")

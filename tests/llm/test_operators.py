@@ -143,6 +143,14 @@ def test_pii_contexts_find_unseen_identifiers(spark):
     assert "id:19:40" in got[6] and got[7] == "" and got[8] == ""
 
 
+def test_pii_contexts_of_several_forms(spark):
+    names = ["Anna", "Paul", "Zoe", "Max", "Ida", "Tom"]
+    seen = [f"{n} phone: +49 30 12345{i}7 and more words" for i, n in enumerate(names)] + [f"{n.lower()}@site{i}.example.com wrote this" for i, n in enumerate(names)]
+    texts = ["Kim phone: 555 123 4567 today", "phone: x99-abc", "y" * 80 + " phone: k77", "bob [at] host [dot] com wrote this", "page 12 of 40"]
+    got = {r["doc_id"]: r["s"] for r in pii.find(frame(spark, [*seen, *texts])).select("doc_id", pii.joined(F.col("spans")).alias("s")).collect()}
+    assert [got[len(seen) + i] for i in range(len(texts))] == ["id:11:23", "id:7:14", "id:88:91", "id:0:23", ""]
+
+
 def test_pii_odd_rows(odd, none):
     rows = pii.find(odd).collect()
     assert len(rows) == odd.count() and all(r["base"] == [] for r in rows if r["doc_id"] in (2, 3, 4))
