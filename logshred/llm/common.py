@@ -1,34 +1,22 @@
-"""Session helpers: durable cuts of lineage, sizes that steer partition counts, the fold of a document."""
+"""Helpers of the operators: tables, sizes that steer partition counts, the fold of a document."""
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import durable, shared_folder, size_in_bytes, written
 
-def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
-
+__all__ = ["durable", "fold", "fold_is", "parts", "shared_folder", "size_in_bytes", "table", "written"]
 
-def durable(df: DataFrame) -> DataFrame:
-    """df written to the shared checkpoint folder and read from there; survives lost executors."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
-    return df.checkpoint()
 
-
-def size_in_bytes(df: DataFrame, fallback: int = 1 << 30) -> int:
-    """Catalyst's estimate of the input, in bytes of storage; the fallback where there is none."""
-    size = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return size if size < 1 << 60 else fallback
+def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def parts(df: DataFrame, bytes_each: int = 8 << 20, least: int = 32, most: int = 1 << 16) -> int:
-    """A count of hash partitions that follows the input, so that each stays of bounded size."""
-    return max(least, min(most, size_in_bytes(df) // bytes_each))
+def parts(df: DataFrame, bytes_each: int = 8 << 20, least: int = 32) -> int:
+    """A count of hash partitions that follows the input without a bound, so that each stays of the given size."""
+    return max(least, size_in_bytes(df) // bytes_each)
 
 
 def fold(doc_id: str | Column = "doc_id") -> Column:
