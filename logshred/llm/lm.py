@@ -4,10 +4,12 @@ Maximum-likelihood estimates of bigrams and unigrams and a uniform share are mix
 count. The weights come from expectation-maximisation on held-out counts: every training token in turn is deleted from
 the counts that predict it.
 
-Counts cover all training texts. Chunks of texts send their distinct words and bigrams, as 64-bit hashes with their
-counts in packed arrays, to fragments of the hash space; the fragments sum them and answer each chunk in its own order.
-A frequent word costs a chunk one entry, and fragments are even because bigrams are dealt by the hash of both words. A
-context's count is its word's count, as every word has one successor and every text one end.
+Counts cover all training texts. Texts are numbered into chunks once, and the chunks are written as a table that all later
+steps read, so a chunk is the same rows whatever becomes of the input's files, splits and executors. Chunks send their
+distinct words and bigrams, as hashes with counts in packed arrays, to fragments of the hash space; the fragments sum
+them and answer each chunk in its own order, and the answers are joined with the chunks once. A frequent word costs a
+chunk one entry, and fragments are even because bigrams are dealt by the hash of both words. A context's count is its
+word's count, as every word has one successor and every text one end.
 """
 
 from __future__ import annotations
@@ -19,12 +21,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, fold_is, parts
+from .common import fold_is, parts, written
 from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, string_buffers, word_spans
 
 _END = np.uint64(0xE7D0E7D0E7D0E7D1)
 _BUCKETS = 48
+#: bits of a bigram's hash that are sent besides the number of its fragment
+_LOCAL_BITS = 44
 _BLOB = "chunk long, fragment int, blob binary"
+_EVIDENCE = "chunk long, tokens long, types long, blob binary"
 
 
 def pack(*arrays: np.ndarray) -> bytes:
@@ -51,77 +56,106 @@ def pair_hash(first: np.ndarray, second: np.ndarray) -> np.ndarray:
     return mix(first * np.uint64(0xD6E8FEB86659FD93) + second)
 
 
-class Chunk:
-    """Tokens of some texts: every text's words, then one end. The end is also the context of a text's first word."""
+class Tokens:
+    """Some texts as numbers of words: every text's words, then one end, which is also the context of its first word."""
 
-    def __init__(self, ids: list, train: np.ndarray, hashes: np.ndarray, counts: np.ndarray) -> None:
-        self.ids, self.train, self.counts = ids, train, counts + 1
-        tokens = np.insert(hashes, np.cumsum(counts), _END)
-        self.words, self.word_at = np.unique(tokens, return_inverse=True)
-        self.finish()
+    def __init__(self, word_at: np.ndarray, counts: np.ndarray, train: np.ndarray, ids: np.ndarray, null: np.ndarray, n_words: int) -> None:
+        self.word_at, self.counts, self.n_words = word_at.astype(np.int64), counts.astype(np.int64), n_words
+        self.train, self.ids, self.null = train.astype(bool), ids.view(np.int64), null.astype(bool)
+        before = np.concatenate([self.word_at[-1:], self.word_at[:-1]])  # the last token is an end
+        #: distinct pairs of words, in the order of their numbers
+        pair, self.pair_at = np.unique(before * n_words + self.word_at, return_inverse=True)
+        self.first, self.second = pair // n_words, pair % n_words
+
+    def texts(self) -> list[np.ndarray]:
+        return [self.word_at, self.counts, self.train.astype(np.int64), self.ids, self.null.astype(np.int64)]
+
+    def trained(self) -> tuple[np.ndarray, np.ndarray]:
+        """How often each word, and each pair, occurs in the training texts."""
+        token_train = np.repeat(self.train, self.counts)
+        return np.bincount(self.word_at[token_train], minlength=self.n_words), np.bincount(self.pair_at[token_train], minlength=len(self.first))
+
+
+class Chunk(Tokens):
+    """With the hashes of the words, in ascending order."""
+
+    def __init__(self, words: np.ndarray, *texts: np.ndarray) -> None:
+        self.words = words
+        super().__init__(*texts, len(words))
 
     @classmethod
-    def of_stream(cls, words: np.ndarray, word_at: np.ndarray, counts: np.ndarray, train: np.ndarray, ids: list) -> Chunk:
-        out = cls.__new__(cls)
-        out.ids, out.train, out.counts, out.words, out.word_at = ids, train.astype(bool), counts.astype(np.int64), words, word_at.astype(np.int64)
-        out.finish()
-        return out
-
-    def finish(self) -> None:
-        n = len(self.words)
-        end = int(np.searchsorted(self.words, _END)) if n else 0
-        before = np.concatenate([[end], self.word_at[:-1]]) if len(self.word_at) else self.word_at
-        pair, at = np.unique(before * n + self.word_at, return_inverse=True)
-        self.first, self.second = (pair // n, pair % n) if n else (pair, pair)
+    def of_texts(cls, ids: list, train: np.ndarray, hashes: np.ndarray, counts: np.ndarray) -> Chunk:
+        words, word_at = np.unique(np.insert(hashes, np.cumsum(counts), _END), return_inverse=True)
+        return cls(words, word_at, counts + 1, train, np.array([0 if i is None else i for i in ids], np.int64), np.array([i is None for i in ids], bool))
+
+    def pair_hashes(self) -> tuple[np.ndarray, np.ndarray]:
+        """The pairs' hashes in ascending order, and that order."""
         hashes = pair_hash(self.words[self.first], self.words[self.second])
         order = np.argsort(hashes)
-        back = np.empty(len(order), np.int64)
-        back[order] = np.arange(len(order))
-        self.pairs, self.first, self.second, self.pair_at = hashes[order], self.first[order], self.second[order], back[at]
-        token_train = np.repeat(self.train, self.counts)
-        self.word_train = np.bincount(self.word_at[token_train], minlength=n)
-        self.pair_train = np.bincount(self.pair_at[token_train], minlength=len(order))
+        return hashes[order], order
 
 
-def _chunks(batches: Iterator[pa.RecordBatch], bytes_each: int) -> Iterator[tuple[int, Chunk]]:
-    """Numbered chunks of a partition of (doc_id, train, text); a number depends on the partition and the rows before."""
-    from pyspark import TaskContext
+class Counted(Tokens):
+    """With the counts of words and pairs over all training texts."""
 
-    hasher, base = Hasher(), TaskContext.get().partitionId() << 24
-    held: list = []
-    size = done = 0
+    def __init__(self, word: np.ndarray, pair: np.ndarray, *texts: np.ndarray) -> None:
+        self.word, self.pair = word.astype(np.int64), pair.astype(np.int64)
+        super().__init__(*texts, len(word))
 
-    def close() -> Chunk:
-        ids = [i for h in held for i in h[0]]
-        return Chunk(ids, *(np.concatenate([h[k] for h in held]) for k in (1, 2, 3)))
 
-    for batch in batches:
-        ids, train = batch.column(0).to_pylist(), np.asarray(batch.column(1).to_numpy(zero_copy_only=False), bool)
-        buf, offs = string_buffers(batch.column(2))
-        for lo, hi in cuts(offs):
-            b = LOWER[buf[offs[lo] : offs[hi]]]
-            start, end, counts = word_spans(b, offs[lo : hi + 1] - offs[lo], NOT_SPACE)
-            held.append((ids[lo:hi], train[lo:hi], hasher.load(b).spans(start, end), counts))
-            size += len(b)
-            if size >= bytes_each:
-                yield base + done, close()
-                held, size, done = [], 0, done + 1
-    if held:
-        yield base + done, close()
-
-
-def _requests(fragments: int, bytes_each: int):
-    width = np.uint64((1 << 64) // fragments + 1)
+def _chunks(bytes_each: int):
+    """Rows (doc_id, train, text) as numbered chunks (chunk, blob)."""
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for number, c in _chunks(batches, bytes_each):
-            edges = width * np.arange(1, fragments, dtype=np.uint64)
-            w = np.concatenate([[0], np.searchsorted(c.words, edges), [len(c.words)]])
-            p = np.concatenate([[0], np.searchsorted(c.pairs, edges), [len(c.pairs)]])
-            some = [f for f in range(fragments) if w[f] < w[f + 1] or p[f] < p[f + 1]]
-            blobs = [pack(c.words[w[f] : w[f + 1]], c.word_train[w[f] : w[f + 1]], c.pairs[p[f] : p[f + 1]], c.pair_train[p[f] : p[f + 1]]) for f in some]
-            yield pa.RecordBatch.from_arrays([pa.array([number] * len(some), pa.int64()), pa.array(some, pa.int32()), pa.array(blobs, pa.binary())], ["chunk", "fragment", "blob"])
+        from pyspark import TaskContext
+
+        hasher, base = Hasher(), TaskContext.get().partitionId() << 32
+        held: list = []
+        size = done = 0
+
+        def close() -> pa.RecordBatch:
+            chunk = Chunk.of_texts([i for h in held for i in h[0]], *(np.concatenate([h[k] for h in held]) for k in (1, 2, 3)))
+            return pa.RecordBatch.from_arrays([pa.array([base + done], pa.int64()), pa.array([pack(chunk.words, *chunk.texts())], pa.binary())], ["chunk", "blob"])
+
+        for batch in batches:
+            ids, train = batch.column(0).to_pylist(), np.asarray(batch.column(1).to_numpy(zero_copy_only=False), bool)
+            buf, offs = string_buffers(batch.column(2))
+            for lo, hi in cuts(offs):
+                b = LOWER[buf[offs[lo] : offs[hi]]]
+                start, end, counts = word_spans(b, offs[lo : hi + 1] - offs[lo], NOT_SPACE)
+                held.append((ids[lo:hi], train[lo:hi], hasher.load(b).spans(start, end), counts))
+                size += len(b)
+                if size >= bytes_each:
+                    yield close()
+                    held, size, done = [], 0, done + 1
+        if held:
+            yield close()
+
+    return run
+
+
+def _requests(fragments: int):
+    width = (1 << 64) // fragments + 1
+    #: fragments keep their size as the input grows, so a bigram meets another of equal bits with a fixed chance below 1e-5
+    shift = np.uint64(max(0, (width - 1).bit_length() - _LOCAL_BITS))
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        edges = [k * width for k in range(1, fragments)]
+        edges = np.array([e for e in edges if e < 1 << 64], np.uint64)
+        for batch in batches:
+            for number, blob in zip(batch.column(0).to_pylist(), batch.column(1)):
+                c = Chunk(*unpack(blob.as_buffer()))
+                word_n, pair_n = c.trained()
+                pairs, order = c.pair_hashes()
+                pair_n = pair_n[order]
+                w = np.concatenate([[0], np.searchsorted(c.words, edges), [len(c.words)]])
+                p = np.concatenate([[0], np.searchsorted(pairs, edges), [len(pairs)]])
+                some = np.flatnonzero((np.diff(w) > 0) | (np.diff(p) > 0)).tolist()
+                local = lambda f: (pairs[p[f] : p[f + 1]] - np.uint64(f * width)) >> shift
+                blobs = [pack(c.words[w[f] : w[f + 1]], word_n[w[f] : w[f + 1]], local(f), pair_n[p[f] : p[f + 1]]) for f in some]
+                yield pa.RecordBatch.from_arrays([pa.array([number] * len(some), pa.int64()), pa.array(some, pa.int32()), pa.array(blobs, pa.binary())], ["chunk", "fragment", "blob"])
 
     return run
 
@@ -136,8 +170,8 @@ def _sums(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray,
 
 @lean
 def _answers(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of one fragment: each chunk's words and bigrams with their counts over all chunks; as chunk -1, tokens and types."""
-    chunks, blobs = [], []
+    """Of one fragment: each chunk's words and bigrams with their counts over all chunks; as a chunk below 0, tokens and types."""
+    chunks, blobs, frag = [], [], key[0].as_py()
     for batch in batches:
         chunks += batch.column(0).to_pylist()
         blobs += [unpack(x.as_buffer()) for x in batch.column(2)]
@@ -147,47 +181,29 @@ def _answers(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Recor
     p = np.concatenate([[0], np.cumsum([len(b[2]) for b in blobs])])
     out = [pack(word[w[i] : w[i + 1]], pair[p[i] : p[i + 1]]) for i in range(len(chunks))]
     out.append(pack(np.array([totals.sum(), (totals > 0).sum()])))
-    frag = [key[0].as_py()] * len(out)
-    yield pa.RecordBatch.from_arrays([pa.array([*chunks, -1], pa.int64()), pa.array(frag, pa.int32()), pa.array(out, pa.binary())], ["chunk", "fragment", "blob"])
+    yield pa.RecordBatch.from_arrays([pa.array([*chunks, -1 - frag], pa.int64()), pa.array([frag] * len(out), pa.int32()), pa.array(out, pa.binary())], ["chunk", "fragment", "blob"])
 
 
-def _streams(bytes_each: int):
-    """Each chunk's texts as numbers of its words, as fragment -1."""
-
-    @lean
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for number, c in _chunks(batches, bytes_each):
-            ids = np.array([0 if i is None else i for i in c.ids], np.int64)
-            null = np.array([i is None for i in c.ids], np.int64)
-            blob = pack(c.words, c.word_at, c.counts, c.train.astype(np.int64), ids, null)
-            yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([-1], pa.int32()), pa.array([blob], pa.binary())], ["chunk", "fragment", "blob"])
-
-    return run
-
-
-def _bigrams(bytes_each: int):
-    """Each chunk's bigrams as numbers of its words, with their counts in its training texts, as fragment -1."""
-
-    @lean
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for number, c in _chunks(batches, bytes_each):
-            learned = c.pair_train > 0
-            blob = pack(c.first * learned, c.second * learned, c.pair_train)
-            yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([-1], pa.int32()), pa.array([blob], pa.binary())], ["chunk", "fragment", "blob"])
-
-    return run
-
+@lean
+def _evidence(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of one chunk (fragment -1) and its answers: texts as numbers of words, with the counts of words and pairs.
 
-def _gathered(batches: Iterator[pa.RecordBatch]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray] | None:
-    """What a chunk sent as fragment -1, and the counts of its words and bigrams."""
-    got = {}
+    A chunk below 0 holds a fragment's tokens and types alone.
+    """
+    number, got = key[0].as_py(), {}
     for batch in batches:
         got.update(zip(batch.column(1).to_pylist(), (unpack(x.as_buffer()) for x in batch.column(2))))
-    if -1 not in got:
-        return None
-    own = got.pop(-1)
-    answers = [got[f] for f in sorted(got)]
-    return own, np.concatenate([a[0] for a in answers]).astype(np.int64), np.concatenate([a[1] for a in answers]).astype(np.int64)
+    if number < 0:
+        tokens, types = (int(x) for (totals,) in got.values() for x in totals)
+        blob = b""
+    else:
+        tokens, types, c = 0, 0, Chunk(*got.pop(-1))
+        answers = [got.pop(f) for f in sorted(got)]
+        _, order = c.pair_hashes()
+        pair = np.empty(len(order), np.int64)
+        pair[order] = np.concatenate([a[1] for a in answers]).astype(np.int64)
+        blob = pack(np.concatenate([a[0] for a in answers]), pair, *c.texts())  # the words' hashes have served
+    yield pa.RecordBatch.from_arrays([pa.array([number], pa.int64()), pa.array([tokens], pa.int64()), pa.array([types], pa.int64()), pa.array([blob], pa.binary())], ["chunk", "tokens", "types", "blob"])
 
 
 def bucket(context: np.ndarray) -> np.ndarray:
@@ -196,24 +212,27 @@ def bucket(context: np.ndarray) -> np.ndarray:
 
 
 def _held_out_bins(total: int):
-    """Training tokens, each deleted from the counts: summed by bucket and by eighths of powers of two of both estimates."""
+    """Training tokens, each deleted from the counts: summed by bucket and by eighths of powers of two of both estimates.
+
+    A bin keeps the sums of its estimates, so expectation-maximisation sees their exact means.
+    """
 
     @lean
-    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _gathered(batches)
-        if got is None:
-            return
-        (first, second, n), word, pair = got
-        at = n > 0
-        n, pair, context, word = n[at].astype(np.int64), pair[at] - 1, word[first[at]] - 1, word[second[at]] - 1
-        del got, first, second, at
-        f2, f1 = pair / np.maximum(context, 1), word / max(total - 1, 1)
-        level = lambda f: np.where(f > 0, np.round(8 * np.log2(np.maximum(f, 1e-300))), 1).astype(np.int64)
-        # levels are over -8 * 64, so that the three numbers fit into one
-        packed, inverse = np.unique((bucket(context) << 32) + (level(f2) + (1 << 14) << 16) + (level(f1) + (1 << 14)), return_inverse=True)
-        keys = packed >> 32, (packed >> 16 & 0xFFFF) - (1 << 14), (packed & 0xFFFF) - (1 << 14)
-        add = lambda x: pa.array(np.bincount(inverse, weights=x, minlength=len(packed)).astype(float))
-        yield pa.RecordBatch.from_arrays([*[pa.array(k) for k in keys], add(n), add(n * f2), add(n * f1)], ["b", "q2", "q1", "n", "s2", "s1"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for blob in batch.column(0):
+                c = Counted(*unpack(blob.as_buffer()))
+                n = c.trained()[1]
+                at = n > 0
+                n, pair, context, word = n[at], c.pair[at] - 1, c.word[c.first[at]] - 1, c.word[c.second[at]] - 1
+                del c, at
+                f2, f1 = pair / np.maximum(context, 1), word / max(total - 1, 1)
+                level = lambda f: np.where(f > 0, np.round(8 * np.log2(np.maximum(f, 1e-300))), 1).astype(np.int64)
+                # levels are over -8 * 64, so that the three numbers fit into one
+                packed, inverse = np.unique((bucket(context) << 32) + (level(f2) + (1 << 14) << 16) + (level(f1) + (1 << 14)), return_inverse=True)
+                keys = packed >> 32, (packed >> 16 & 0xFFFF) - (1 << 14), (packed & 0xFFFF) - (1 << 14)
+                add = lambda x: pa.array(np.bincount(inverse, weights=x, minlength=len(packed)).astype(float))  # noqa: E731, B023
+                yield pa.RecordBatch.from_arrays([*[pa.array(k) for k in keys], add(n), add(n * f2), add(n * f1)], ["b", "q2", "q1", "n", "s2", "s1"])
 
     return run
 
@@ -235,63 +254,58 @@ def learn_weights(bins: np.ndarray, types: int, rounds: int = 200, prior: float
 
 def _scores(weights: np.ndarray, total: int, types: int):
     @lean
-    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        got = _gathered(batches)
-        if got is None:
-            return
-        (words, at, counts, train, ids, null), word, pair = got
-        c, null = Chunk.of_stream(words, at, counts, train, ids.view(np.int64)), null.astype(bool)
-        context = word[c.first]
-        lam = weights[bucket(context)]
-        p = lam[:, 0] * pair / np.maximum(context, 1) + lam[:, 1] * word[c.second] / max(total, 1) + lam[:, 2] / (types + 1)
-        starts = np.cumsum(c.counts) - c.counts
-        base = np.log10((word + 0.5) / (total + 0.5 * (types + 1)))
-        n = len(c.ids)
-        yield pa.RecordBatch.from_arrays(
-            [
-                pa.array(np.asarray(c.ids, np.int64), mask=null),
-                pa.array(~c.train),
-                pa.array(c.counts),
-                pa.array(np.add.reduceat((word > 0)[c.word_at].astype(np.int64), starts)),
-                pa.array(np.full(n, total)),
-                pa.array(np.add.reduceat(base[c.word_at], starts)),
-                pa.array(np.add.reduceat(np.log10(p)[c.pair_at], starts)),
-            ],
-            ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
-        )
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for blob in batch.column(0):
+                c = Counted(*unpack(blob.as_buffer()))
+                context = c.word[c.first]
+                lam = weights[bucket(context)]
+                p = lam[:, 0] * c.pair / np.maximum(context, 1) + lam[:, 1] * c.word[c.second] / max(total, 1) + lam[:, 2] / (types + 1)
+                starts = np.cumsum(c.counts) - c.counts
+                base = np.log10((c.word + 0.5) / (total + 0.5 * (types + 1)))
+                yield pa.RecordBatch.from_arrays(
+                    [
+                        pa.array(c.ids, mask=c.null),
+                        pa.array(~c.train),
+                        pa.array(c.counts),
+                        pa.array(np.add.reduceat((c.word > 0)[c.word_at].astype(np.int64), starts)),
+                        pa.array(np.full(len(c.ids), total)),
+                        pa.array(np.add.reduceat(base[c.word_at], starts)),
+                        pa.array(np.add.reduceat(np.log10(p)[c.pair_at], starts)),
+                    ],
+                    ["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"],
+                )
 
     return run
 
 
-def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20) -> DataFrame:
+def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20, fragment_bytes: int = 8 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of each row of (doc_id, text).
 
     Rows whose crc32 fold is held_out_fold are held out, all others (a null doc_id too) are learned from. Tokens are
     words (A-Z lower-cased, between ASCII white space) and one end a text; a null, empty or blank text has its end alone.
     base_score: unigrams with half a count added. score: log10 probability under the interpolated model. Repeated rows
-    count and are scored each. An empty table gives an empty result.
+    count and are scored each. An empty table gives an empty result. A very long text is a chunk of its own.
 
     The counts and the mixture weights, 3 a bucket, are learned from all texts, so neither depends on how rows lie in
-    files and chunks. The input is read three times and its rows must come in the same order each time, as from files; a
-    plan with a shuffle is written out first.
+    files and chunks. The input is read once. chunk_bytes (of text) and fragment_bytes (of the input) bound what a task
+    holds; a row goes from each chunk to each fragment, so both should grow with the executors' memory at 100 TB. Bigrams
+    are told apart by 44 bits and the number of their fragment, words by 64 bits.
     """
     docs = df.select(F.col("doc_id").cast("long").alias("doc_id"), (~fold_is(held_out_fold)).alias("train"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("text"))
-    if "Exchange" in docs._jdf.queryExecution().executedPlan().toString():
-        docs = durable(docs)
-    fragments = parts(docs)
-    answers = durable(docs.mapInArrow(_requests(fragments, chunk_bytes), _BLOB).groupBy("fragment").applyInArrow(_answers, _BLOB))
-    totals = [unpack(r["blob"])[0] for r in answers.where("chunk = -1").select("blob").toLocalIterator()]
-    total, types = (int(sum(t[k] for t in totals)) for k in (0, 1))
-    answers = answers.where("chunk >= 0")
-    with_answers = lambda sent: docs.mapInArrow(sent(chunk_bytes), _BLOB).unionByName(answers)
+    fragments = parts(docs, fragment_bytes)
+    chunks = written(docs.mapInArrow(_chunks(chunk_bytes), "chunk long, blob binary"), "lm-chunks")
+    answers = chunks.mapInArrow(_requests(fragments), _BLOB).groupBy("fragment").applyInArrow(_answers, _BLOB)
+    own = chunks.select("chunk", F.lit(-1).alias("fragment"), "blob")
+    evidence = written(own.unionByName(answers).groupBy("chunk").applyInArrow(_evidence, _EVIDENCE), "lm-evidence")
+    total, types = (int(x or 0) for x in evidence.agg(F.sum("tokens"), F.sum("types")).first())
+    texts = evidence.where("chunk >= 0").select("blob")
     bins = (
-        with_answers(_bigrams)
-        .groupBy("chunk")
-        .applyInArrow(_held_out_bins(total), "b long, q2 long, q1 long, n double, s2 double, s1 double")
+        texts.mapInArrow(_held_out_bins(total), "b long, q2 long, q1 long, n double, s2 double, s1 double")
         .groupBy("b", "q2", "q1")
         .agg(F.sum("n").alias("n"), F.sum("s2").alias("s2"), F.sum("s1").alias("s1"))
         .select("b", "n", F.col("s2") / F.col("n"), F.col("s1") / F.col("n"))
     )
-    rows = np.array([tuple(r) for r in bins.collect()], float).reshape(-1, 4)
+    rows = np.array([tuple(r) for r in bins.collect()], float).reshape(-1, 4)  # bounded by buckets and levels
     weights = learn_weights(rows, types)
-    return with_answers(_streams).groupBy("chunk").applyInArrow(_scores(weights, total, types), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return texts.mapInArrow(_scores(weights, total, types), "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

@@ -155,8 +155,3 @@ def ngram_hashes(words: np.ndarray, k: int) -> np.ndarray:
         acc += words[j : j + n]
     return mix(acc)
 
-
-def segment_positions(counts: np.ndarray) -> np.ndarray:
-    """0, 1, 2, ... within each run of the given lengths."""
-    starts = np.cumsum(counts) - counts
-    return np.arange(int(counts.sum())) - np.repeat(starts, counts)
