@@ -14,7 +14,10 @@ cut into one segment a fragment, and each fragment is worked on alone:
 4. Links never leave a component, and every component is known by then. All pairs inside one are tested in the same kind
    of blocks, each pair in one block; what leaves a block is the links, or their number by set.
 
-Identical sets are one node throughout, so groups of copies cost one row each. Integer arithmetic decides links.
+Identical sets are one node throughout, so groups of copies cost one row each. Shingles of very many sets, such as a
+licence's, would fill a fragment by themselves: chunks report what is frequent in them, and shingles whose reports add up
+go around the fragments, straight to their sets, as shared by all and last in the order of rarity. Integer arithmetic
+decides links.
 """
 
 from __future__ import annotations
@@ -26,10 +29,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable, parts
+from .common import durable, parts, written
 from .graph import components
 from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
+#: stands for the document frequency of a shingle that is kept out of the fragments
+_HOT_DF = 1 << 40
+#: a chunk reports shingles that so many of its sets have
+_REPORTED = 4
 _SALTS = (0x51ED270B9F652295, 0xA24BAED4963EE407, 0x9FB21C651E98DF25)
 
 
@@ -65,22 +72,40 @@ def set_signatures(g: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.nd
     return out[0], out[1]
 
 
-def _signed(df: DataFrame, k: int) -> DataFrame:
+def _one_each(a: np.ndarray, b: np.ndarray, counts: np.ndarray) -> np.ndarray:
+    """Marks one row of each distinct set that isn't empty."""
+    keep = np.zeros(len(counts), bool)
+    keep[np.unique(np.stack([a, b]), axis=1, return_index=True)[1]] = True
+    return keep & (counts > 0)
+
+
+def _signed(df: DataFrame, k: int, chunk_bytes: int) -> DataFrame:
+    """(doc_id, version, n, s1, s2) of each row; with n = -1, s1 is a shingle that s2 sets of a chunk have."""
+
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hasher = Hasher()
         for batch in batches:
             buf, offs = string_buffers(batch.column(1))
-            for lo, hi in cuts(offs, 1 << 20):
+            names = ["doc_id", "version", "n", "s1", "s2"]
+            for lo, hi in cuts(offs, chunk_bytes):
                 g, counts = shingle_sets(LOWER[buf[offs[lo] : offs[hi]]], offs[lo : hi + 1] - offs[lo], k, hasher)
                 a, b = set_signatures(g, counts)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), pa.array(counts.astype(np.int64)), pa.array(a), pa.array(b)], ["doc_id", "n", "s1", "s2"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), batch.column(2).slice(lo, hi - lo), pa.array(counts.astype(np.int64)), pa.array(a), pa.array(b)], names)
+                often, times = np.unique(g[_one_each(a, b, counts)[row_index(counts)]], return_counts=True)
+                often, times = often[times >= _REPORTED], times[times >= _REPORTED]
+                if len(often):
+                    none = pa.nulls(len(often), pa.int64())
+                    yield pa.RecordBatch.from_arrays([none, none, pa.array(np.full(len(often), -1)), pa.array(often.view(np.int64)), pa.array(times.astype(np.int64))], names)
 
-    return df.mapInArrow(run, "doc_id long, n long, s1 long, s2 long")
+    return df.mapInArrow(run, "doc_id long, version long, n long, s1 long, s2 long")
 
 
-def _segments(df: DataFrame, k: int, fragments: int) -> DataFrame:
-    """(fragment, blob): the segments of the documents of one chunk in one fragment, packed."""
+def _segments(df: DataFrame, k: int, fragments: int, hot: np.ndarray, chunk_bytes: int) -> DataFrame:
+    """(fragment, blob): the segments of the documents of one chunk in one fragment, packed.
+
+    Hot shingles are dealt by their set, to fragments below 0.
+    """
 
     @lean
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -88,17 +113,16 @@ def _segments(df: DataFrame, k: int, fragments: int) -> DataFrame:
         width = np.uint64((1 << 64) // fragments + 1)
         for batch in batches:
             buf, offs = string_buffers(batch.column(0))
-            for lo, hi in cuts(offs, 1 << 20):
+            for lo, hi in cuts(offs, chunk_bytes):
                 g, counts = shingle_sets(LOWER[buf[offs[lo] : offs[hi]]], offs[lo : hi + 1] - offs[lo], k, hasher)
                 a, b = set_signatures(g, counts)
-                _, one = np.unique(np.stack([a, b]), axis=1, return_index=True)  # copies in this chunk
-                keep = np.zeros(len(counts), bool)
-                keep[one] = True
-                keep &= counts > 0
                 row = row_index(counts)
-                at = keep[row]
+                at = _one_each(a, b, counts)[row]  # copies in this chunk go
                 row, g = row[at], g[at]
                 frag = (g // width).astype(np.int64)
+                if len(hot) and len(g):
+                    place = np.minimum(np.searchsorted(hot, g), len(hot) - 1)
+                    frag = np.where(hot[place] == g, -1 - a[row] % fragments, frag)
                 order = np.lexsort((row, frag))
                 row, g, frag = row[order], g[order], frag[order]
                 ids, blobs = [], []
@@ -144,10 +168,13 @@ def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Record
         dropped[order[same]] = True
         at = ~dropped[row]
         row, g = row[at], g[at]
-    order = np.argsort(g)
-    f, t = _runs(g[order])
-    often = order[np.repeat(t - f > 1, t - f)]
-    df = np.repeat((t - f)[t - f > 1], (t - f)[t - f > 1])
+    if key[0].as_py() < 0:  # hot shingles, dealt by their sets
+        often, df = np.arange(len(g)), np.full(len(g), _HOT_DF)
+    else:
+        order = np.argsort(g)
+        f, t = _runs(g[order])
+        often = order[np.repeat(t - f > 1, t - f)]
+        df = np.repeat((t - f)[t - f > 1], (t - f)[t - f > 1])
     by_row = np.argsort(row[often], kind="stable")
     often, df = often[by_row], df[by_row]
     row, g = row[often], g[often]
@@ -279,13 +306,27 @@ def _blocks(met: DataFrame, block_rows: int, block_cells: int) -> DataFrame:
     )
 
 
-def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_cells: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+def hot_shingles(signed: DataFrame, hot_sets: int, most: int = 1 << 20) -> np.ndarray:
+    """Shingles that chunks have reported for hot_sets sets or more, in order; never more than `most` of them.
+
+    A shingle counts as hot from 1 / most of all shingles on at the least, so their number, and what is broadcast, is
+    bounded. One that isn't hot is in fewer sets than that, and one more a chunk and report, at the most.
+    """
+    total = signed.where("n > 0").agg(F.sum("n")).first()[0] or 0
+    limit = max(hot_sets, -(-int(total) // most))
+    found = signed.where("n = -1").groupBy("s1").agg(F.sum("s2").alias("sets")).where(F.col("sets") >= limit).select("s1").toArrow()
+    return np.sort(found.column(0).to_numpy().view(np.uint64))
+
+
+def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_cells: int, hot_sets: int, chunk_bytes: int, fragment_bytes: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(signed, alive, links): links that span every component, and the sets (id, n, g, most) that may have any."""
-    docs = df.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    signed = durable(_signed(docs, k))
-    reps = signed.where("n > 0 and doc_id is not null").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("rep"))
-    fragments = parts(docs)
-    seen = _segments(docs.where("doc_id is not null").select("text"), k, fragments).groupBy("fragment").applyInArrow(_shared, "s1 long, s2 long, n long, shared long, blob binary")
+    docs = df.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.xxhash64(F.col("text").cast("string")).alias("version"))
+    told = written(_signed(docs, k, chunk_bytes), "join-signed")
+    hot, signed = hot_shingles(told, hot_sets), told.where("n >= 0")
+    # written, so that the join of a set with very many rows is split over tasks
+    reps = written(signed.where("n > 0 and doc_id is not null").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("rep")), "join-reps")
+    fragments = parts(docs, fragment_bytes)
+    seen = _segments(docs.where("doc_id is not null").select("text"), k, fragments, hot, chunk_bytes).groupBy("fragment").applyInArrow(_shared, "s1 long, s2 long, n long, shared long, blob binary")
     alive = seen.groupBy("s1", "s2", "n").agg(F.sum("shared").alias("shared"), F.collect_list("blob").alias("g")).where(F.col("shared") * 100 >= F.col("n") * percent)
     # a partner of size m needs an overlap of percent * (n + m) / (100 + percent), and shared bounds the overlap
     most = F.floor(F.col("shared") * (100 + percent) / F.lit(percent)).cast("long") - F.col("n")
@@ -305,7 +346,7 @@ def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_
     met = rare.join(lists, "key").select("label", "id", "component").distinct()
     met = durable(met.join(alive, "id"))
     far = _blocks(met, block_rows, block_cells).groupBy("label", "i", "j").applyInArrow(_block_links(percent), "u long, v long")
-    signed = signed.join(reps, ["s1", "s2", "n"], "left").select("doc_id", "n", "s1", "s2", "rep")
+    signed = signed.join(reps, ["s1", "s2", "n"], "left").select("doc_id", "version", "n", "s1", "s2", "rep")
     return signed, alive, near.unionByName(durable(far.distinct()))
 
 
@@ -316,19 +357,32 @@ def _inside(alive: DataFrame, comp: DataFrame, block_rows: int, block_cells: int
     return _blocks(durable(alive.join(label, "id").withColumn("component", F.col("id"))), block_rows, block_cells).groupBy("label", "i", "j")
 
 
-def similarity_links(df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20) -> tuple[DataFrame, DataFrame]:
+def similarity_links(
+    df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20, hot_sets: int = 10_000, chunk_bytes: int = 1 << 20, fragment_bytes: int = 8 << 20
+) -> tuple[DataFrame, DataFrame]:
     """(signed, links) of documents (doc_id, text).
 
-    signed has a row (doc_id, n, s1, s2, rep) for each input row; rep is the least doc_id with the same shingle set, null
+    signed has a row (doc_id, version, n, s1, s2, rep) for each input row; version is a hash of the text, rep is the least doc_id with the same shingle set, null
     for an empty set. links (u, v) with u > v are all links between reps, each once. Their number grows with the square of
     a group of near copies; near_duplicate_components counts them without a row for each.
     """
-    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells)
+    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells, hot_sets, chunk_bytes, fragment_bytes)
     inside = _inside(alive, components(links), block_rows, block_cells).applyInArrow(_block_links(percent), "u long, v long")
     return signed, links.unionByName(inside).select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct()
 
 
-def near_duplicate_components(df: DataFrame, k: int = 5, percent: int = 80, with_links: bool = True, block_rows: int = 512, block_cells: int = 1 << 20) -> DataFrame:
+def near_duplicate_components(
+    df: DataFrame,
+    k: int = 5,
+    percent: int = 80,
+    with_links: bool = True,
+    block_rows: int = 512,
+    block_cells: int = 1 << 20,
+    hot_sets: int = 10_000,
+    chunk_bytes: int = 1 << 20,
+    fragment_bytes: int = 8 << 20,
+    with_version: bool = False,
+) -> DataFrame:
     """doc_id, n_shingles, component_id, n_links of every row of documents (doc_id, text); other columns are not read.
 
     Sets are distinct k-word shingles (A-Z lower-cased, words between ASCII white space); a text of fewer words is one
@@ -336,9 +390,13 @@ def near_duplicate_components(df: DataFrame, k: int = 5, percent: int = 80, with
     link when 100 * overlap >= percent * union. component_id is the least doc_id reachable. n_links is the number of
     other sets that the row's set is linked with; copies, which have the same set, are not among them. Without with_links
     there is no n_links. Repeated rows and repeated doc_ids each give a row. A null doc_id takes no part in links, has a
-    null component_id and no links. An empty table gives an empty result.
+    null component_id and no links. Very long texts are read whole. An empty table gives an empty result. with_version
+    adds version, the hash of the text, which tells rows of one doc_id apart.
+
+    chunk_bytes (of text) and fragment_bytes (of the input) bound what a task holds; a row goes from each chunk to each
+    fragment, so both should grow with the executors' memory at 100 TB. None of the sizes changes the result.
     """
-    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells)
+    signed, alive, links = _spanning_links(df, k, percent, block_rows, block_cells, hot_sets, chunk_bytes, fragment_bytes)
     found = comp = components(links)
     if with_links:
         comp = durable(comp)
@@ -346,6 +404,6 @@ def near_duplicate_components(df: DataFrame, k: int = 5, percent: int = 80, with
         counts = counts.groupBy("id").agg(F.sum("links").alias("n_links")).withColumnRenamed("id", "node")
         found = comp.join(counts, "node", "left").withColumn("n_links", F.coalesce("n_links", F.lit(1)))
     found = signed.join(found.withColumnRenamed("node", "rep"), "rep", "left")
-    out = ["doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep", "doc_id")).alias("component_id")]
+    out = ["doc_id", *["version"] * with_version, F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "rep", "doc_id")).alias("component_id")]
     # the set of a null doc_id may be another row's
     return found.select(*out, F.when(F.col("doc_id").isNotNull(), F.coalesce("n_links", F.lit(0))).otherwise(0).alias("n_links")) if with_links else found.select(*out)
