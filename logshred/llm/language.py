@@ -19,22 +19,15 @@ from .common import fold_is
 from .lattice import DEFAULT_MODEL, Vocabulary, match_arcs
 from .text import NOT_SPACE, Hasher, cuts, lean, row_index, string_buffers, word_spans
 
-#: a longer word counts as parts of so many bytes, so that products stay in range
-PART = 32
+#: words up to so many bytes are summed as products, which stay above the least double; longer ones as logarithms
+PLAIN_BYTES = 32
 _FLOOR = 1e-8
 
 
-def word_parts(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Spans of words, long ones in parts, and their row."""
+def spans_of_words(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Spans of words, and their row."""
     start, end, counts = word_spans(buf, offs, NOT_SPACE)
-    row = row_index(counts)
-    n = -(-(end - start) // PART)
-    if n.size and n.max() > 1:
-        k = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
-        start = np.repeat(start, n) + k * PART
-        end = np.minimum(start + PART, np.repeat(end, n))
-        row = np.repeat(row, n)
-    return start, end, row
+    return start, end, row_index(counts)
 
 
 def gather(buf: np.ndarray, start: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -74,6 +67,28 @@ class Lattice:
             alpha[dst[heads]] = np.add.reduceat(alpha[self.src[lo:hi]] * p[self.piece[lo:hi]], heads)
         return alpha
 
+    def log_forward(self, log_p: np.ndarray) -> np.ndarray:
+        """The logarithms of forward(), for words of any length."""
+        alpha = np.full((self.size, log_p.shape[1]), -np.inf)
+        alpha[self.first] = 0
+        for lo, hi in zip(self.at[1:-1], self.at[2:]):
+            dst = self.dst[lo:hi]
+            heads = np.flatnonzero(np.concatenate([[True], dst[1:] != dst[:-1]]))
+            alpha[dst[heads]] = np.logaddexp.reduceat(alpha[self.src[lo:hi]] + log_p[self.piece[lo:hi]], heads)
+        return alpha
+
+    def log_expected(self, log_p: np.ndarray, weight: np.ndarray) -> np.ndarray:
+        """expected() for words of any length."""
+        alpha = self.log_forward(log_p)[:, 0]
+        beta = np.full(self.size, -np.inf)
+        beta[self.last] = np.log(weight) - alpha[self.last]
+        out = np.zeros(len(log_p))
+        for lo, hi in zip(self.at[-2:0:-1], self.at[:1:-1]):
+            through = beta[self.dst[lo:hi]] + log_p[self.piece[lo:hi], 0]
+            np.add.at(out, self.piece[lo:hi], np.exp(through + alpha[self.src[lo:hi]]))
+            np.logaddexp.at(beta, self.src[lo:hi], through)
+        return out
+
     def expected(self, p: np.ndarray, weight: np.ndarray) -> np.ndarray:
         """Expected piece counts under p (one column) of words that occur weight times."""
         alpha = self.forward(p)[:, 0]
@@ -87,6 +102,32 @@ class Lattice:
         return out
 
 
+def by_length(start: np.ndarray, end: np.ndarray) -> list[np.ndarray]:
+    """Numbers of the words that are summed as products, and of those that are summed as logarithms."""
+    long = end - start > PLAIN_BYTES
+    return [np.flatnonzero(~long), np.flatnonzero(long)]
+
+
+def expected_counts(buf: np.ndarray, start: np.ndarray, end: np.ndarray, weight: np.ndarray, vocab: Vocabulary, p: np.ndarray, hasher: Hasher) -> np.ndarray:
+    """Expected piece counts, under p (one column), of words that occur weight times."""
+    total = np.zeros(len(p))
+    for at, log in zip(by_length(start, end), (False, True)):
+        if len(at):
+            lattice = Lattice(*gather(buf, start[at], end[at]), vocab, hasher)
+            total += lattice.log_expected(np.log(p), weight[at]) if log else lattice.expected(p, weight[at])
+    return total
+
+
+def log_sums(buf: np.ndarray, start: np.ndarray, end: np.ndarray, vocab: Vocabulary, p: np.ndarray, hasher: Hasher) -> np.ndarray:
+    """The logarithm of each word's probability, over all its segmentations, by column of p."""
+    out = np.empty((len(start), p.shape[1]))
+    for at, log in zip(by_length(start, end), (False, True)):
+        if len(at):
+            lattice = Lattice(*gather(buf, start[at], end[at]), vocab, hasher)
+            out[at] = lattice.log_forward(np.log(p))[lattice.last] if log else np.log(lattice.forward(p)[lattice.last])
+    return out
+
+
 def _expect(vocab: Vocabulary, langs: list[str], p: np.ndarray):
     """Expected counts (lang, piece, count) of a partition of (lang, text)."""
 
@@ -99,7 +140,7 @@ def _expect(vocab: Vocabulary, langs: list[str], p: np.ndarray):
             buf, offs = string_buffers(batch.column(1))
             for lo, hi in cuts(offs, 1 << 19):
                 b = buf[offs[lo] : offs[hi]]
-                start, end, row = word_parts(b, offs[lo : hi + 1] - offs[lo])
+                start, end, row = spans_of_words(b, offs[lo : hi + 1] - offs[lo])
                 h = hasher.load(b).spans(start, end)
                 own = lang[lo:hi][row]
                 for k in np.unique(own):
@@ -124,17 +165,15 @@ def _scored(vocab: Vocabulary, langs: list[str], p: np.ndarray, names: list[str]
             buf, offs = string_buffers(batch.column("_text"))
             for lo, hi in cuts(offs, 1 << 19):
                 b = buf[offs[lo] : offs[hi]]
-                start, end, row = word_parts(b, offs[lo : hi + 1] - offs[lo])
+                start, end, row = spans_of_words(b, offs[lo : hi + 1] - offs[lo])
                 h, one, inverse = np.unique(hasher.load(b).spans(start, end), return_index=True, return_inverse=True)
                 at = np.searchsorted(known, h)
                 at[at == len(known)] = 0
                 new = known[at] != h if len(known) else np.ones(len(h), bool)
                 if new.any():
                     s, e = start[one[new]], end[one[new]]
-                    words, word_offs = gather(b, s, e)
-                    lattice = Lattice(words, word_offs, vocab, hasher)
                     got = np.empty((len(s), width + 1))
-                    got[:, :width] = np.log(np.maximum(lattice.forward(p)[lattice.last], 1e-300))
+                    got[:, :width] = log_sums(b, s, e, vocab, p, hasher)
                     got[:, width] = _letters(b, s, e)
                     if len(known) + len(s) > cache_rows:
                         held = at[~new] if len(known) else at[:0]  # only this chunk's words stay
@@ -204,8 +243,9 @@ def identify(df: DataFrame, model: tuple[Vocabulary, list[str], np.ndarray]) ->
     """The rows of df, all columns, with lang_pred and score (0 to 1) from their text alone.
 
     und and 0 for a null text, one without a letter, or where no language was learned. score is the share of the best
-    language after each total is divided by the root of the word count. Ties go to the first language by name. Input
-    columns named lang_pred or score are replaced.
+    language after each total is divided by the root of the word count. Ties go to the first language by name. Words of
+    any length are summed over all their segmentations; the time of a very long one grows in proportion. Repeated rows
+    get equal results. Input columns named lang_pred or score are replaced.
     """
     names = [c for c in df.columns if c not in ("lang_pred", "score")]
     plain = df.select(*[F.col(f"`{c}`") for c in names], F.col("text").cast("string").alias("_text"))

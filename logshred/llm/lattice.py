@@ -91,15 +91,3 @@ def match_arcs(buf: np.ndarray, offs: np.ndarray, vocab: Vocabulary, hasher: Has
         return z, z, z
     return np.concatenate(begins), np.concatenate(ends), np.concatenate(ids)
 
-
-def by_end(begin: np.ndarray, end: np.ndarray, offs: np.ndarray, total: int) -> tuple[np.ndarray, np.ndarray]:
-    """Order of arcs by end within their unit, then by end; and where each step starts."""
-    unit = np.searchsorted(offs, begin, side="right") - 1
-    step = end - offs[unit]
-    order = np.lexsort((begin, end, step))
-    return order, np.concatenate([[0], np.cumsum(np.bincount(step, minlength=1))])
-
-
-def nodes(offs: np.ndarray) -> np.ndarray:
-    """A unit of n bytes has n + 1 nodes; the node of byte position p in unit u is p + u."""
-    return offs[:-1] + np.arange(len(offs) - 1)
