@@ -1,10 +1,11 @@
 """Operator 2: personal data by base patterns and bootstrapped contexts. DataFrame functions only.
 
-Base spans come from four fixed patterns. The method looks at identifier-like tokens, or runs of them, and
-takes several lexical patterns from the tokens around each: one and two before, one after, one on both sides. Patterns and instances form a bipartite graph, aggregated over all documents. Tokens that hold a
-base span are seeds with confidence 1. Rounds of scoring pass confidence from instances to patterns (the mean over a
-pattern's occurrences, scaled by how many good ones support it) and back; tokens behind patterns of high confidence that
-no base pattern found are added with the kind `id`.
+Base spans come from four fixed patterns. The method looks at identifier-like tokens, or runs of them, and takes several
+lexical patterns from the tokens around each: one and two before, one after, one on both sides, and the kinds of the
+token and of both neighbours. Patterns and instances (tokens by their kind of characters) form a bipartite graph, aggregated over all documents. Tokens that hold a base span
+are seeds with confidence 1. Rounds of scoring pass confidence from instances to patterns (the mean over a pattern's
+occurrences, scaled by how many good ones support it) and back; tokens in patterns of high confidence that no base
+pattern found are added with the kind `id`.
 """
 
 from __future__ import annotations
@@ -12,7 +13,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import durable
+from .common import durable, fold_is
 from .quality import let
 
 KINDS = ("email", "ip", "card", "phone")
@@ -33,16 +34,33 @@ START = "^"
 ID_KIND = "id"
 
 
+def _folded(items: Column, zero: Column, kind: str, step) -> Column:
+    """The entries that step(state, item) appends to state.out, item by item; kind is the type of an entry.
+
+    Items are taken in blocks, as an array is copied with each entry that is appended: time stays in proportion.
+    """
+    empty = F.array().cast(f"array<{kind}>")
+    block = 256
+    blocks = F.transform(F.sequence(F.lit(0), F.floor(F.greatest(F.size(items) - 1, F.lit(0)) / block).cast("int")), lambda b: F.slice(items, b * block + 1, F.lit(block)))
+    start = zero.withField("out", F.array().cast(f"array<array<{kind}>>"))
+
+    def whole(state: Column, some: Column) -> Column:
+        done = F.aggregate(some, state.withField("out", empty), step)
+        return let(done, lambda d: d.withField("out", F.concat(state["out"], F.array(d["out"]))))
+
+    return F.aggregate(blocks, start, whole, lambda state: F.flatten(state["out"]))
+
+
 def spans(text: Column, pattern: str) -> Column:
     """array<struct<at, m>>: start in code points, and text, of every leftmost match."""
     pieces = F.zip_with(F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1), lambda m, gap: F.struct(m.alias("m"), F.length(gap).alias("gap")))
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<at:int,m:string>>").alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
         at = acc["at"] + x["gap"]
         return F.struct((at + F.length(x["m"])).alias("at"), F.concat(acc["out"], F.array(F.struct(at.alias("at"), x["m"].alias("m")))).alias("out"))
 
-    return F.aggregate(F.filter(pieces, lambda x: x["m"].isNotNull()), start, step, lambda acc: acc["out"])
+    matches = F.filter(pieces, lambda x: x["m"].isNotNull())
+    return let(matches, lambda ms: _folded(ms, F.struct(F.lit(0).alias("at")), "struct<at:int,m:string>", step))
 
 
 def _digits(m: Column) -> Column:
@@ -79,6 +97,14 @@ def base_spans(text: Column) -> Column:
     return F.sort_array(F.concat(*[of(order, kind) for order, kind in enumerate(KINDS)]))
 
 
+def shape(m: Column) -> Column:
+    """What kind of token it is: runs of letters as a, of digits as s, m or l for up to 4, up to 8 and more, mixed ones as x."""
+    out = F.regexp_replace(m, r"\p{L}+", "a")
+    for digits, mark in (("[0-9]{9,}", "l"), ("[0-9]{5,}", "m"), ("[0-9]+", "s")):
+        out = F.regexp_replace(out, digits, mark)
+    return F.regexp_replace(out, "(?:a[sml]|[sml]a)[asml]*", "x")
+
+
 def candidates(text: Column) -> Column:
     """array<struct<at, m, patterns>>: identifier-like tokens with the lexical patterns around them, lower-cased, digits as 9."""
     none = F.array().cast("array<struct<at:int,m:string,patterns:array<string>>>")
@@ -86,26 +112,28 @@ def candidates(text: Column) -> Column:
     plain = lambda w: F.regexp_replace(F.lower(w), "[0-9]+", "9")
     last = lambda ws: F.slice(ws, F.greatest(F.size(ws) - 1, F.lit(1)), F.lit(2))
     pieces = F.zip_with(F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)), F.split(text, CANDIDATE, -1), lambda m, gap: F.struct(m.alias("m"), F.length(gap).alias("gap"), words(gap).alias("ws")))
-    start = F.struct(F.lit(0).alias("at"), F.array(F.lit(START)).alias("prev"), F.array().cast("array<struct<at:int,m:string,left:array<string>>>").alias("out"))
+    start = F.struct(F.lit(0).alias("at"), F.array(F.lit(START)).alias("prev"))
 
     def step(acc: Column, x: Column) -> Column:
         at, left = acc["at"] + x["gap"], last(F.concat(acc["prev"], x["ws"]))
         found = F.struct(at.alias("at"), x["m"].alias("m"), left.alias("left"))
         return F.struct((at + F.length(x["m"])).alias("at"), last(F.concat(left, words(x["m"]))).alias("prev"), F.concat(acc["out"], F.array(found)).alias("out"))
 
-    def patterns(left: Column, right: Column) -> Column:
+    def patterns(m: Column, left: Column, right: Column) -> Column:
         one = plain(F.element_at(left, -1))
         both = F.when(F.size(left) > 1, F.concat(plain(F.element_at(left, 1)), F.lit(" "), one, F.lit(" _")))
         after = F.concat(F.lit("_ "), plain(right))
         every = F.array(both, F.concat(one, F.lit(" _")), after, F.concat(one, F.lit(" "), after))
-        return F.filter(every, lambda p: p.isNotNull() & F.regexp_replace(p, "_", "").rlike(r"\p{L}"))
+        lexical = F.filter(every, lambda p: p.isNotNull() & F.regexp_replace(p, "_", "").rlike(r"\p{L}"))
+        kinds = F.concat_ws(" ", shape(F.element_at(left, -1)), F.lit("<"), shape(m), F.lit(">"), shape(F.coalesce(right, F.lit("$"))))
+        return F.concat(lexical, F.array(kinds))
 
     def found(p: Column) -> Column:
-        lefts = F.aggregate(F.filter(p, lambda x: x["m"].isNotNull()), start, step, lambda acc: acc["out"])
+        lefts = let(F.filter(p, lambda x: x["m"].isNotNull()), lambda ms: _folded(ms, start, "struct<at:int,m:string,left:array<string>>", step))
         # the token after a candidate is the next gap's first, or else the next candidate's
         right = lambda x: F.coalesce(F.get(x["ws"], F.lit(0)), F.get(words(x["m"]), F.lit(0)))
         rights = F.transform(F.slice(p, F.lit(2), F.greatest(F.size(p) - 1, F.lit(0))), right)
-        return F.zip_with(lefts, rights, lambda c, r: F.struct(c["at"].alias("at"), c["m"].alias("m"), patterns(c["left"], r).alias("patterns")))
+        return F.zip_with(lefts, rights, lambda c, r: F.struct(c["at"].alias("at"), c["m"].alias("m"), patterns(c["m"], c["left"], r).alias("patterns")))
 
     return F.when(text.rlike(r"[0-9@]|\[at\]|\(at\)"), let(pieces, found)).otherwise(none)
 
@@ -134,26 +162,28 @@ def pattern_scores(edges: DataFrame, rounds: int = 3) -> DataFrame:
     return scores
 
 
-def find(df: DataFrame, min_score: float = 0.6, min_support: int = 3, rounds: int = 3) -> DataFrame:
+def find(df: DataFrame, min_score: float = 0.6, min_support: int = 3, rounds: int = 3, unseeded_fold: int | None = None) -> DataFrame:
     """doc_id, spans (array of structs start, order, kind, end), base (the base ones) of each row of (doc_id, text).
 
     A null or empty text has none. Base spans fail or hold as they are; failing matches aren't tried again. Added spans
-    are whole tokens without surrounding punctuation, of kind `id`, none of which overlaps a base span, in a pattern
-    with min_support seeds and min_score. The start of a text counts as a token. Repeated rows get equal results, each its own row; rows that differ in text
-    only are told apart by its hash. Very long texts and ties in scores need no special case.
+    are whole tokens without surrounding punctuation, of kind `id`, none of which overlaps a seed, in a pattern with
+    min_support seeds and min_score. The start of a text counts as a token. Repeated rows get equal results, each its own
+    row; rows that differ in text only are told apart by its hash. Texts of any length are read whole, in time that grows with their candidates; ties in scores need no
+    special case. An empty table gives an empty result. Base spans of rows whose crc32 fold is unseeded_fold are no seeds,
+    so that what contexts find among them can be measured.
     """
     text = F.coalesce(F.col("text"), F.lit(""))
     rows = durable(df.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64(text).alias("version"), base_spans(text).alias("base"), candidates(text).alias("cand")))
-    each = rows.where(F.size("cand") > 0).select("doc_id", "version", "base", F.explode("cand").alias("c"))
+    taught = F.lit(True) if unseeded_fold is None else ~fold_is(unseeded_fold)
+    each = rows.where(F.size("cand") > 0).select("doc_id", "version", "base", taught.alias("taught"), F.explode("cand").alias("c"))
     end = F.col("c.at") + F.length("c.m")
     over = F.exists("base", lambda s: (s["start"] < end) & (s["end"] > F.col("c.at")))
-    each = each.select("doc_id", "version", F.col("c.at").alias("at"), F.col("c.m").alias("m"), F.explode("c.patterns").alias("pattern"), over.alias("seed"))
-    shape = F.regexp_replace(F.regexp_replace(F.regexp_replace("m", r"\p{L}+", "a"), "[0-9]+", "9"), r"(?:a9|9a)[a9]*", "x")
-    edges = each.groupBy("pattern", F.substring(shape, 1, 40).alias("shape")).agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("long")).alias("seeds"))
+    each = each.select("doc_id", "version", F.col("c.at").alias("at"), F.col("c.m").alias("m"), F.explode("c.patterns").alias("pattern"), over.alias("base"), (over & F.col("taught")).alias("seed"))
+    edges = each.groupBy("pattern", F.xxhash64(shape(F.col("m"))).alias("shape")).agg(F.count("*").alias("n"), F.sum(F.col("seed").cast("long")).alias("seeds"))
     good = pattern_scores(edges, rounds).where((F.col("score") >= min_score) & (F.col("support") >= min_support)).select("pattern")
     lead = F.length(F.regexp_extract("m", r"^[^\p{L}0-9]*", 0))
     tail = F.length(F.regexp_extract("m", r"[^\p{L}0-9]*$", 0))
-    new = each.where(~F.col("seed")).join(good, "pattern", "left_semi").withColumns({"start": F.col("at") + lead, "end": F.col("at") + F.length("m") - tail}).where("end > start")
+    new = each.where(~F.col("seed") & (~F.col("base") | F.lit(unseeded_fold is not None))).join(good, "pattern", "left_semi").withColumns({"start": F.col("at") + lead, "end": F.col("at") + F.length("m") - tail}).where("end > start")
     # rows are told apart by id and text; a null id compares equal to itself
     new = new.groupBy(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("k"), "version").agg(F.collect_set(F.struct(F.col("start").cast("int"), F.lit(len(KINDS)).alias("order"), F.lit(ID_KIND).alias("kind"), F.col("end").cast("int"))).alias("new"))
     out = rows.withColumn("k", F.coalesce("doc_id", F.lit(-(1 << 63)))).join(new, ["k", "version"], "left")
