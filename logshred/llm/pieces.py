@@ -15,6 +15,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -190,8 +191,8 @@ class Encoder:
         self.ids, self.at = np.zeros(0, np.int64), np.zeros(1, np.int64)
         self.lists: dict[int, list] = {}
 
-    def encode(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[list[float]], np.ndarray]:
-        """Ids of all rows, ids per row, the scores of the n best segmentations per row, and the bytes with spaces."""
+    def encode(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, list[list[float]], list[list[np.ndarray]], np.ndarray]:
+        """Ids of all rows, ids per row, the n best segmentations per row by score and by ids, and the bytes with spaces."""
         buf, offs = _with_space(buf, offs)
         units = cut_units(buf, offs, self.vocab)
         start, end = units[:-1], units[1:]
@@ -218,21 +219,30 @@ class Encoder:
         ids = self.ids[np.repeat(self.at[slot] - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))]
         row_units = np.searchsorted(start, offs)
         ids_to = np.concatenate([[0], np.cumsum(n)])
-        scores = []
+        scores, best = [], []
         for lo, hi in zip(row_units[:-1], row_units[1:]):
             own = slot[lo:hi]
             k = min(self.n_best - 1, len(own))
             gaps = self.gap[own]
             near = np.argpartition(gaps, k - 1)[:k] if 0 < k < len(own) else np.arange(k)
-            lists = [self._list(own[i], buf[start[lo + i] : end[lo + i]]) for i in near if gaps[i] < np.inf]
-            total = float(self.best[own].sum())
-            rest = total - sum(x[0] for x in lists)
-            scores.append([rest + x for x, _ in merge_lists(lists, self.n_best)] if lists else [total])
-        return ids, np.diff(ids_to[row_units]), scores, buf
-
-    def _list(self, slot: int, unit: np.ndarray) -> list[float]:
+            near = [i for i in near.tolist() if gaps[i] < np.inf]
+            lists = [self._list(own[i], buf[start[lo + i] : end[lo + i]]) for i in near]
+            total, row = float(self.best[own].sum()), ids[ids_to[lo] : ids_to[hi]]
+            rest = total - sum(x[0][0] for x in lists)
+            ranked = merge_lists([[s for s, _ in x] for x in lists], self.n_best) if lists else []
+            scores.append([rest + x for x, _ in ranked] or [total])
+            places = [(ids_to[lo + i] - ids_to[lo], ids_to[lo + i + 1] - ids_to[lo]) for i in near]
+            best.append([row, *(_replaced(row, [(*places[u], lists[u][v][1]) for u, v in enumerate(at) if v]) for _, at in ranked[1:])])
+        return ids, np.diff(ids_to[row_units]), scores, best, buf
+
+    def _list(self, slot: int, unit: np.ndarray) -> list[tuple[float, np.ndarray]]:
+        """A unit's n best segmentations, of which the first is the one that encode() takes."""
         if slot not in self.lists:
-            self.lists[slot] = [s for s, _ in nbest_unit(unit.tobytes(), self.n_best, self.vocab, Hasher() if len(unit) > 1 << 16 else self._small())]
+            taken = self.ids[self.at[slot] : self.at[slot + 1]].copy()
+            found = [(s, np.array(ids, np.int64)) for s, ids in nbest_unit(unit.tobytes(), self.n_best, self.vocab, Hasher() if len(unit) > 1 << 16 else self._small())]
+            # of equally good ones the search may find another first, or all but the one taken
+            others = [x for x in found if not np.array_equal(x[1], taken)]
+            self.lists[slot] = [(found[0][0], taken), *others][: len(found)]
         return self.lists[slot]
 
     def _small(self) -> Hasher:
@@ -241,6 +251,19 @@ class Encoder:
         return self._hasher
 
 
+def _replaced(ids: np.ndarray, changes: list[tuple[int, int, np.ndarray]]) -> np.ndarray:
+    """ids with other ones from one place to another."""
+    out, at = [], 0
+    for lo, hi, new in sorted(changes, key=lambda c: c[0]):
+        out += [ids[at:lo], new]
+        at = hi
+    return np.concatenate([*out, ids[at:]])
+
+
+def _arrays(rows: list[np.ndarray]) -> pa.Array:
+    return pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum([len(x) for x in rows])]), pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int32), *rows]).astype(np.int32)))
+
+
 def nbest_text(text: str, n: int, vocab: Vocabulary) -> list[tuple[float, list[int]]]:
     """The n best segmentations of a whole text, best first, with their ids."""
     raw = np.frombuffer(text.encode(), np.uint8)
@@ -255,15 +278,18 @@ def decode(ids: list[int], vocab: Vocabulary) -> str:
     return b"".join(vocab.pieces[i] for i in ids)[1:].decode()
 
 
-def encode_documents(df: DataFrame, model_path: str = DEFAULT_MODEL, n_best: int = 4, with_ids: bool = True) -> DataFrame:
-    """The rows of df, all columns, with piece_ids, n_pieces, scores (of the n_best best, best first), ids_sha256, decoded_ok.
+def encode_documents(df: DataFrame, model_path: str = DEFAULT_MODEL, n_best: int = 4, with_ids: bool = True, with_nbest: bool = False) -> DataFrame:
+    """The rows of df, all columns, with piece_ids, n_pieces, scores, ids_sha256, nbest_sha256, decoded_ok [, nbest_ids].
 
     The text is encoded as it is, byte for byte, behind one space; a character without a piece goes to its bytes, and so
-    does a literal U+2581. A null or empty text has no pieces, scores [0.0]. ids_sha256 hashes the ids as little-endian
-    32-bit numbers. decoded_ok: the decoded ids give the text again. Fewer scores than n_best mean that there are no more
-    segmentations. Input columns with the names of added ones are replaced. with_ids=False leaves piece_ids out.
+    does a literal U+2581. scores, nbest_sha256 and nbest_ids have an entry for each of the n_best segmentations, best
+    first; of equal ones the order is fixed but arbitrary. Fewer entries mean that there are no more segmentations. A null
+    or empty text has no pieces, scores [0.0]. The hashes are those of the ids as little-endian 32-bit numbers; ids_sha256
+    is the first. decoded_ok: the decoded ids give the text again. Repeated rows get equal results, very long texts are
+    encoded whole. Input columns with the names of added ones are replaced. with_ids=False leaves piece_ids out, and
+    with_nbest adds the ids of all n_best.
     """
-    added = ["piece_ids", "n_pieces", "scores", "ids_sha256", "decoded_ok"]
+    added = ["piece_ids", "n_pieces", "scores", "ids_sha256", "nbest_sha256", "decoded_ok", "nbest_ids"]
     names = [c for c in df.columns if c not in added]
     plain = df.select(*[F.col(f"`{c}`") for c in names], F.col("text").cast("string").alias("_text"))
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in plain.schema.fields if f.name != "_text")
@@ -276,19 +302,46 @@ def encode_documents(df: DataFrame, model_path: str = DEFAULT_MODEL, n_best: int
             buf, offs = string_buffers(batch.column("_text"))
             for lo, hi in cuts(offs, 1 << 20):
                 own = batch.slice(lo, hi - lo)
-                ids, counts, scores, spaced = encoder.encode(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo])
+                ids, counts, scores, best, spaced = encoder.encode(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo])
                 text, text_offs = decode_flat(ids, counts, vocab)
                 _, want = _with_space(np.zeros(0, np.uint8) if offs[hi] == offs[lo] else buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo])
                 if len(text) == len(spaced) and (text_offs == want).all() and (text == spaced).all():
                     ok = np.ones(hi - lo, bool)
                 else:
                     ok = np.array([np.array_equal(text[a:b], spaced[c:d]) for a, b, c, d in zip(text_offs[:-1], text_offs[1:], want[:-1], want[1:])])
-                ids = ids.astype("<i4")
+                sha = [[hashlib.sha256(x.astype("<i4").tobytes()).hexdigest() for x in row] for row in best]
                 at = np.concatenate([[0], np.cumsum(counts)])
-                sha = [hashlib.sha256(ids[a:b].tobytes()).hexdigest() for a, b in zip(at[:-1], at[1:])]
-                out = {"piece_ids": pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(ids, pa.int32()))} if with_ids else {}
-                out |= {"n_pieces": pa.array(counts.astype(np.int64)), "scores": pa.array(scores, pa.list_(pa.float64())), "ids_sha256": pa.array(sha), "decoded_ok": pa.array(ok)}
+                out = {"piece_ids": pa.ListArray.from_arrays(pa.array(at, pa.int32()), pa.array(ids.astype(np.int32)))} if with_ids else {}
+                out |= {"n_pieces": pa.array(counts.astype(np.int64)), "scores": pa.array(scores, pa.list_(pa.float64())), "ids_sha256": pa.array([x[0] for x in sha])}
+                out |= {"nbest_sha256": pa.array(sha, pa.list_(pa.string())), "decoded_ok": pa.array(ok)}
+                if with_nbest:
+                    ends = np.concatenate([[0], np.cumsum([len(row) for row in best])])
+                    out["nbest_ids"] = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), _arrays([x for row in best for x in row]))
                 yield pa.RecordBatch.from_arrays([*[own.column(c) for c in names], *out.values()], [*names, *out])
 
     ids = "piece_ids array<int>, " if with_ids else ""
-    return plain.mapInArrow(run, f"{schema}, {ids}n_pieces long, scores array<double>, ids_sha256 string, decoded_ok boolean")
+    more = ", nbest_ids array<array<int>>" if with_nbest else ""
+    return plain.mapInArrow(run, f"{schema}, {ids}n_pieces long, scores array<double>, ids_sha256 string, nbest_sha256 array<string>, decoded_ok boolean{more}")
+
+
+def decode_documents(df: DataFrame, ids: str = "piece_ids", text: str = "text", model_path: str = DEFAULT_MODEL) -> DataFrame:
+    """The rows of df, all columns, with the text of a column of piece ids; a column of that name is replaced.
+
+    Null ids give a null text, no ids an empty one. Bytes that are no UTF-8, which encode_documents never makes, become
+    the replacement character.
+    """
+    names = [c for c in df.columns if c != text]
+    plain = df.select(*[F.col(f"`{c}`") for c in names], F.col(f"`{ids}`").cast("array<int>").alias("_ids"))
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in plain.schema.fields if f.name != "_ids")
+    vocab = Vocabulary.load(model_path)
+
+    @lean
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            column = batch.column("_ids")
+            counts = np.array([0 if n is None else n for n in pa.compute.list_value_length(column).to_pylist()], np.int64)
+            raw, offs = decode_flat(column.flatten().to_numpy(zero_copy_only=False).astype(np.int64), counts, vocab)
+            texts = [None if null else raw[a + 1 : b].tobytes().decode("utf-8", "replace") if b > a else "" for null, a, b in zip(column.is_null().to_pylist(), offs[:-1], offs[1:])]
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], pa.array(texts, pa.string())], [*names, text])
+
+    return plain.mapInArrow(run, f"{schema}, `{text}` string")
