@@ -1,14 +1,16 @@
 """Operator 5: toxicity of deobfuscated text by a noisy channel.
 
-Writers hide words by leetspeak (1d10t), spacing (i d i o t, i.d.i.o.t) and repetition (idiooot). A token that shows such
-signs is a lattice: every written character comes from one of a few letters, repeats the letter before, or is noise, each
-at a channel cost. Viterbi decoding under a character trigram model of the corpus restores the word. The text is then
-scored by logistic regression over the words, and first bytes of words, that tell the labels apart.
+Writers hide words by leetspeak (1d10t), spacing (i d i o t, i.d.i.o.t) and repetition (iddiot, idiooot). A token that shows
+any such sign is a lattice: every written character comes from one of a few letters, repeats the letter before, or is
+noise, each at a channel cost. Viterbi decoding under a character trigram model of the corpus restores the word, which
+then stands in the token's place. The restored text is scored by logistic regression over the words, and first bytes of
+words, that tell the labels apart.
 """
 
 from __future__ import annotations
 
 import re
+import unicodedata
 from collections.abc import Iterator
 
 import numpy as np
@@ -22,7 +24,9 @@ from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, row_index, string_b
 #: fixed values: letters that a written character may stand for
 LEET = {"0": "o", "1": "il", "2": "z", "3": "e", "4": "a", "5": "s", "6": "gb", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s", "!": "i", "|": "il", "+": "t", "(": "c"}
 NOISE = ".-_*'~^/\\"
-_SUBSTITUTED, _REPEATED, _DROPPED, _KEPT_TWICE, _KEPT_THRICE = 1.5, 1.5, 1.0, 0.0, 12.0
+_SUBSTITUTED, _ACCENTED, _REPEATED, _DROPPED, _KEPT_TWICE, _KEPT_THRICE = 1.5, 0.5, 1.5, 1.0, 0.0, 12.0
+#: letters with marks, up to U+024F, by the letter that they decompose to
+PLAIN = {ch: base for ch in map(chr, range(0xC0, 0x250)) if "a" <= (base := unicodedata.normalize("NFD", ch)[0].lower()) <= "z"}
 PREFIX = 6
 _A = ord("a")
 _LETTER = np.zeros(256, bool)
@@ -34,17 +38,20 @@ _SIGN = np.zeros(256, bool)
 _SIGN[[ord(c) for c in LEET]] = True
 _NOISE = np.zeros(256, bool)
 _NOISE[[ord(c) for c in NOISE]] = True
+#: a character that may be one of a word spelled out
+_SPELLING = _LETTER | _SIGN
 
 
 def decode(token: str, cost: np.ndarray) -> str:
     """The likeliest word behind a token of lower-case characters.
 
     cost[a, b, c] is the cost of letter c behind a and b, 0 standing for either end and 1 to 26 for a to z. States are the
-    last two letters. Characters outside the lattice's alphabet end it: such a token stays as it is.
+    last two letters. A letter with a mark stands for the letter alone. Characters outside the lattice's alphabet end it:
+    such a token stays as it is.
     """
     states: dict[tuple[int, int], tuple[float, str]] = {(0, 0): (0.0, "")}
     for ch in token:
-        letters = [(ch, 0.0)] if "a" <= ch <= "z" else [(x, _SUBSTITUTED) for x in LEET.get(ch, "")]
+        letters = [(ch, 0.0)] if "a" <= ch <= "z" else [(PLAIN[ch], _ACCENTED)] if ch in PLAIN else [(x, _SUBSTITUTED) for x in LEET.get(ch, "")]
         if not letters and ch not in NOISE:
             return token
         new: dict[tuple[int, int], tuple[float, str]] = {}
@@ -62,6 +69,42 @@ def decode(token: str, cost: np.ndarray) -> str:
     return out or token
 
 
+def decode_doubled(buf: np.ndarray, start: np.ndarray, end: np.ndarray, cost: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """decode() of many spans of letters a to z in which no letter stands three times in a row: bytes and offsets.
+
+    A letter written twice is kept so, or was one. Behind a run of a letter there are two states, one and two letters
+    kept; all spans go through the trellis together, one run after the other.
+    """
+    n = end - start
+    token = np.repeat(np.arange(len(n)), n)
+    flat = buf[np.arange(int(n.sum())) + np.repeat(start - (np.cumsum(n) - n), n)]
+    fresh = np.ones(len(flat), bool)
+    fresh[1:] = (flat[1:] != flat[:-1]) | (token[1:] != token[:-1])
+    run_token, x = token[fresh], flat[fresh].astype(np.int64) - (_A - 1)
+    double = np.diff(np.concatenate([np.flatnonzero(fresh), [len(flat)]])) == 2
+    runs = np.bincount(run_token, minlength=len(n))
+    number = np.arange(len(x)) - np.repeat(np.cumsum(runs) - runs, runs)
+    order = np.argsort(number, kind="stable")
+    before, last = np.zeros(len(n), np.int64), np.zeros(len(n), np.int64)
+    one, two = np.zeros(len(n)), np.full(len(n), np.inf)
+    back = np.zeros(len(x), bool)
+    for at in np.split(order, np.cumsum(np.bincount(number))[:-1]):
+        t, c, d = run_token[at], x[at], double[at]
+        a, b = one[t] + cost[before[t], last[t], c], two[t] + cost[last[t], last[t], c]
+        back[at] = b < a
+        best = np.minimum(a, b)
+        one[t] = best + _REPEATED * d
+        two[t] = np.where(d, best + cost[last[t], c, c] + _KEPT_TWICE, np.inf)
+        before[t], last[t] = last[t], c
+    kept_two = two + cost[last, last, 0] < one + cost[before, last, 0]
+    both = np.empty(len(x), bool)  # whether a run keeps two letters: told by the run behind it, or by the end
+    both[:-1] = back[1:]
+    both[np.cumsum(runs) - 1] = kept_two
+    keep = fresh.copy()
+    keep[np.flatnonzero(fresh)[double & both] + 1] = True
+    return flat[keep], np.concatenate([[0], np.cumsum(np.bincount(token[keep], minlength=len(n)))])
+
+
 @lean
 def character_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Letter trigram counts of the words of a to z in a partition."""
@@ -97,7 +140,7 @@ def character_costs(counts: np.ndarray) -> np.ndarray:
 
 
 class Restorer:
-    """Feature hashes of texts: of each word as it is, of its first bytes, and of restored words."""
+    """Feature hashes of restored texts: of each word and of its first bytes."""
 
     def __init__(self, cost: np.ndarray, cache: int = 200_000) -> None:
         self.cost, self.limit, self.known, self.hasher, self.small = cost, cache, {}, Hasher(), Hasher()
@@ -110,6 +153,17 @@ class Restorer:
             self.known[token] = decode(text, self.cost).encode()
         return self.known[token]
 
+    @staticmethod
+    def _spelled(buf: np.ndarray, start: np.ndarray, end: np.ndarray, row: np.ndarray) -> list[np.ndarray]:
+        """Numbers of the tokens of each word that is spelled out: three or more characters in a row, with a letter."""
+        run = np.flatnonzero((end - start == 1) & _SPELLING[buf[start]]) if len(start) else start
+        cut = np.flatnonzero((np.diff(run) > 1) | (np.diff(row[run]) != 0)) + 1
+        return [g for g in np.split(run, cut) if len(g) >= 3 and _LETTER[buf[start[g]]].any()]
+
+    def _hashes(self, flat: np.ndarray, at: np.ndarray) -> list[np.ndarray]:
+        words = self.small.load(flat)
+        return [words.spans(at[:-1], at[1:]), mix(words.spans(at[:-1], np.minimum(at[1:], at[:-1] + PREFIX)) ^ np.uint64(77))]
+
     def features(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Hashes and their rows; buf is lower-cased."""
         start, end, counts = word_spans(buf, offs, NOT_SPACE)
@@ -124,36 +178,39 @@ class Restorer:
         s = next_core[start]
         e = last_core[np.maximum(end - 1, 0)] + 1 if n else end
         some = (s < end) & (e > s)
+        spelled = self._spelled(buf, start, end, row)
+        tokens = [bytes(buf[start[g]]) for g in spelled]
+        owners = [row[g[:1]] for g in spelled]
+        if spelled:
+            some[np.concatenate(spelled)] = False
         start, end, s, e, row = start[some], end[some], s[some], e[some], row[some]
         upto = lambda mask: np.concatenate([[0], np.cumsum(mask)])
         letters, signs, noise = upto(_LETTER[buf]), upto(_SIGN[buf]), upto(_NOISE[buf])
-        triple = np.zeros(n, bool)
-        if n > 2:
-            triple[2:] = _LETTER[buf[2:]] & (buf[2:] == buf[1:-1]) & (buf[1:-1] == buf[:-2])
-        triple = upto(triple)
+        same = np.zeros(n + 1, bool)  # a letter like the one before
+        same[1:n] = _LETTER[buf[1:]] & (buf[1:] == buf[:-1]) if n > 1 else False
+        doubled, tripled = upto(same[:n]), upto(same[:n] & np.concatenate([[False], same[: n - 1]]) if n else same[:n])
         # one or two signs of money, at or exclamation right before the word, and of money or at right behind, belong to it
         lead = np.where((s - start <= 2) & (signs[s] - signs[start] == s - start), start, s)
         tail = np.where((end - e <= 2) & (signs[end] - signs[e] == end - e) & (buf[np.maximum(end - 1, 0)] != ord("!")), end, e)
         has = letters[e] > letters[s]
-        odd = has & ((signs[tail] > signs[lead]) | (triple[e] > triple[s] + 0) | (noise[e] - noise[s] >= 2))
+        # the first letter of a token is like no letter of the same token
+        twice, thrice = doubled[e] - doubled[np.minimum(s + 1, n)], tripled[e] - tripled[np.minimum(s + 2, n)]
+        odd = has & ((signs[tail] > signs[lead]) | (twice > 0) | (noise[e] > noise[s]))
+        pure = odd & (letters[e] - letters[s] == tail - lead) & (thrice <= 0)
         hash_ = self.hasher.load(buf)
-        word, prefix = hash_.spans(s, e), hash_.spans(s, np.minimum(e, s + PREFIX))
-        out, rows = [word, mix(prefix ^ np.uint64(77))], [row, row]
-        tokens, owners = [bytes(buf[a:b]) for a, b in zip(lead[odd], tail[odd])], row[odd]
-        single = (e - s == 1) & has
-        if single.any():  # three or more single letters in a row, in one text
-            run = np.flatnonzero(single)
-            cut = np.flatnonzero((np.diff(run) > 1) | (np.diff(row[run]) != 0)) + 1
-            spelled = [g for g in np.split(run, cut) if len(g) >= 3]
-            tokens += [bytes(buf[s[g]]) for g in spelled]
-            owners = np.concatenate([owners, [row[g[0]] for g in spelled]]).astype(np.int64)
+        out = [hash_.spans(s[~odd], e[~odd]), mix(hash_.spans(s[~odd], np.minimum(e, s + PREFIX)[~odd]) ^ np.uint64(77))]
+        rows = [row[~odd]] * 2
+        if pure.any():
+            _, one, at = np.unique(hash_.spans(s[pure], e[pure]), return_index=True, return_inverse=True)
+            found = self._hashes(*decode_doubled(buf, s[pure][one], e[pure][one], self.cost))
+            out += [h[at] for h in found]
+            rows += [row[pure]] * 2
+        rest = odd & ~pure
+        tokens += [bytes(buf[a:b]) for a, b in zip(lead[rest], tail[rest])]
         if tokens:
             words = [self._restore(t) for t in tokens]
-            flat = np.frombuffer(b"".join(words), np.uint8)
-            at = np.concatenate([[0], np.cumsum([len(w) for w in words])])
-            small = self.small.load(flat)
-            out += [small.spans(at[:-1], at[1:]), mix(small.spans(at[:-1], np.minimum(at[1:], at[:-1] + PREFIX)) ^ np.uint64(77))]
-            rows += [owners, owners]
+            out += self._hashes(np.frombuffer(b"".join(words), np.uint8), np.concatenate([[0], np.cumsum([len(w) for w in words])]))
+            rows += [np.concatenate([*owners, row[rest]])] * 2
         return np.concatenate(out), np.concatenate(rows)
 
     def by_row(self, column: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
@@ -250,8 +307,8 @@ def train(docs: DataFrame, labels: DataFrame, labelled_rows: int = 8000, feature
 def score(df: DataFrame, model: tuple[np.ndarray, np.ndarray, np.ndarray]) -> DataFrame:
     """The rows of df, all columns, with score (0 to 1) and predicted (score >= 0.5), from their text alone.
 
-    Null, empty and word-less texts get the intercept's score. Repeated rows get equal scores. Input columns named score or
-    predicted are replaced.
+    Null, empty and word-less texts get the intercept's score. Repeated rows get equal scores, very long texts are read
+    whole. Input columns named score or predicted are replaced.
     """
     cost, features, weights = model
     names = [c for c in df.columns if c not in ("score", "predicted")]
