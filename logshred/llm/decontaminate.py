@@ -2,8 +2,9 @@
 
 Fingerprints are the least hashes of five-word grams in each run of six consecutive grams, so every shared span of ten
 words shares one. Documents' fingerprints are joined with the fingerprints of a block of benchmark items that fits a
-stated size; a larger benchmark is taken in several blocks, one pass over the documents each. Hits are extended to
-whole windows, compared by their 64-bit hashes. Nothing is shuffled.
+stated size; a larger benchmark is taken in several blocks, one pass over the documents each, and what a pass has found is
+written before the next block is read. Hits are extended to whole windows, compared by their 64-bit hashes. Nothing is
+shuffled.
 """
 
 from __future__ import annotations
@@ -15,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import written
 from .text import ALNUM, LOWER, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
 GRAM = 5
@@ -145,8 +147,8 @@ def contamination(df: DataFrame, benchmark: DataFrame, window: int = 10, block_b
     words of an item, or the whole item if it is shorter. A word inside an occurrence of a window is hit. Null, empty
     and word-less texts have no words; items without words or with a null id match nothing. Columns of the input stay
     as they are; of those named like the added ones, the added ones win. Repeated rows each get their result.
-    block_bytes bounds the items (by bytes of text, as far as a hash deals them evenly) that are matched, and sent to the
-    workers, at once.
+    Very long texts are read whole. block_bytes bounds the items (by bytes of text, as far as a hash deals them evenly)
+    that the driver reads, and sends to the workers, at once: one block at a time.
     """
     added = ["n_words", "n_hit", "n_items", "item_ids", "contaminated"]
     keep = [c for c in df.columns if c not in added and c != "text"]
@@ -156,6 +158,7 @@ def contamination(df: DataFrame, benchmark: DataFrame, window: int = 10, block_b
     blocks = max(1, -(-int(items.agg(F.sum(F.octet_length("text"))).first()[0] or 0) // block_bytes))
     out = plain
     for k in range(blocks):
+        out = written(out, "items-found") if k else out  # else all blocks would meet in one stage
         rows = [tuple(r) for r in items.where(F.pmod(F.xxhash64("item_id"), F.lit(blocks)) == k).collect()]
         out = out.mapInArrow(_pass(rows, window, keep, k == 0), f"{schema}, _hit binary, _items array<string>, _words long, _hits long")
     return out.select(
