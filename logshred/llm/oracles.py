@@ -83,11 +83,11 @@ m AS (
     length(regexp_replace(t, '[^#*$%&|<>]', '', 'g')) AS n_symbols,
     len(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^ \\t-\\r]'))) - len(list_distinct(list_filter(string_split(t, chr(10)), lambda x: regexp_matches(x, '[^ \\t-\\r]')))) AS n_dup_lines,
     length(regexp_replace(t, '[^0-9]', '', 'g')) AS n_digits, length(regexp_replace(t, '[^A-Z]', '', 'g')) AS n_upper, len(string_split(t, chr(10))) AS n_lines,
-    len(list_distinct(list_filter(ws, lambda x: x IN {tuple(_STOPS)!r}))) AS n_stop_words, coalesce(rep.n, 0) AS n_repeat_words
+    len(list_filter(ws, lambda x: x IN {tuple(_STOPS)!r})) AS n_stop_words, coalesce(rep.n, 0) AS n_repeat_words
   FROM w LEFT JOIN rep USING (doc_id)
 ),
 j AS (SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM m)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-  NOT base_failed AND word_chars BETWEEN 2 * n_words AND 20 * n_words AND n_symbols <= 0.2 * word_chars AND n_stop_words >= 2
+  NOT base_failed AND word_chars BETWEEN 2 * n_words AND 20 * n_words AND n_symbols <= 0.2 * word_chars AND n_stop_words >= 0.02 * n_words
   AND n_dup_lines <= 0.5 * n_lines AND n_digits <= 0.3 * word_chars AND n_upper <= 0.6 * word_chars AS kept
 FROM j"""

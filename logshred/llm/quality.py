@@ -28,7 +28,7 @@ class Rule:
 DEFAULT_RULES = (
     Rule("mean_word_length", "word_chars", "n_words", 2.0, 20.0),
     Rule("symbol_ratio", "n_symbols", "word_chars", None, 0.2),
-    Rule("stop_words", "n_stop_words", None, 2.0, None),
+    Rule("stop_word_ratio", "n_stop_words", "n_words", 0.02, None),
     Rule("duplicate_lines", "n_dup_lines", "n_lines", None, 0.5),
     Rule("digit_ratio", "n_digits", "word_chars", None, 0.3),
     Rule("upper_ratio", "n_upper", "word_chars", None, 0.6),
@@ -71,7 +71,7 @@ def measures(text: Column, words: Column) -> dict[str, Column]:
     t = F.coalesce(text, F.lit(""))
     without = lambda chars: F.length(t) - F.length(F.translate(t, chars, ""))
     with_word = lambda lines: F.filter(lines, lambda x: F.trim(F.translate(x, SPACE[1:], " " * 5)) != "")
-    stop = F.array(*[F.lit(w) for w in dict.fromkeys(f(w) for f in (str.lower, str.capitalize, str.upper) for w in STOP_WORDS)])
+    stop = list(dict.fromkeys(f(w) for f in (str.lower, str.capitalize, str.upper) for w in STOP_WORDS))
     return {
         "n_words": F.size(words).cast("long"),
         "word_chars": F.length(F.translate(t, SPACE, "")).cast("long"),
@@ -80,7 +80,7 @@ def measures(text: Column, words: Column) -> dict[str, Column]:
         "n_upper": without("ABCDEFGHIJKLMNOPQRSTUVWXYZ").cast("long"),
         "n_lines": F.size(F.split(t, "\n")).cast("long"),
         "n_dup_lines": let(with_word(F.split(t, "\n")), lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
-        "n_stop_words": F.size(F.array_intersect(words, stop)).cast("long"),  # distinct ones
+        "n_stop_words": F.size(F.filter(words, lambda w: w.isin(*stop))).cast("long"),
         "n_repeat_words": repeated_window_words(words),
     }
 
@@ -102,7 +102,8 @@ def apply_rules(df: DataFrame, rules: tuple[Rule, ...] = DEFAULT_RULES, min_word
 
     A null text has no words and fails, as do all texts under min_words words, and those with more than repeat_percent
     of their words in repeated eight-word windows. kept: not base_failed, and every rule of the table holds. Repeated
-    rows get equal results; input columns with the names of measures are replaced.
+    rows get equal results; very long texts are read whole; a measure equal to its threshold holds. An empty table gives an
+    empty result. Input columns with the names of measures are replaced.
     """
     names = [*measures(F.lit(""), F.array()), "base_failed", "kept", "_words"]
     own = [c for c in df.columns if c not in names]
