@@ -8,7 +8,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
-from compare import SMALL, assert_same, connection
+from compare import MEDIUM, SMALL, assert_same, connection
 from pyspark.sql import functions as F
 
 from logshred.llm import decontaminate, graph, language, lattice, line_dedup, lm, ngram_join, pieces, pii, quality, queries, toxicity, urls
@@ -51,6 +51,20 @@ def test_lm_base_scores(spark):
     assert held.score.sum() > held.base_score.sum()
 
 
+def em_brute(bins, types, rounds=200):
+    """Expectation-maximisation event by event: {bucket: weights of bigram, unigram, uniform}, with one event as prior."""
+    out = {b: [0, 0.5, 0.5] if b == 0 else [1 / 3] * 3 for b in range(48)}
+    for b in {k[0] for k in bins}:
+        for _ in range(rounds):
+            got = [(b > 0) / 3, 1 / 3, 1 / 3]
+            for (at, f2, f1), n in bins.items():
+                if at == b:
+                    parts = [w * p for w, p in zip(out[b], (f2, f1, 1 / (types + 1)))]
+                    got = [g + n * x / sum(parts) for g, x in zip(got, parts)]
+            out[b] = [g / sum(got) for g in got]
+    return out
+
+
 def test_lm_model_by_hand(spark):
     texts = ["a b a b", "a b c", "b a", "c c c", "a b", "q a b"] * 3
     df = frame(spark, texts)
@@ -63,15 +77,31 @@ def test_lm_model_by_hand(spark):
     bins = Counter()
     for (a, b), k in bi.items():
         h = uni[a] - 1
-        bins[int(lm.bucket(np.array([h]))[0]), (k - 1) / max(h, 1), (uni[b] - 1) / (n - 1)] += k
-    weights = lm.learn_weights(np.array([(b, k, f2, f1) for (b, f2, f1), k in bins.items()], float), v)
+        bins[h.bit_length(), (k - 1) / max(h, 1), (uni[b] - 1) / (n - 1)] += k
+    weights = em_brute(bins, v)
     for i, ts in seq.items():
         total = 0.0
         for a, b in zip(["</s>", *ts], ts):
-            lam = weights[lm.bucket(np.array([uni[a]]))[0]]
+            lam = weights[uni[a].bit_length()]
             total += math.log10(lam[0] * bi[a, b] / max(uni[a], 1) + lam[1] * uni[b] / n + lam[2] / (v + 1))
         assert math.isclose(got.loc[i].score, total, rel_tol=1e-6)
-    assert np.allclose(weights.sum(axis=1), 1)
+
+
+def test_lm_scores_outlive_other_splits(spark):
+    """Chunks are numbered once: what is left to run does not mind how the input would be split by then."""
+    df = spark.read.parquet(f"{SMALL}/documents.parquet").select("doc_id", "text")
+    want = {r["doc_id"]: r["score"] for r in lm.score_documents(df, chunk_bytes=50_000).collect()}
+    scored = lm.score_documents(df, chunk_bytes=50_000)
+    keys = ("spark.sql.files.maxPartitionBytes", "spark.sql.files.openCostInBytes")
+    held = {k: spark.conf.get(k) for k in keys}
+    try:
+        for k in keys:
+            spark.conf.set(k, "20000")
+        got = {r["doc_id"]: r["score"] for r in scored.collect()}
+    finally:
+        for k, v in held.items():
+            spark.conf.set(k, v)
+    assert got.keys() == want.keys() and all(math.isclose(got[i], want[i], rel_tol=1e-9) for i in want)
 
 
 def test_lm_weights_from_all_chunks(spark):
@@ -151,6 +181,52 @@ def test_pii_contexts_of_several_forms(spark):
     assert [got[len(seen) + i] for i in range(len(texts))] == ["id:11:23", "id:7:14", "id:88:91", "id:0:23", ""]
 
 
+def test_pii_scores_brute_force(spark):
+    import random
+
+    rng = random.Random(2)
+    edges = {}
+    for _ in range(60):
+        n = rng.randint(1, 9)
+        edges[f"p{rng.randrange(9)}", rng.randrange(7)] = (n, rng.choice([0, 0, n, rng.randint(0, n)]))
+    own = {s: sum(e for (_, t), (_, e) in edges.items() if t == s) / sum(n for (_, t), (n, _) in edges.items() if t == s) for _, s in edges}
+    conf, score = dict(own), {}
+    for _ in range(3):
+        for p in {p for p, _ in edges}:
+            mine = [(s, n, e) for (q, s), (n, e) in edges.items() if q == p]
+            seeds = sum(e for _, _, e in mine)
+            score[p] = sum(e + (n - e) * conf[s] for s, n, e in mine) / sum(n for _, n, _ in mine) * (1 - 0.5**seeds)
+        for s in own:
+            around = [(n, score[p]) for (p, t), (n, _) in edges.items() if t == s]
+            conf[s] = max(own[s], sum(n * x for n, x in around) / sum(n for n, _ in around))
+    df = spark.createDataFrame([(p, s, n, e) for (p, s), (n, e) in edges.items()], "pattern string, shape long, n long, seeds long")
+    got = {r["pattern"]: r["score"] for r in pii.pattern_scores(df).collect()}
+    assert got.keys() == score.keys() and all(math.isclose(got[p], score[p], rel_tol=1e-9) for p in got)
+
+
+def test_pii_contexts_on_documents(spark):
+    """Contexts add spans to the given documents, and find base spans again whose rows taught nothing."""
+    df = spark.read.parquet(f"{MEDIUM}/documents.parquet").select("doc_id", "text")
+    spans = lambda d: d.select("doc_id", F.explode("spans").alias("s")).select("doc_id", "s.kind", "s.start", "s.end")
+    found = pii.find(df)
+    assert spans(found).where("kind = 'id'").count() > 0
+    held = spans(pii.find(df, unseeded_fold=0)).where(F.crc32(F.col("doc_id").cast("string")) % 5 == 0)
+    base = held.where("kind <> 'id'").alias("b")
+    added = held.where("kind = 'id'").alias("a")
+    hit = added.join(base, (F.col("a.doc_id") == F.col("b.doc_id")) & (F.col("a.start") <= F.col("b.start")) & (F.col("b.end") <= F.col("a.end")))
+    assert hit.select("b.doc_id", "b.start").distinct().count() >= 0.3 * base.count() > 0
+
+
+def test_pii_long_texts_take_linear_time(spark):
+    """Many candidates in one text, ties in all scores, a clash of column names."""
+    text = "id 12345 x " * 40_000
+    df = spark.createDataFrame([(1, text, 0), (2, "id 12345 x", 0)], "doc_id long, text string, base int")
+    rows = pii.find(df).collect()
+    assert len(rows) == 2 and all(r["spans"] == [] for r in rows)
+    many = spark.createDataFrame([("777 " * 50_000,)], "value string").select(pii.spans(F.col("value"), "[0-9]+").alias("s"))
+    assert many.select(F.size("s"), F.element_at("s", -1)["at"]).first()[:] == (50_000, 4 * 49_999)
+
+
 def test_pii_odd_rows(odd, none):
     rows = pii.find(odd).collect()
     assert len(rows) == odd.count() and all(r["base"] == [] for r in rows if r["doc_id"] in (2, 3, 4))
@@ -204,6 +280,25 @@ def test_pieces_round_trip(spark, odd, none):
     assert pieces.encode_documents(none).count() == 0
 
 
+def test_nbest_ids_and_decoding(spark, odd):
+    import sentencepiece
+
+    vocab, sp = lattice.Vocabulary.load(), sentencepiece.SentencePieceProcessor(model_file=lattice.DEFAULT_MODEL)
+    df = odd.withColumn("scores", F.lit("x"))
+    rows = pieces.encode_documents(df, with_nbest=True)
+    for r in rows.collect():
+        assert len(r["scores"]) == len(r["nbest_ids"]) == len(r["nbest_sha256"]) and r["nbest_ids"][0] == r["piece_ids"]
+        assert len(set(r["nbest_sha256"])) == len(r["nbest_sha256"]) and r["nbest_sha256"][0] == r["ids_sha256"]
+        for ids, sha, s in zip(r["nbest_ids"], r["nbest_sha256"], r["scores"]):
+            assert hashlib.sha256(np.array(ids, "<i4").tobytes()).hexdigest() == sha
+            assert pieces.decode(ids, vocab) == (r["text"] or "")
+            if r["text"] and r["text"].isascii() and r["text"].isprintable():
+                assert math.isclose(sum(vocab.scores[i] for i in ids), s, rel_tol=1e-6) and sp.decode(ids).strip() == r["text"].strip()
+    back = pieces.decode_documents(rows.withColumn("second", F.get("nbest_ids", F.lit(1))), "second", "again").select("text", "again", "second").collect()
+    assert all(r["again"] == r["text"] if r["second"] is not None else r["again"] is None for r in back)
+    assert [r["text"] for r in pieces.decode_documents(rows.drop("text")).collect()] == [r["text"] or "" for r in rows.select("text").collect()]
+
+
 # ---- line runs -------------------------------------------------------------------------------------------------------
 
 
@@ -238,6 +333,26 @@ def test_line_dedup_brute_force(spark):
         assert got == dedup_brute(rows, size)
 
 
+def test_line_dedup_long_documents(spark):
+    """Time in proportion to the lines, also where a document is one repeated run, or one line over and over."""
+    run = "\n".join(f"line {i} with some words" for i in range(12_000))
+    rows = [(1, run + "\nfirst"), (2, run + "\nsecond"), (3, "same few words\n" * 6_000)]
+    got = {r["doc_id"]: r for r in line_dedup.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got[1]["text"] == rows[0][1] and got[2]["text"] == "second" and got[2]["n_removed"] == 12_000
+    assert got[3]["text"] == "same few words\n" and got[3]["n_removed"] == 5_999
+
+
+def test_line_dedup_copies_and_maximal_runs(spark):
+    long, short = "\n".join(f"l{i} a b c" for i in range(20)), "two words\nor four"
+    rows = [(5, long), (3, long), (3, long), (None, "x"), (7, short), (8, short), (9, None), (6, "new line here\n" + "\n".join(f"l{i} a b c" for i in range(3, 19)) + "\nend")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = [(r["doc_id"], r["text"], r["n_removed"]) for r in line_dedup.dedup_lines(df).collect()]
+    assert Counter(got) == Counter([(5, "", 20), (3, long, 0), (3, long, 0), (None, "x", 0), (7, short, 0), (8, short, 0), (9, None, 0), (6, "new line here\nend", 16)])
+    runs = [tuple(r) for r in line_dedup.repeated_line_runs(df).collect()]
+    assert runs == [(6, 1, 16, 3, 3)]
+    assert line_dedup.repeated_line_runs(df.where("false")).count() == 0
+
+
 def test_line_dedup_odd_rows(spark, odd, none):
     clash = odd.withColumn("n_lines", F.lit("x"))
     rows = line_dedup.dedup_lines(clash, 5).collect()
@@ -261,6 +376,61 @@ def test_decoder_restores_words(spark):
         assert toxicity.decode(token, cost) == word
 
 
+def viterbi_brute(token, cost):
+    """The cheapest of all paths: (cost, word)."""
+    paths = [(0.0, "")]
+    code = lambda out, k: ord(out[-k]) - 96 if len(out) >= k else 0
+    for ch in token:
+        letters = [(ch, 0.0)] if "a" <= ch <= "z" else [(toxicity.PLAIN[ch], 0.5)] if ch in toxicity.PLAIN else [(x, 1.5) for x in toxicity.LEET.get(ch, "")]
+        new = []
+        for c, out in paths:
+            for x, extra in letters:
+                new.append((c + extra + cost[code(out, 2), code(out, 1), ord(x) - 96] + 12.0 * (out[-2:] == 2 * x), out + x))
+            if out and any(x == out[-1] for x, _ in letters):
+                new.append((c + 1.5, out))
+            if ch in toxicity.NOISE or (ch in "!|+($" and out):
+                new.append((c + 1.0, out))
+        paths = new
+    return min((c + cost[code(out, 2), code(out, 1), 0], out) for c, out in paths)
+
+
+def test_decoder_is_exact():
+    import random
+
+    rng = random.Random(8)
+    cost = -np.log(np.random.default_rng(8).dirichlet(np.full(27, 0.3), size=(27, 27)) + 1e-6)
+    for _ in range(300):
+        token = "".join(rng.choice("abbeelosé015@$!-.|") for _ in range(rng.randint(1, 7)))
+        c, word = viterbi_brute(token, cost)
+        assert toxicity.decode(token, cost) == (word or token), token
+    tokens = ["".join(ch * rng.choice((1, 1, 2)) for ch in rng.sample("abelost", rng.randint(1, 6))) for _ in range(300)]
+    ends = np.cumsum([len(t) for t in tokens])
+    flat, at = toxicity.decode_doubled(np.frombuffer("".join(tokens).encode(), np.uint8), ends - [len(t) for t in tokens], ends, cost)
+    assert [flat[a:b].tobytes().decode() for a, b in zip(at[:-1], at[1:])] == [viterbi_brute(t, cost)[1] for t in tokens]
+
+
+def test_restored_words_are_features():
+    """All of these hide the same word from a reader of bytes; a spelled-out one counts as one word."""
+    cost = np.full((27, 27, 27), 9.0)
+    for word in ("idiot", "moron"):
+        a, b = 0, 0
+        for ch in [*word, None]:
+            c = ord(ch) - 96 if ch else 0
+            cost[a, b, c] = 0.1
+            a, b = b, c
+    restorer = toxicity.Restorer(cost)
+
+    def features(text):
+        buf = np.frombuffer(text.lower().translate(LOWER).encode(), np.uint8)
+        return set(restorer.features(buf, np.array([0, len(buf)]))[0].tolist())
+
+    want = features("idiot")
+    for text in ("i-diot", "id.iot", "iddiot", "1 d 1 0 t", "i d i o t", "idiooot", "1d10t", "!diot", "ídi0t!!", "i_d_i_o_t"):
+        assert features(text) == want, text
+    assert features("m 0 r 0 n") == features("moron") and len(features("1 2 3")) == 6 and len(features("a b")) == 4
+    assert features("") == set() and features(" \n ") == set()
+
+
 def test_toxicity_learns_obfuscated_words(spark):
     rng = np.random.default_rng(3)
     plain = "the of and river house green stone walks under light with many small birds".split()
@@ -328,8 +498,8 @@ def test_join_brute_force(spark):
     rows += [(5001, "One two"), (5002, "one TWO"), (5003, ""), (5004, None), (5005, "a b c d e"), (5006, "a b c d e")]
     df = spark.createDataFrame(rows, "doc_id long, text string")
     want, sets = components_brute(rows)
-    for block in (512, 3):
-        signed, links = ngram_join.similarity_links(df, block_rows=block)
+    for block, hot in ((512, 10_000), (3, 5)):
+        signed, links = ngram_join.similarity_links(df, block_rows=block, hot_sets=hot)
         comp = {r["node"]: r["component"] for r in graph.components(links).collect()}
         got = {r["doc_id"]: (comp.get(r["rep"], r["rep"]) if r["n"] else r["doc_id"], r["n"]) for r in signed.collect()}
         assert got == {i: (want[i], len(sets[i])) for i in want}
@@ -362,6 +532,28 @@ def test_join_counts_all_links(spark):
         assert got == {i: degree[classes[frozenset(x)]] if x else 0 for i, x in sets.items()}
 
 
+def test_hot_shingles_go_around_the_fragments(spark):
+    """A passage that most sets have is hot; with it and without, links are those of brute force."""
+    import random
+
+    rng = random.Random(6)
+    passage = " ".join(f"p{i}" for i in range(30))
+    rows = []
+    for g in range(40):
+        own = [f"g{g}w{i}" for i in range(rng.choice((4, 60, 140)))]
+        for _ in range(rng.randint(1, 4)):
+            w = list(own)
+            w[rng.randrange(len(w))] = f"x{rng.randrange(4)}"
+            rows.append((len(rows), passage + " " + " ".join(w)))
+    df = spark.createDataFrame(rows, "doc_id long, text string").coalesce(1)
+    told = ngram_join._signed(df.selectExpr("doc_id", "text", "0L as version"), 5, 2000)
+    assert 26 <= len(ngram_join.hot_shingles(told, 30)) <= 40 and len(ngram_join.hot_shingles(told, 10**6)) == 0
+    want, _ = components_brute(rows)
+    for hot in (30, 10**6):
+        got = {r["doc_id"]: r["component_id"] for r in ngram_join.near_duplicate_components(df, hot_sets=hot, chunk_bytes=2000).collect()}
+        assert got == want
+
+
 def test_join_odd_rows(odd, none):
     rows = ngram_join.near_duplicate_components(odd).collect()
     assert len(rows) == odd.count()
@@ -426,6 +618,63 @@ def test_url_model_follows_training(spark):
     assert got[500] == "allow" and got[501] == "block" and got[0] == "allow" and got[100] == "block"
 
 
+def url_brute(rows):
+    """Scores and threshold by tables of all contexts of each order: {url: score}, threshold."""
+    plain = lambda u: "\2" * 4 + "".join(c if ord(c) < 128 else "\1" for c in u.translate(LOWER)) + "\3"
+    tables = {"allow": [Counter() for _ in range(5)], "block": [Counter() for _ in range(5)]}
+    for u, ruled in rows:
+        p = plain(u)
+        for i in range(4, len(p)):
+            for k in range(5):
+                if ruled:
+                    tables[ruled][k][p[i - k : i], p[i]] += 1
+
+    def logp(t, p, i):
+        out = 1 / 256
+        for k in range(5):
+            seen = [n for (h, _), n in t[k].items() if h == p[i - k : i]]
+            if seen:
+                out = (t[k][p[i - k : i], p[i]] + len(seen) * out) / (sum(seen) + len(seen))
+        return math.log(out)
+
+    score = {}
+    for u in {u for u, _ in rows}:
+        p = plain(u)
+        score[u] = sum(logp(tables["allow"], p, i) - logp(tables["block"], p, i) for i in range(4, len(p))) / (len(p) - 4)
+    stats = {}
+    for c in tables:
+        each = [score[u] for u, r in rows if r == c]
+        stats[c] = (sum(each) / len(each), float(np.std([score[u] for u in {u for u, r in rows if r == c}], ddof=1)))
+    (a, s), (b, t) = stats["allow"], stats["block"]
+    return score, (a * t + b * s) / (s + t)
+
+
+def test_url_model_brute_force(spark):
+    pages = [(r["page_id"], r["url"]) for r in spark.read.parquet(f"{SMALL}/pages.parquet").select("page_id", "url").collect()]
+    pages += [(9000, pages[0][1]), (9001, "http://é.net/日本"), (9002, ""), (9003, "x" * 3000)]
+    df = spark.createDataFrame(pages, "page_id long, url string")
+    judged = {r["page_id"]: r for r in urls.filter_urls(df).collect()}
+    host = lambda u: urls.parse(F.col(u))
+    ruled = {r["page_id"]: r["v"] for r in df.select("page_id", urls.matched_rule(*host("url"))["verdict"].alias("v")).collect()}
+    score, limit = url_brute([(u, ruled[i]) for i, u in pages])
+    again = {r["page_id"]: r["score"] for r in urls.filter_urls(df, broadcast_rows=10).collect()}
+    for i, u in pages:
+        if ruled[i]:
+            assert judged[i]["verdict"] == ruled[i] and judged[i]["score"] is None
+        else:
+            want = score[u] if u else 0.0
+            assert math.isclose(judged[i]["score"], want, rel_tol=1e-9, abs_tol=1e-12) and math.isclose(again[i], want, rel_tol=1e-9, abs_tol=1e-12)
+            assert judged[i]["verdict"] == ("allow" if want >= limit else "block")
+
+
+def test_url_odd_rows(spark):
+    df = spark.createDataFrame([(1, None), (1, None), (2, ""), (3, "http://a.net/" + "y" * 50_000), (4, "http://a.net/"), (4, "http://a.net/")], "page_id long, url string")
+    rows = urls.filter_urls(df.withColumns({"score": F.lit("x"), "_m": F.lit(1)})).collect()
+    assert len(rows) == 6 and all(r["verdict"] == "allow" and r["score"] == 0 for r in rows)  # no training: ties at 0
+    assert urls.filter_urls(spark.createDataFrame([(1, 5)], "page_id long, url int")).first()["host"] == ""
+    assert urls.threshold((2.0, 0.0), (1.0, 0.0)) == 1.5 and urls.threshold((2.0, 1.0), (-1.0, 0.5)) == 0.0 and urls.threshold(None, (1.0, 1.0)) == 0.0
+
+
 # ---- quality ---------------------------------------------------------------------------------------------------------
 
 
@@ -476,6 +725,30 @@ def test_forward_sums_all_segmentations():
         assert math.isclose(sum(counts * vocab.lens), len(whole), rel_tol=1e-6)
 
 
+def test_long_words_are_summed_whole():
+    """A word of any length is one lattice: logarithms give what products give, and what a plain recursion gives."""
+    vocab = lattice.Vocabulary.load()
+    p = np.stack([np.full(len(vocab.pieces), 1e-7), np.linspace(1e-8, 1e-3, len(vocab.pieces))], axis=1)
+    texts = ["banana", "x" * 33, "日本語の文章には空白がありません" * 40, "é"]
+    raw = np.frombuffer("".join(texts).encode(), np.uint8)
+    ends = np.cumsum([len(t.encode()) for t in texts])
+    starts = ends - [len(t.encode()) for t in texts]
+    got = language.log_sums(raw, starts, ends, vocab, p, language.Hasher())
+    table = {vocab.pieces[i]: i for i in np.flatnonzero(vocab.usable)}
+    for t, row in zip(texts, got):
+        whole = b" " + t.encode()
+        for k in range(2):
+            alpha = [0.0] + [-math.inf] * len(whole)
+            for j in range(1, len(whole) + 1):
+                terms = [alpha[j - 1] + math.log(p[vocab.byte_id[whole[j - 1]], k])]
+                terms += [alpha[i] + math.log(p[table[whole[i:j]], k]) for i in range(max(0, j - 64), j) if whole[i:j] in table]
+                top = max(terms)
+                alpha[j] = top + math.log(sum(math.exp(x - top) for x in terms))
+            assert math.isclose(row[k], alpha[-1], rel_tol=1e-9)
+    lat = language.Lattice(*language.gather(raw, starts[:2], ends[:2]), vocab, language.Hasher())
+    assert np.allclose(lat.log_expected(np.log(p[:, [0]]), np.array([3.0, 1.0])), lat.expected(p[:, [0]], np.array([3.0, 1.0])))
+
+
 def test_language_held_out_accuracy(spark):
     df = language.learn_and_identify(docs(spark)).select("lang", "lang_pred", "held_out").toPandas()
     held = df[df.held_out]
