@@ -62,10 +62,14 @@ class Tokens:
     def __init__(self, word_at: np.ndarray, counts: np.ndarray, train: np.ndarray, ids: np.ndarray, null: np.ndarray, n_words: int) -> None:
         self.word_at, self.counts, self.n_words = word_at.astype(np.int64), counts.astype(np.int64), n_words
         self.train, self.ids, self.null = train.astype(bool), ids.view(np.int64), null.astype(bool)
+
+    def pair_up(self) -> Tokens:
+        """Finds the distinct pairs of words, in the order of their numbers."""
         before = np.concatenate([self.word_at[-1:], self.word_at[:-1]])  # the last token is an end
-        #: distinct pairs of words, in the order of their numbers
-        pair, self.pair_at = np.unique(before * n_words + self.word_at, return_inverse=True)
-        self.first, self.second = pair // n_words, pair % n_words
+        pair, at = np.unique(before * self.n_words + self.word_at, return_inverse=True)
+        self.first, self.second = (x.astype(np.int32) for x in np.divmod(pair, self.n_words))
+        self.pair_at = at.astype(np.int32)
+        return self
 
     def texts(self) -> list[np.ndarray]:
         return [self.word_at, self.counts, self.train.astype(np.int64), self.ids, self.null.astype(np.int64)]
@@ -146,7 +150,7 @@ def _requests(fragments: int):
         edges = np.array([e for e in edges if e < 1 << 64], np.uint64)
         for batch in batches:
             for number, blob in zip(batch.column(0).to_pylist(), batch.column(1)):
-                c = Chunk(*unpack(blob.as_buffer()))
+                c = Chunk(*unpack(blob.as_buffer())).pair_up()
                 word_n, pair_n = c.trained()
                 pairs, order = c.pair_hashes()
                 pair_n = pair_n[order]
@@ -197,7 +201,7 @@ def _evidence(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Reco
         tokens, types = (int(x) for (totals,) in got.values() for x in totals)
         blob = b""
     else:
-        tokens, types, c = 0, 0, Chunk(*got.pop(-1))
+        tokens, types, c = 0, 0, Chunk(*got.pop(-1)).pair_up()
         answers = [got.pop(f) for f in sorted(got)]
         _, order = c.pair_hashes()
         pair = np.empty(len(order), np.int64)
@@ -221,7 +225,7 @@ def _held_out_bins(total: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0):
-                c = Counted(*unpack(blob.as_buffer()))
+                c = Counted(*unpack(blob.as_buffer())).pair_up()
                 n = c.trained()[1]
                 at = n > 0
                 n, pair, context, word = n[at], c.pair[at] - 1, c.word[c.first[at]] - 1, c.word[c.second[at]] - 1
@@ -257,7 +261,7 @@ def _scores(weights: np.ndarray, total: int, types: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0):
-                c = Counted(*unpack(blob.as_buffer()))
+                c = Counted(*unpack(blob.as_buffer())).pair_up()
                 context = c.word[c.first]
                 lam = weights[bucket(context)]
                 p = lam[:, 0] * c.pair / np.maximum(context, 1) + lam[:, 1] * c.word[c.second] / max(total, 1) + lam[:, 2] / (types + 1)
