@@ -160,7 +160,7 @@ def dedup_lines(df: DataFrame, min_words: int = 50) -> DataFrame:
     hidden = ("n_lines", "n_removed", "_gone", "_doc", "_first", "_words", "_version", "_check")
     own = [c for c in df.columns if c not in hidden]
     rows = df.select(*[F.col(f"`{c}`") for c in own], F.coalesce(F.col("doc_id").cast("long"), F.lit(_NO_ID)).alias("_doc"), *[f("text").alias(f"_{k}") for k, f in VERSION.items()])
-    rows = rows.join(found, ["_version", "_check"], "left")
+    rows = rows.join(found.hint("merge"), ["_version", "_check"], "left")  # found grows with the input
     is_first = F.col("text").isNotNull() & (F.col("_doc") == F.col("_first"))
     is_copy = F.col("text").isNotNull() & (F.col("_doc") > F.col("_first")) & (F.col("_words") >= min_words)
     n_lines = F.size(F.split("text", "\n"))
