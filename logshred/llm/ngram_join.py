@@ -35,6 +35,8 @@ from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_i
 
 #: stands for the document frequency of a shingle that is kept out of the fragments
 _HOT_DF = 1 << 40
+#: bytes of a shingle's hash that are sent besides the number of its fragment
+_LOCAL_BYTES = 6
 #: a chunk reports shingles that so many of its sets have
 _REPORTED = 4
 _SALTS = (0x51ED270B9F652295, 0xA24BAED4963EE407, 0x9FB21C651E98DF25)
@@ -79,6 +81,24 @@ def _one_each(a: np.ndarray, b: np.ndarray, counts: np.ndarray) -> np.ndarray:
     return keep & (counts > 0)
 
 
+def _shift(fragments: int) -> np.uint64:
+    """How many low bits of a hash are left out, so that its place in a fragment fits into _LOCAL_BYTES."""
+    return np.uint64(max(0, ((1 << 64) // fragments).bit_length() - 8 * _LOCAL_BYTES))
+
+
+def local_bytes(g: np.ndarray, fragment: int, fragments: int) -> bytes:
+    """Hashes of one fragment by their place in it. Two of a fragment that share it are taken as one, with a chance of
+    about 1e-8 each at fragments of some megabytes, whatever the size of the input."""
+    local = (g - np.uint64(fragment * ((1 << 64) // fragments + 1))) >> _shift(fragments)
+    return np.ascontiguousarray(local.view(np.uint8).reshape(-1, 8)[:, :_LOCAL_BYTES]).tobytes()
+
+
+def from_local(raw: np.ndarray, fragment: int, fragments: int) -> np.ndarray:
+    out = np.zeros((len(raw) // _LOCAL_BYTES, 8), np.uint8)
+    out[:, :_LOCAL_BYTES] = raw.reshape(-1, _LOCAL_BYTES)
+    return (out.view(np.uint64).ravel() << _shift(fragments)) + np.uint64(fragment * ((1 << 64) // fragments + 1))
+
+
 def _signed(df: DataFrame, k: int, chunk_bytes: int) -> DataFrame:
     """(doc_id, version, n, s1, s2) of each row; with n = -1, s1 is a shingle that s2 sets of a chunk have."""
 
@@ -129,7 +149,8 @@ def _segments(df: DataFrame, k: int, fragments: int, hot: np.ndarray, chunk_byte
                 for f, t in zip(*_runs(frag)):
                     docs, each = np.unique(row[f:t], return_counts=True)
                     ids.append(int(frag[f]))
-                    blobs.append(b"".join(x.tobytes() for x in (np.int64(len(docs)), a[docs], b[docs], counts[docs].astype(np.int32), each.astype(np.int32), g[f:t])))
+                    hashes = g[f:t].tobytes() if ids[-1] < 0 else local_bytes(g[f:t], ids[-1], fragments)
+                    blobs.append(b"".join([*(x.tobytes() for x in (np.int64(len(docs)), a[docs], b[docs], counts[docs].astype(np.int32), each.astype(np.int32))), hashes]))
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], ["fragment", "blob"])
 
     return df.mapInArrow(run, "fragment int, blob binary")
@@ -144,8 +165,15 @@ def _runs(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([[0], cut]), np.concatenate([cut, [len(x)]])
 
 
-@lean
-def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+def _shared(fragments: int):
+    @lean
+    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from _shared_of(key[0].as_py(), fragments, batches)
+
+    return run
+
+
+def _shared_of(fragment: int, fragments: int, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Of one fragment: the shingles that two or more sets have, with their document frequency, by set."""
     columns: list[list[np.ndarray]] = [[], [], [], [], []]
     for batch in batches:
@@ -155,7 +183,7 @@ def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Record
             for k, kind in enumerate((np.int64, np.int64, np.int32, np.int32)):
                 columns[k].append(np.frombuffer(raw, kind, m, at))
                 at += m * np.dtype(kind).itemsize
-            columns[4].append(np.frombuffer(raw, np.uint64, -1, at))
+            columns[4].append(np.frombuffer(raw, np.uint64, -1, at) if fragment < 0 else from_local(np.frombuffer(raw, np.uint8, -1, at), fragment, fragments))
     s1, s2, n, each = (np.concatenate(columns[k]) for k in range(4))
     g = np.concatenate(columns[4])
     columns.clear()
@@ -168,7 +196,7 @@ def _shared(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Record
         dropped[order[same]] = True
         at = ~dropped[row]
         row, g = row[at], g[at]
-    if key[0].as_py() < 0:  # hot shingles, dealt by their sets
+    if fragment < 0:  # hot shingles, dealt by their sets
         often, df = np.arange(len(g)), np.full(len(g), _HOT_DF)
     else:
         order = np.argsort(g)
@@ -326,7 +354,7 @@ def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_
     # written, so that the join of a set with very many rows is split over tasks
     reps = written(signed.where("n > 0 and doc_id is not null").groupBy("s1", "s2", "n").agg(F.min("doc_id").alias("rep")), "join-reps")
     fragments = parts(docs, fragment_bytes)
-    seen = _segments(docs.where("doc_id is not null").select("text"), k, fragments, hot, chunk_bytes).groupBy("fragment").applyInArrow(_shared, "s1 long, s2 long, n long, shared long, blob binary")
+    seen = _segments(docs.where("doc_id is not null").select("text"), k, fragments, hot, chunk_bytes).groupBy("fragment").applyInArrow(_shared(fragments), "s1 long, s2 long, n long, shared long, blob binary")
     alive = seen.groupBy("s1", "s2", "n").agg(F.sum("shared").alias("shared"), F.collect_list("blob").alias("g")).where(F.col("shared") * 100 >= F.col("n") * percent)
     # a partner of size m needs an overlap of percent * (n + m) / (100 + percent), and shared bounds the overlap
     most = F.floor(F.col("shared") * (100 + percent) / F.lit(percent)).cast("long") - F.col("n")
@@ -334,7 +362,8 @@ def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_
     keys = durable(alive.select("id", "n", "g").mapInArrow(_prefixes(percent), "id long, kind int, key long"))
 
     mins = keys.where("kind >= 0")
-    hubs = mins.groupBy("kind", "key").agg(F.min("id").alias("v"), F.count("*").alias("m")).where("m > 1")
+    # hubs and lists are written for the same reason as reps
+    hubs = written(mins.groupBy("kind", "key").agg(F.min("id").alias("v"), F.count("*").alias("m")).where("m > 1"), "join-hubs")
     stars = mins.join(hubs, ["kind", "key"]).where("id <> v").select(F.col("id").alias("u"), "v").distinct()
     own = alive.select(F.col("id").alias("u"), "n", "g").join(stars, "u")
     other = alive.select(F.col("id").alias("v"), F.col("n").alias("vn"), F.col("g").alias("vg"))
@@ -342,7 +371,7 @@ def _spanning_links(df: DataFrame, k: int, percent: int, block_rows: int, block_
     comp = components(near).withColumnRenamed("node", "id")
 
     rare = keys.where("kind < 0").select("id", "key").join(comp, "id", "left").withColumn("component", F.coalesce("component", "id"))
-    lists = rare.groupBy("key").agg(F.min("component").alias("label"), F.max("component").alias("high")).where("label <> high")
+    lists = written(rare.groupBy("key").agg(F.min("component").alias("label"), F.max("component").alias("high")).where("label <> high"), "join-lists")
     met = rare.join(lists, "key").select("label", "id", "component").distinct()
     met = durable(met.join(alive, "id"))
     far = _blocks(met, block_rows, block_cells).groupBy("label", "i", "j").applyInArrow(_block_links(percent), "u long, v long")
