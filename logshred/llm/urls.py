@@ -66,7 +66,7 @@ def gram_ratios(trained: DataFrame, scored_grams: DataFrame) -> DataFrame:
     return out.select("gram", F.log(p["good"] / p["bad"]).alias("llr"))
 
 
-def url_scores(grams: DataFrame, ratios: DataFrame, counts: DataFrame, broadcast_rows: int = 500_000, hot_grams: int = 4096) -> DataFrame:
+def url_scores(grams: DataFrame, ratios: DataFrame, counts: DataFrame, broadcast_rows: int = 200_000, hot_grams: int = 4096) -> DataFrame:
     """(url, ruled, n, score): the mean ratio over a URL's characters, of rows (url, ruled, n, gram).
 
     Up to broadcast_rows distinct grams, which are counted, go to all tasks; a URL's rows then never leave their task but
@@ -96,7 +96,7 @@ def threshold(good: tuple[float, float] | None, bad: tuple[float, float] | None)
     return (good[0] + bad[0]) / 2
 
 
-def filter_urls(df: DataFrame, rules=RULES, broadcast_rows: int = 500_000) -> DataFrame:
+def filter_urls(df: DataFrame, rules=RULES, broadcast_rows: int = 200_000) -> DataFrame:
     """The rows of df (url, ...), all columns, with host, path, rule, verdict and score.
 
     A fitting rule decides; elsewhere the verdict is allow where the score reaches the threshold, ties included. A null or
