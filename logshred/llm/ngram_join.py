@@ -200,9 +200,15 @@ def _shared_of(fragment: int, fragments: int, batches: Iterator[pa.RecordBatch])
         often, df = np.arange(len(g)), np.full(len(g), _HOT_DF)
     else:
         order = np.argsort(g)
-        f, t = _runs(g[order])
-        often = order[np.repeat(t - f > 1, t - f)]
-        df = np.repeat((t - f)[t - f > 1], (t - f)[t - f > 1])
+        ordered = g[order]
+        same = ordered[1:] == ordered[:-1]
+        twice = np.zeros(len(g), bool)
+        twice[1:] = same
+        twice[:-1] |= same
+        often, ordered = order[twice], ordered[twice]
+        del order, same, twice
+        f, t = _runs(ordered)
+        df = np.repeat(t - f, t - f)
     by_row = np.argsort(row[often], kind="stable")
     often, df = often[by_row], df[by_row]
     row, g = row[often], g[often]
@@ -387,7 +393,7 @@ def _inside(alive: DataFrame, comp: DataFrame, block_rows: int, block_cells: int
 
 
 def similarity_links(
-    df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20, hot_sets: int = 10_000, chunk_bytes: int = 1 << 20, fragment_bytes: int = 8 << 20
+    df: DataFrame, k: int = 5, percent: int = 80, block_rows: int = 512, block_cells: int = 1 << 20, hot_sets: int = 10_000, chunk_bytes: int = 2 << 20, fragment_bytes: int = 4 << 20
 ) -> tuple[DataFrame, DataFrame]:
     """(signed, links) of documents (doc_id, text).
 
@@ -408,8 +414,8 @@ def near_duplicate_components(
     block_rows: int = 512,
     block_cells: int = 1 << 20,
     hot_sets: int = 10_000,
-    chunk_bytes: int = 1 << 20,
-    fragment_bytes: int = 8 << 20,
+    chunk_bytes: int = 2 << 20,
+    fragment_bytes: int = 4 << 20,
     with_version: bool = False,
 ) -> DataFrame:
     """doc_id, n_shingles, component_id, n_links of every row of documents (doc_id, text); other columns are not read.
