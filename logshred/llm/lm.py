@@ -283,7 +283,7 @@ def _scores(weights: np.ndarray, total: int, types: int):
     return run
 
 
-def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20, fragment_bytes: int = 8 << 20) -> DataFrame:
+def score_documents(df: DataFrame, held_out_fold: int = 1, chunk_bytes: int = 8 << 20, fragment_bytes: int = 4 << 20) -> DataFrame:
     """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score of each row of (doc_id, text).
 
     Rows whose crc32 fold is held_out_fold are held out, all others (a null doc_id too) are learned from. Tokens are
