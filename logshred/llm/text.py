@@ -15,25 +15,39 @@ import pyarrow as pa
 CHUNK_BYTES = 2 << 20
 
 
+def _libc():
+    """The C library of a Python worker, told to give every large block back as soon as it is freed; None for another one.
+
+    Large blocks otherwise end up in a heap that only grows, beside the JVM in the same container.
+    """
+    try:
+        libc = ctypes.CDLL("libc.so.6")
+        libc.mallopt(-3, 8 << 20)  # M_MMAP_THRESHOLD
+        pa.set_memory_pool(pa.system_memory_pool())
+        return libc
+    except (OSError, AttributeError):
+        return None
+
+
 def lean(run):
-    """run, a generator over Arrow batches, that hands freed memory back to the system when a partition is done.
+    """run, a generator over Arrow batches, that hands freed memory back to the system, the rest when a partition is done.
 
     Python workers serve one stage after the other; what they keep would add up.
     """
 
     def back() -> None:
         pa.default_memory_pool().release_unused()
-        try:
-            ctypes.CDLL("libc.so.6").malloc_trim(0)
-        except (OSError, AttributeError):
-            pass  # another C library
+        if libc := _libc():
+            libc.malloc_trim(0)
 
     # Spark counts a function's arguments, so there is a wrapper for either number
     def of_partition(batches):
+        _libc()
         yield from run(batches)
         back()
 
     def of_group(key, batches):
+        _libc()
         yield from run(key, batches)
         back()
 
