@@ -226,7 +226,7 @@ class Encoder:
             gaps = self.gap[own]
             near = np.argpartition(gaps, k - 1)[:k] if 0 < k < len(own) else np.arange(k)
             near = [i for i in near.tolist() if gaps[i] < np.inf]
-            lists = [self._list(own[i], buf[start[lo + i] : end[lo + i]]) for i in near]
+            lists = [self._list(int(own[i]), buf[start[lo + i] : end[lo + i]]) for i in near]
             total, row = float(self.best[own].sum()), ids[ids_to[lo] : ids_to[hi]]
             rest = total - sum(x[0][0] for x in lists)
             ranked = merge_lists([[s for s, _ in x] for x in lists], self.n_best) if lists else []
@@ -235,14 +235,17 @@ class Encoder:
             best.append([row, *(_replaced(row, [(*places[u], lists[u][v][1]) for u, v in enumerate(at) if v]) for _, at in ranked[1:])])
         return ids, np.diff(ids_to[row_units]), scores, best, buf
 
-    def _list(self, slot: int, unit: np.ndarray) -> list[tuple[float, np.ndarray]]:
+    def _list(self, slot: int, unit: np.ndarray) -> list[tuple[float, bytes]]:
         """A unit's n best segmentations, of which the first is the one that encode() takes."""
         if slot not in self.lists:
+            if len(self.lists) > self.cache_units // 4:
+                self.lists.clear()
             taken = self.ids[self.at[slot] : self.at[slot + 1]].copy()
             found = [(s, np.array(ids, np.int64)) for s, ids in nbest_unit(unit.tobytes(), self.n_best, self.vocab, Hasher() if len(unit) > 1 << 16 else self._small())]
             # of equally good ones the search may find another first, or all but the one taken
             others = [x for x in found if not np.array_equal(x[1], taken)]
-            self.lists[slot] = [(found[0][0], taken), *others][: len(found)]
+            # as bytes: a cache of many small arrays would take several times the room
+            self.lists[slot] = [(s, x.astype("<i4").tobytes()) for s, x in [(found[0][0], taken), *others][: len(found)]]
         return self.lists[slot]
 
     def _small(self) -> Hasher:
@@ -251,11 +254,11 @@ class Encoder:
         return self._hasher
 
 
-def _replaced(ids: np.ndarray, changes: list[tuple[int, int, np.ndarray]]) -> np.ndarray:
+def _replaced(ids: np.ndarray, changes: list[tuple[int, int, bytes]]) -> np.ndarray:
     """ids with other ones from one place to another."""
     out, at = [], 0
     for lo, hi, new in sorted(changes, key=lambda c: c[0]):
-        out += [ids[at:lo], new]
+        out += [ids[at:lo], np.frombuffer(new, "<i4")]
         at = hi
     return np.concatenate([*out, ids[at:]])
 
@@ -300,7 +303,7 @@ def encode_documents(df: DataFrame, model_path: str = DEFAULT_MODEL, n_best: int
         encoder = Encoder(vocab, n_best)
         for batch in batches:
             buf, offs = string_buffers(batch.column("_text"))
-            for lo, hi in cuts(offs, 1 << 20):
+            for lo, hi in cuts(offs, 1 << 19):
                 own = batch.slice(lo, hi - lo)
                 ids, counts, scores, best, spaced = encoder.encode(buf[offs[lo] : offs[hi]], offs[lo : hi + 1] - offs[lo])
                 text, text_offs = decode_flat(ids, counts, vocab)
