@@ -22,7 +22,8 @@ def _libc():
     """
     try:
         libc = ctypes.CDLL("libc.so.6")
-        libc.mallopt(-3, 8 << 20)  # M_MMAP_THRESHOLD
+        libc.mallopt(-3, 32 << 20)  # M_MMAP_THRESHOLD, which would else follow the largest block freed
+        libc.mallopt(-1, 64 << 20)  # M_TRIM_THRESHOLD, lest the heap shrinks and grows with every array
         pa.set_memory_pool(pa.system_memory_pool())
         return libc
     except (OSError, AttributeError):
