@@ -2,25 +2,17 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+from .session import shared_folder
 from .sources import corpora, store
 from .sources.store import Catalog
 
 _OPEN: dict[tuple[str, str, str, str], Catalog] = {}
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share: where checkpoints go; a local one only where none is set, as in tests."""
-    sc = spark.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoints-"))
-    return sc._jsc.sc().getCheckpointDir().get()
-
-
 def lines(spark: SparkSession, sf_dir: str, log: str) -> DataFrame:
     return corpora.CORPORA[log](spark, sf_dir)
 

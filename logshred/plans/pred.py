@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from dataclasses import dataclass
 from functools import reduce
 
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from ..functions import numeric, sketch
 from ..operators import templates as T
+from ..sources import store
 from ..sources.store import Catalog
 from .keyword import Condition, alignments
 
@@ -46,9 +48,30 @@ class Not(Pred):
 
 @dataclass(frozen=True)
 class Kw(Pred):
-    """The line contains text; a * at either end changes nothing, as full-text search is not anchored."""
+    """The line contains text; a * within stands for any characters, at either end for nothing, as search is not anchored."""
 
     text: str
+    ignore_case: bool = False
+
+    @property
+    def pieces(self) -> list[str]:
+        return [p for p in self.text.split("*") if p] or [""]
+
+    def on_line(self, line: Column) -> Column:
+        """The plain test of a line."""
+        if len(self.pieces) > 1:
+            return line.rlike(("(?is)" if self.ignore_case else "(?s)") + ".*".join(map(re.escape, self.pieces)))
+        return F.contains(F.lower(line), F.lit(self.pieces[0].lower())) if self.ignore_case else F.contains(line, F.lit(self.pieces[0]))
+
+
+@dataclass(frozen=True)
+class Regex(Pred):
+    """Some part of the line matches pattern; tested on whole lines, without filtering."""
+
+    pattern: str
+
+    def on_line(self, line: Column) -> Column:
+        return line.rlike(self.pattern)
 
 
 @dataclass(frozen=True)
@@ -131,6 +154,12 @@ def on_template(pred: Pred, catalog: Catalog, template_id: int) -> Column:
         return reduce(lambda a, b: a | b, (on_template(p, catalog, template_id) for p in pred.parts))
     if isinstance(pred, Not):
         return ~on_template(pred.part, catalog, template_id)
+    if isinstance(pred, Regex) or isinstance(pred, Kw) and (pred.ignore_case or len(pred.pieces) > 1):
+        template = next(t for t in catalog.templates if t.template_id == template_id)
+        whole = F.coalesce(pred.on_line(template.line(lambda v: store.value_of(catalog, template_id, v))), F.lit(False))
+        # each piece of a wildcard is looked for in its units before lines are put together
+        some = [] if isinstance(pred, Regex) or pred.ignore_case else [on_template(Kw(p), catalog, template_id) for p in pred.pieces]
+        return reduce(lambda a, b: a & b, [*some, whole])
     out = F.lit(False)
     for alternative in conditions(pred, catalog, template_id):
         out = out | reduce(lambda a, b: a & b, (_condition(c, catalog, template_id) for c in alternative), F.lit(True))
@@ -145,8 +174,8 @@ def on_lines(pred: Pred, templates: list[T.Template]) -> Column:
         return reduce(lambda a, b: a | b, (on_lines(p, templates) for p in pred.parts))
     if isinstance(pred, Not):
         return ~on_lines(pred.part, templates)
-    if isinstance(pred, Kw):
-        return F.coalesce(F.contains("line", F.lit(pred.text.strip("*"))), F.lit(False))
+    if isinstance(pred, (Kw, Regex)):
+        return F.coalesce(pred.on_line(F.col("line")), F.lit(False))
     value = F.col("vals")[pred.var]
     if isinstance(pred, Value):
         return F.coalesce(value == pred.text, F.lit(False))

@@ -1,17 +1,30 @@
-"""Which units a condition can hit, told by specifications alone."""
+"""Which units a condition can hit, told by specifications alone.
+
+A predicate is a tree: the blocks that a conjunction can hit are in all of its parts' blocks, those of a disjunction in
+any, and a negation can hit all. Specifications of a store are few beside its rows; up to INDEXED_UNITS of them are held by
+the driver, once a session, and asked without a job. Beyond, one aggregate by block answers for the whole tree.
+"""
 
 from __future__ import annotations
 
+from collections import defaultdict
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import spec
+from ..sources import store
+from ..sources.store import Catalog
 from .keyword import Condition
+from .pred import All, Any, Frag, Kw, Not, Pred, Value, conditions
 
 #: up to so many blocks are named in the filter of the scan; more are semi-joined
 NAMED_BLOCKS = 10_000
+#: specifications that the driver holds at most
+INDEXED_UNITS = 200_000
+_FIELDS = ("template_id", "var", "rank", "slot", "block_id", "type_mask", "max_len", "min_len", "is_const", "const_val", "min_int", "max_int")
+_INDEXES: dict[tuple[str, str], dict | None] = {}
 
 
 def could_hit(kind: str, text) -> Column:
@@ -39,25 +52,101 @@ def candidate_units(specs: DataFrame, cond: Condition, template_id: int | None =
     return specs.where(own & could_hit(cond.kind, cond.text))
 
 
-def candidate_blocks(specs: DataFrame, alternatives: list[tuple[Condition, ...]], template_id: int) -> DataFrame | None:
-    """block_id of blocks that can hold a hit of any alternative; null stands for all blocks."""
-    if any(not a for a in alternatives):
+def index(spark: SparkSession, catalog: Catalog, most: int | None = None) -> dict | None:
+    """{template_id: {(var, rank, slot): specifications}} of a store, or None where there are more than the driver holds."""
+    most = INDEXED_UNITS if most is None else most
+    key = (spark.sparkContext.applicationId, catalog.path, most)
+    if key not in _INDEXES:
+        rows = store.specs(spark, catalog).select(*_FIELDS).limit(most + 1).collect()
+        found: dict = defaultdict(lambda: defaultdict(list))
+        for r in rows:
+            found[r["template_id"]][r["var"], r["rank"], r["slot"]].append(r)
+        _INDEXES[key] = found if len(rows) <= most else None
+    return _INDEXES[key]
+
+
+def may_hit(unit, kind: str, text) -> bool:
+    """could_hit() of one specification."""
+    if kind == "range":
+        low, high, closed = text
+        if unit["max_int"] is None:
+            return False
+        above = low is None or (unit["max_int"] >= low if closed in ("both", "left") else unit["max_int"] > low)
+        return above and (high is None or (unit["min_int"] <= high if closed in ("both", "right") else unit["min_int"] < high))
+    mask, n = spec.mask_of(text), len(text)
+    if unit["type_mask"] & mask != mask or unit["max_len"] < n or (kind == "point" and unit["min_len"] > n):
+        return False
+    c = unit["const_val"]
+    return not unit["is_const"] or {"point": c == text, "prefix": c.startswith(text), "suffix": c.endswith(text), "infix": text in c}[kind]
+
+
+def _needs(pred: Pred, catalog: Catalog, template_id: int) -> list[list[tuple[Condition, ...]]] | None:
+    """Of a leaf: alternatives of conditions, for each piece that must be there; None where specifications can't tell."""
+    if isinstance(pred, Kw) and not pred.ignore_case:
+        return [conditions(Kw(p), catalog, template_id) for p in pred.pieces]
+    return [conditions(pred, catalog, template_id)] if isinstance(pred, (Frag, Value)) else None
+
+
+def _tree(pred: Pred | None, catalog: Catalog, template_id: int, leaf, both, either):
+    """The predicate's value in an algebra of block sets, where None stands for all blocks."""
+    if isinstance(pred, All):
+        parts = [x for x in (_tree(p, catalog, template_id, leaf, both, either) for p in pred.parts) if x is not None]
+        return reduce(both, parts) if parts else None
+    if isinstance(pred, Any):
+        parts = [_tree(p, catalog, template_id, leaf, both, either) for p in pred.parts]
+        return None if any(x is None for x in parts) else reduce(either, parts)
+    needs = None if pred is None or isinstance(pred, Not) else _needs(pred, catalog, template_id)
+    parts = [leaf(alternatives) for alternatives in needs or [] if all(alternatives)]
+    return reduce(both, parts) if parts else None
+
+
+def candidate_blocks(spark: SparkSession, catalog: Catalog, pred: Pred | None, template_id: int, most: int | None = None) -> set[int] | DataFrame | None:
+    """Blocks of a template that can hold a hit: a set, a DataFrame (block_id) where specifications are many, or None for all."""
+    held = index(spark, catalog, most)
+    if held is not None:
+        units = held[template_id]
+        blocks = lambda c: {u["block_id"] for u in units.get((c.var, c.rank, c.slot), ()) if may_hit(u, c.kind, c.text)}
+        leaf = lambda alternatives: set().union(*(set.intersection(*map(blocks, a)) for a in alternatives))
+        return _tree(pred, catalog, template_id, leaf, lambda a, b: a & b, lambda a, b: a | b)
+    aggs: dict[Condition, Column] = {}
+
+    def flag(c: Condition) -> Column:
+        own = (F.col("var") == c.var) & (F.col("rank") == c.rank) & (F.col("slot") == c.slot)
+        aggs.setdefault(c, F.coalesce(F.bool_or(own & could_hit(c.kind, c.text)), F.lit(False)).alias(f"c{len(aggs)}"))
+        return F.col(f"c{list(aggs).index(c)}")
+
+    leaf = lambda alternatives: reduce(lambda x, y: x | y, [reduce(lambda x, y: x & y, map(flag, a)) for a in alternatives], F.lit(False))
+    test = _tree(pred, catalog, template_id, leaf, lambda a, b: a & b, lambda a, b: a | b)
+    if test is None:
         return None
-    found = []
-    for a in alternatives:
-        each = [candidate_units(specs, c, template_id).select("block_id") for c in a]
-        found.append(reduce(lambda x, y: x.join(y, "block_id", "left_semi"), each))
-    return reduce(DataFrame.unionByName, found).distinct() if found else specs.where("false").select("block_id")
+    own = store.specs(spark, catalog).where(F.col("template_id") == template_id)
+    return (own.groupBy("block_id").agg(*aggs.values()) if aggs else own.select("block_id").distinct()).where(test).select("block_id")
 
 
-def restrict(rows: DataFrame, blocks: DataFrame | None) -> DataFrame:
-    """rows of the given blocks: by name, so that row groups are skipped, or by semi-join if there are many."""
+def restrict(rows: DataFrame, blocks: set[int] | DataFrame | None) -> DataFrame | None:
+    """rows of the given blocks, or None for no blocks: by name, so that row groups are skipped, or by semi-join if many."""
     if blocks is None:
         return rows
-    some = [r[0] for r in blocks.limit(NAMED_BLOCKS + 1).collect()]
-    if len(some) > NAMED_BLOCKS:
+    if isinstance(blocks, DataFrame):
         return rows.join(blocks, "block_id", "left_semi")
-    return rows.where(F.col("block_id").isin(some)) if some else rows.where("false")
+    if not blocks:
+        return None
+    if len(blocks) > NAMED_BLOCKS:  # most blocks are wanted, or so many that a list would not help
+        return rows
+    return rows.where(F.col("block_id").isin(sorted(blocks)))
+
+
+def explain(spark: SparkSession, catalog: Catalog, pred: Pred | None) -> DataFrame:
+    """(template_id, n_blocks, n_kept, n_units, n_units_kept): what specifications leave of a store for a predicate."""
+    rows = []
+    for t in catalog.templates:
+        kept = candidate_blocks(spark, catalog, pred, t.template_id)
+        own = store.specs(spark, catalog).where(F.col("template_id") == t.template_id)
+        kept_units = own if kept is None else restrict(own, kept)
+        count = lambda df: df.agg(F.count_distinct("block_id"), F.count("*")).first()[:] if df is not None else (0, 0)
+        (blocks, units), (blocks_kept, units_kept) = count(own), count(kept_units)
+        rows.append((t.template_id, blocks, blocks_kept, units, units_kept))
+    return spark.createDataFrame(rows, "template_id int, n_blocks long, n_kept long, n_units long, n_units_kept long")
 
 
 def effectiveness(specs: DataFrame, queries: list[tuple[str, str, str]]) -> DataFrame:

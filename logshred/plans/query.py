@@ -16,7 +16,7 @@ from ..operators import templates as T
 from ..sources import store
 from ..sources.store import Catalog
 from . import prune
-from .pred import All, Frag, Kw, Pred, UnsupportedQuery, Value, conditions, on_lines, on_template
+from .pred import All, Kw, Pred, Regex, UnsupportedQuery, on_lines, on_template
 
 AGGREGATES = {"sum": F.sum, "min": F.min, "max": F.max}
 
@@ -34,7 +34,7 @@ class LogQuery:
     target: tuple[str, int] | None = None
     group_by: str | None = None
     mode: str = "designated"
-    prune: bool = False
+    prune: bool = True
 
     def check(self) -> None:
         if self.agg != "count" and (self.agg not in AGGREGATES or self.target is None):
@@ -44,7 +44,7 @@ class LogQuery:
 
 
 def _only_keywords(pred: Pred | None) -> bool:
-    if pred is None or isinstance(pred, Kw):
+    if pred is None or isinstance(pred, (Kw, Regex)):
         return True
     parts = getattr(pred, "parts", None) or ((pred.part,) if hasattr(pred, "part") else None)
     return parts is not None and all(map(_only_keywords, parts))
@@ -77,8 +77,10 @@ def hits(spark: SparkSession, catalog: Catalog, query: LogQuery) -> DataFrame:
     for t in catalog.templates:
         rows = store.units(spark, catalog, t.template_id)
         if query.where is not None:
-            if query.prune and isinstance(query.where, (Kw, Frag, Value)):
-                rows = prune.restrict(rows, prune.candidate_blocks(store.specs(spark, catalog), conditions(query.where, catalog, t.template_id), t.template_id))
+            if query.prune:
+                rows = prune.restrict(rows, prune.candidate_blocks(spark, catalog, query.where, t.template_id))
+                if rows is None:
+                    continue
             rows = rows.where(on_template(query.where, catalog, t.template_id))
         x = _number(catalog, t.template_id, query.target) if query.target else F.lit(None).cast("long")
         part = rows.select("block_id", "row_id", _group(catalog, t.template_id, query.group_by).alias("grp"), x.alias("x"))
@@ -88,7 +90,8 @@ def hits(spark: SparkSession, catalog: Catalog, query: LogQuery) -> DataFrame:
         raw = raw.where(on_lines(query.where, catalog.templates))
     value = F.get(sketch.fragments(F.col("vals")[query.target[0]]), F.lit(query.target[1])).try_cast("long") if query.target else F.lit(None).cast("long")
     grp = F.col("vals")[query.group_by] if query.group_by and ":" not in query.group_by and query.group_by != "template" else F.lit(None).cast("string")
-    return out.unionByName(raw.select("block_id", "row_id", grp.alias("grp"), value.alias("x")))
+    raw = raw.select("block_id", "row_id", grp.alias("grp"), value.alias("x"))
+    return raw if out is None else out.unionByName(raw)
 
 
 def run(spark: SparkSession, catalog: Catalog, query: LogQuery) -> DataFrame:

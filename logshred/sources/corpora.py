@@ -6,7 +6,7 @@ in braces. Words are what single spaces separate.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 K = "CAST(regexp_extract(props, '([0-9]+)', 1) AS INT)"
@@ -57,8 +57,10 @@ def app_log(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def ship_log(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = _table(spark, sf_dir, "lineitem")
-    return t.select(F.expr("CAST(floor(l_orderkey / 1000) AS BIGINT)").alias("block_id"), F.monotonically_increasing_id().alias("row_id"), F.col("l_shipdate").alias("ts"), F.expr(SHIP_LINE).alias("line"))
+    t = _table(spark, sf_dir, "lineitem").withColumn("block_id", F.expr("CAST(floor(l_orderkey / 1000) AS BIGINT)"))
+    # lines of one order and number may repeat: their place within the block is told by all columns
+    place = F.row_number().over(Window.partitionBy("block_id").orderBy("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_quantity", "l_extendedprice", "l_discount", "l_tax", "l_returnflag", "l_linestatus", "l_shipdate"))
+    return t.select("block_id", (place - 1).cast("long").alias("row_id"), F.col("l_shipdate").alias("ts"), F.expr(SHIP_LINE).alias("line"))
 
 
 def order_log(spark: SparkSession, sf_dir: str) -> DataFrame:

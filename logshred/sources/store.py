@@ -73,6 +73,22 @@ def shred(lines: DataFrame, catalog: Catalog) -> DataFrame:
     return parsed.withColumn("ok", ok)
 
 
+def fitting(shredded: DataFrame, catalog: Catalog) -> DataFrame:
+    """shredded with ok only where every fragment survives its unit's encoding, digit by digit.
+
+    Encodings come from the lines that a store was made of. Later lines may hold 007 or abc, or more digits, where those
+    held 7; they become outliers, which are kept as they are, and count as misses until the store learns anew.
+    """
+    fits = F.lit(True)
+    for var, rank, slot in units_of(catalog):
+        kind, width = catalog.encodings.get((var, rank, slot), ("str", None))
+        if kind != "str":
+            f = F.get(f"_f_{var}", F.lit(slot))
+            digits = {"int": f"^(0|[1-9][0-9]{{0,{min(width or 18, 18) - 1}}})$", "int_fixed": f"^[0-9]{{{width}}}$", "decimal": "^(0|[1-9][0-9]{0,37})$"}[kind]
+            fits = fits & F.coalesce((F.col(f"_s_{var}") != catalog.sketches_of(var)[rank]) | f.rlike(digits), F.lit(True))
+    return shredded.withColumn("ok", F.col("ok") & fits)
+
+
 def wide(shredded: DataFrame, catalog: Catalog) -> DataFrame:
     """block_id, row_id, ts, template_id, line and one column a unit; null where another structure holds the value.
 
@@ -120,6 +136,7 @@ def write(lines: DataFrame, catalog: Catalog, path: str, numeric: str = "int", c
     rows.write.mode("overwrite").option("compression", codec).partitionBy("template_id").parquet(f"{path}/units")
     lines.sparkSession.createDataFrame([(catalog.to_json(),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/catalog")
     catalog.path = path
+    _READ.pop((lines.sparkSession.sparkContext.applicationId, path), None)
     return catalog
 
 
@@ -128,8 +145,15 @@ def load(spark: SparkSession, path: str) -> Catalog:
     return Catalog.from_json(spark.read.text(f"{path}/catalog").first()[0], path)
 
 
+#: units of open stores, so that their files are listed once a session
+_READ: dict[tuple[str, str], DataFrame] = {}
+
+
 def _units(spark: SparkSession, catalog: Catalog) -> DataFrame:
-    return spark.read.parquet(f"{catalog.path}/units")
+    key = (spark.sparkContext.applicationId, catalog.path)
+    if key not in _READ:
+        _READ[key] = spark.read.parquet(f"{catalog.path}/units")
+    return _READ[key]
 
 
 def units(spark: SparkSession, catalog: Catalog, template_id: int) -> DataFrame:

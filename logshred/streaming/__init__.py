@@ -5,8 +5,6 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..functions import sketch, spec
-from ..operators import templates as T
 from ..sources import store
 from ..sources.store import Catalog
 
@@ -18,12 +16,13 @@ def read_table(spark: SparkSession, path: str, schema, per_trigger: int = 1) ->
 
 def ingest(stream: DataFrame, catalog: Catalog, path: str, checkpoint: str):
     """Starts the online phase: each micro-batch is shredded by the catalog and its units, specifications and miss counts
-    are written below a folder of its own, so that a repeated batch overwrites itself."""
+    are written below a folder of its own, so that a repeated batch overwrites itself. Lines that the catalog's encodings
+    cannot hold are outliers. The result is a store: a catalog with this path reads it."""
 
     def one(batch: DataFrame, number: int) -> None:
         # a batch is read for its units, its specifications and its counts, and its rows are rendered once
         rows = batch.persist()
-        shredded = store.shred(rows, catalog)
+        shredded = store.fitting(store.shred(rows, catalog), catalog)
         store.wide(shredded, catalog).write.mode("overwrite").option("compression", "zstd").partitionBy("template_id").parquet(f"{path}/units/batch={number}")
         store.block_specs(shredded, catalog).write.mode("overwrite").parquet(f"{path}/spec/batch={number}")
         shredded.agg(F.count("*").alias("n"), F.count_if(~F.col("ok")).alias("n_miss")).write.mode("overwrite").parquet(f"{path}/misses/batch={number}")
@@ -32,12 +31,6 @@ def ingest(stream: DataFrame, catalog: Catalog, path: str, checkpoint: str):
     return stream.writeStream.foreachBatch(one).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
-def running_specs(values: DataFrame) -> DataFrame:
-    """Specifications by block as running aggregates of a stream of (block_id, value); output mode update or complete."""
-    each = values.select("block_id", sketch.nau_seq("value").alias("sketch"), F.posexplode(sketch.fragments("value")).alias("slot", "fragment"))
-    return spec.finish(each.groupBy("block_id", "sketch", "slot").agg(*spec.stats(F.col("fragment"))))
-
-
 def with_event_time(df: DataFrame, column: str = "ts", delay: str = "2 hours") -> DataFrame:
     """Event time as a zoned timestamp, which watermarks need, and a watermark if df is a stream."""
     out = df.withColumn(column, F.col(column).cast("timestamp"))
@@ -67,5 +60,13 @@ def near(left: DataFrame, right: DataFrame, seconds: int, by: str = "user_id") -
     return a.join(b, (F.col(f"a.{by}") == F.col(f"b.{by}")) & span)
 
 
-def parse_stream(lines: DataFrame, catalog: Catalog) -> DataFrame:
-    return T.parse(lines, catalog.templates)
+def drained(spark: SparkSession, stream: DataFrame, path: str, mode: str = "append") -> DataFrame:
+    """What a stream gives until its input is used up, written below path and read again."""
+    query = stream.writeStream.format("parquet").outputMode(mode).option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start(f"{path}/rows")
+    query.awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{path}/rows")
+
+
+def alarms(misses: DataFrame, threshold_percent: int = 5) -> DataFrame:
+    """The batches (…, n, n_miss) of an ingestion that miss more than the threshold: where to learn anew."""
+    return misses.where(F.col("n_miss") * 100 > F.col("n") * threshold_percent)

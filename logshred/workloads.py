@@ -9,8 +9,11 @@ from pyspark.sql import functions as F
 
 from . import engine
 from .functions import numeric
-from .plans.pred import All, Frag, Kw, Pred, Value
-from .plans.query import LogQuery, hits, run
+from .operators import templates as T
+from .plans import prune
+from .plans.pred import All, Any, Frag, Kw, Pred, on_lines, on_template
+from .plans.query import LogQuery, hits, run, sum_by_spec
+from .sources import store
 
 OPEN: dict[str, tuple[str, Pred]] = {
     "P1": ("app_log", Kw("blk_55f_4241")),
@@ -63,14 +66,13 @@ def open_all(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _counts(spark: SparkSession, sf_dir: str, log: str, queries: dict[str, Pred]) -> DataFrame:
-    from .operators import templates as T
-    from .plans.pred import on_lines, on_template
-    from .sources import store
-
     catalog = engine.open_store(spark, sf_dir, log)
     partial = []
     for t in catalog.templates:
-        partial.append(store.units(spark, catalog, t.template_id).agg(*[F.count_if(on_template(w, catalog, t.template_id)).alias(k) for k, w in queries.items()]))
+        # the blocks that any of the queries can hit
+        rows = prune.restrict(store.units(spark, catalog, t.template_id), prune.candidate_blocks(spark, catalog, Any(tuple(queries.values())), t.template_id))
+        if rows is not None:
+            partial.append(rows.agg(*[F.count_if(on_template(w, catalog, t.template_id)).alias(k) for k, w in queries.items()]))
     raw = T.parse(store.outlier_lines(spark, catalog), catalog.templates)
     partial.append(raw.agg(*[F.count_if(on_lines(w, catalog.templates)).alias(k) for k, w in queries.items()]))
     total = reduce(DataFrame.unionByName, partial).agg(*[F.sum(k).cast("long").alias(k) for k in queries])
@@ -119,8 +121,6 @@ def production_all(spark: SparkSession, sf_dir: str) -> DataFrame:
     parts.append(keys.join(urgent, "o").agg(F.count("*").alias("value")).select(F.lit("W21").alias("id"), F.lit(None).cast("string").alias("grp"), "value"))
     batch = numeric.multi_prefix(keys, "o", ["502", "4", "17", "9"]).groupBy(F.col("prefix").alias("grp")).agg(F.count("*").alias("value"))
     parts.append(batch.select(F.lit("W22").alias("id"), "grp", "value"))
-    from .plans.query import sum_by_spec
-
     parts.append(sum_by_spec(spark, app, 2, "peer", 0, 0).select(F.lit("W5").alias("id"), F.lit(None).cast("string").alias("grp"), "value"))
     return reduce(DataFrame.unionByName, parts)
 

@@ -6,11 +6,11 @@ import pytest
 from compare import MEDIUM, SMALL
 from pyspark.sql import functions as F
 
-from logshred import engine, training, workloads
+from logshred import engine, streaming, training, workloads
 from logshred.baselines import ablations, global_patterns, grep, local_patterns
-from logshred.plans import prune
+from logshred.plans import bitmaps, prune
 from logshred.plans.keyword import Condition
-from logshred.plans.pred import Frag, Kw, UnsupportedQuery, Value
+from logshred.plans.pred import Frag, Kw, Regex, UnsupportedQuery, Value
 from logshred.plans.query import LogQuery, run
 from logshred.sources import corpora, logs, store
 
@@ -51,9 +51,50 @@ def test_pruning_keeps_hits_and_drops_units(spark):
     specs = store.specs(spark, c)
     assert prune.candidate_units(specs, Condition("chunk", 0, 1, "infix", "czf")).count() == 0
     assert prune.candidate_units(specs, Condition("chunk", 0, 0, "point", "blk")).count() > 0
-    for where in (Kw("blk_4ff_"), Frag("user", "point", "8"), Value("user", "8")):
+    user, error = Frag("user", "point", "8"), Kw("ERROR")
+    for where in (Kw("blk_4ff_"), user, Value("user", "8"), user & error, ~user, Kw("blk_4ff_") | Frag("bytes", "range", (34000, None, "neither")), error & ~user & Kw("blk_4*by")):
         a, b = (run(spark, c, LogQuery("count", where, prune=p)).first()["value"] for p in (True, False))
         assert a == b
+        for t in c.templates:  # the aggregate over specifications keeps the blocks that the driver's index keeps
+            held, many = (prune.candidate_blocks(spark, c, where, t.template_id, most) for most in (None, 0))
+            assert (held is None) == (many is None) and (held is None or held == {r[0] for r in many.collect()})
+    report = {r["template_id"]: r for r in prune.explain(spark, c, error & Kw("blk_4ff_")).collect()}
+    assert report[0]["n_kept"] == 0 and 0 < report[4]["n_kept"] <= report[4]["n_blocks"] and report[4]["n_units_kept"] <= report[4]["n_units"]
+
+
+def test_wildcards_case_and_expressions(spark):
+    import re
+
+    c = engine.open_store(spark, SMALL, "app_log")
+    lines = [r["line"] for r in engine.lines(spark, SMALL, "app_log").collect()]
+    count = lambda p: run(spark, c, LogQuery("count", p, mode="grep")).first()["value"]
+    assert count(Kw("user=8*bytes: 1")) == sum(bool(re.search("user=8.*bytes: 1", x)) for x in lines) > 0
+    assert count(Kw("error WRITER", ignore_case=True)) == sum("error writer" in x.lower() for x in lines) > 0
+    assert count(Kw("BLK_4*.GZ", ignore_case=True)) == sum(bool(re.search("blk_4.*.gz", x.lower())) for x in lines)
+    assert count(Regex(r"code=[0-4]$")) == sum(bool(re.search(r"code=[0-4]$", x)) for x in lines) > 0
+
+
+def test_bitmaps_give_the_same_answers(spark):
+    c = engine.open_store(spark, SMALL, "app_log")
+    user, error = Frag("user", "point", "8"), Kw("ERROR")
+    for q in (LogQuery("count", user & error), LogQuery("count", user | ~error), LogQuery("sum", user & error, ("bytes", 0)), LogQuery("count", Kw("blk_czf"))):
+        assert bitmaps.run(spark, c, q).first() == run(spark, c, q).first()
+
+
+def test_stream_keeps_lines_unlike_its_catalog(spark, tmp_path):
+    """Fragments that the encodings of the first lines cannot hold are kept, as whole lines, and counted."""
+    first, later = ["user=1 x", "user=22 x"], ["user=007 x", "user=abc x", "user=9 x", "user=123456 x", "user= x", "who knows"]
+    rows = lambda texts, k: spark.createDataFrame([(k, i, None, x) for i, x in enumerate(texts)], "block_id long, row_id long, ts timestamp_ntz, line string")
+    c = store.write(rows(first, 0), store.learn(rows(first, 0), ["user={u} x"]), str(tmp_path / "s"))
+    rows(later, 1).write.parquet(str(tmp_path / "in"))
+    stream = streaming.read_table(spark, str(tmp_path / "in"), rows(later, 1).schema)
+    streaming.ingest(stream, c, str(tmp_path / "out"), str(tmp_path / "ck")).awaitTermination()
+    c.path = str(tmp_path / "out")
+    assert sorted(r["line"] for r in store.reconstruct(spark, c).collect()) == sorted(later)
+    misses = spark.read.parquet(str(tmp_path / "out/misses"))
+    assert misses.agg(F.sum("n_miss")).first()[0] == 5 and streaming.alarms(misses).agg(F.sum("n_miss")).first()[0] == 5
+    assert run(spark, c, LogQuery("count", Frag("u", "prefix", "9"))).first()["value"] == 1
+    assert run(spark, c, LogQuery("count", Frag("u", "suffix", "007"))).first()["value"] == 1
 
 
 def test_modes(spark):
@@ -128,8 +169,6 @@ def test_samples_and_blocks(spark):
 
 
 def test_stream_equals_batch(spark, tmp_path):
-    from logshred import streaming
-
     lines = engine.lines(spark, SMALL, "app_log")
     c = engine.open_store(spark, SMALL, "app_log")
     lines.repartition(3).write.parquet(str(tmp_path / "in"))
