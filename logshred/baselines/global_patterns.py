@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..plans.pred import UnsupportedQuery
@@ -17,6 +17,24 @@ from ..plans.pred import UnsupportedQuery
 NUMBER = r"^[0-9]+(\.[0-9]+)?$"
 
 
+def write(lines: DataFrame, path: str) -> GlobalStore:
+    """Writes dictionary, index and entries of lines (block_id, row_id, line) below path, compressed by zstd, and opens them."""
+    spark, plain = lines.sparkSession, build(lines)
+    coded = F.transform(F.split("line", " "), lambda w: F.when(w.rlike(NUMBER) | (w == ""), F.struct(F.lit(None).cast("long").alias("id"), w.alias("num"))).otherwise(F.struct(F.xxhash64(w).alias("id"), F.lit(None).cast("string").alias("num"))))
+    for name, df in (("dictionary", plain.dictionary), ("inverted", plain.inverted), ("entries", lines.select("block_id", "row_id", coded.alias("words")))):
+        df.write.mode("overwrite").option("compression", "zstd").parquet(f"{path}/{name}")
+    return opened(spark, path)
+
+
+def opened(spark: SparkSession, path: str) -> GlobalStore:
+    """A store that was written before. Its lines are decoded from entries by the dictionary, those of the asked blocks only."""
+    dictionary, inverted, entries = (spark.read.parquet(f"{path}/{name}") for name in ("dictionary", "inverted", "entries"))
+    words = entries.select("block_id", "row_id", F.posexplode("words").alias("pos", "w")).select("block_id", "row_id", "pos", "w.id", "w.num")
+    words = words.join(dictionary, "id", "left").select("block_id", "row_id", F.struct("pos", F.coalesce("num", "word").alias("w")).alias("w"))
+    line = F.array_join(F.transform(F.array_sort(F.collect_list("w")), lambda x: x["w"]), " ").alias("line")
+    return GlobalStore(words.groupBy("block_id", "row_id").agg(line), dictionary, inverted)
+
+
 @dataclass
 class GlobalStore:
     lines: DataFrame

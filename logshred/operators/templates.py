@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -106,13 +106,27 @@ def signature(line: Column) -> Column:
 def mine(lines: DataFrame, min_support: int = 2) -> DataFrame:
     """(template_id, signature, n_words, n): skeletons of sampled lines, most frequent first.
 
-    One shuffle, of partial counts by signature; the numbering works on the few signatures with enough support.
+    One shuffle, of partial counts by signature; the numbering works on the few signatures with enough support, all of
+    which are kept.
     """
     found = lines.groupBy(signature(F.col("line")).alias("signature")).agg(F.count("*").alias("n")).where(F.col("n") >= min_support)
-    rows = [(i, r["signature"], len(r["signature"].split(" ")), r["n"]) for i, r in enumerate(found.orderBy(F.desc("n"), "signature").limit(10_000).collect())]
-    return lines.sparkSession.createDataFrame(rows, "template_id int, signature string, n_words int, n long")
+    place = F.row_number().over(Window.orderBy(F.desc("n"), "signature")) - 1  # of a sample's skeletons
+    return found.select(place.alias("template_id"), "signature", F.size(F.split("signature", " ")).alias("n_words"), "n")
+
+
+def statements(mined: DataFrame, most: int = 1000) -> list[str]:
+    """The texts of mined skeletons for declared(): slots become variables v0, v1, … by place. Lines of rarer skeletons than
+    the `most` first are outliers of a store, which keeps them whole."""
+    out = []
+    for r in mined.orderBy("template_id").limit(most).select("signature").collect():
+        words = r["signature"].replace("{", "").split(" ")
+        out.append(" ".join(w.replace("<*>", f"{{v{i}}}") if w.endswith("<*>") else w for i, w in enumerate(words)))
+    return out
 
 
 def parse_mined(lines: DataFrame, mined: DataFrame) -> DataFrame:
-    """lines with the template_id of their signature, or null: an outlier. At most 10,000 templates are broadcast."""
-    return lines.withColumn("signature", signature(F.col("line"))).join(F.broadcast(mined.select("signature", "template_id")), "signature", "left")
+    """lines with the template_id of their signature, or null: an outlier. Up to 10,000 templates are broadcast, which are
+    counted first; more are joined by shuffle."""
+    table = mined.select("signature", "template_id")
+    table = F.broadcast(table) if table.limit(10_001).count() <= 10_000 else table
+    return lines.withColumn("signature", signature(F.col("line"))).join(table, "signature", "left")

@@ -61,9 +61,9 @@ _HOUSE = f"h AS ({_RANKS.format(where='WHERE block_id = 0')})"
 _MATCHED = f"WITH {_PV}, {_HOUSE}, m AS (SELECT ps.*, rank FROM ps LEFT JOIN h USING (sketch))"
 
 
-def _open_suite() -> str:
+def _open_rows() -> dict[str, str]:
     app_bytes = "CASE WHEN event_type IN ('view', 'error') THEN CAST(round(value * 100) AS BIGINT) END"
-    rows = {
+    return {
         "P1": grep("app_log", "blk_55f_4241"), "P2": grep("app_log", "1231"), "P3": grep("app_log", "10.0.121.96"), "P4": "SELECT count(*) AS value FROM events WHERE user_id = 8 AND event_type <> 'view'",
         "P5": grep("name_log", "Customer#000000042"), "P6": grep("app_log", "ERROR"), "P7": "SELECT count(*) AS value FROM orders WHERE o_orderpriority = '4-NOT SPECIFIED'", "P8": grep("url_log", "example.org"),
         "P9": grep("url_log", "page=2"), "P10": grep("app_log", "part-0069"), "P11": "SELECT count(*) AS value FROM lineitem WHERE l_suppkey = 7", "P12": grep("doc_lines", "24be64439e3e"), "P13": grep("app_log", "blk_czf"),
@@ -73,7 +73,10 @@ def _open_suite() -> str:
         "S3": f"SELECT count(*) AS value FROM (SELECT {app_bytes} AS b FROM events) WHERE b::VARCHAR LIKE '%05'", "S4": grep("url_log", ".html"), "S5": "SELECT count(*) AS value FROM customer WHERE c_name LIKE '%99'",
         "R1": f"SELECT count(*) AS value FROM (SELECT {app_bytes} AS b FROM events) WHERE b > 1342", "R2": "SELECT count(*) AS value FROM lineitem WHERE CAST(l_quantity AS INT) >= 10 AND CAST(l_quantity AS INT) < 20", "R3": "SELECT count(*) AS value FROM orders WHERE year(o_orderdate) <= 1997",
     }
-    kind = {"P": "point", "X": "prefix", "S": "suffix", "R": "range"}
+
+
+def _open_suite() -> str:
+    rows, kind = _open_rows(), {"P": "point", "X": "prefix", "S": "suffix", "R": "range"}
     return " UNION ALL ".join(f"SELECT '{k}' AS id, '{kind[k[0]]}' AS kind, value FROM ({sql})" for k, sql in rows.items())
 
 
@@ -177,3 +180,52 @@ ORACLES = {
     "store_reconstruct": f"WITH {_APP} SELECT row_id, md5(line) AS line_md5 FROM app",
     "hit_positions": "SELECT CAST(floor(event_id / 1000) AS BIGINT) AS block_id, event_id AS row_id FROM events WHERE event_type = 'error' AND user_id = 8",
 }
+
+#: the five queries of the encoding study
+FIVE = ("P1", "P2", "X1", "S3", "R1")
+_FIVE = " UNION ALL ".join(f"SELECT '{k}' AS id, value FROM ({_open_rows()[k]})" for k in FIVE)
+_DAY = "substr(ts::VARCHAR, 9, 2)"
+_TYPES = ("view", "click", "purchase", "signup", "error")
+ORACLES |= {
+    "e2_int": _FIVE,
+    "e2_str": _FIVE,
+    "e2_bitmap": _FIVE,
+    "bitmap_density": f"SELECT id, value AS n_hits, (SELECT count(*) FROM events) AS n_rows FROM ({_FIVE})",
+    "agg_multi_var_bitmap": f"SELECT CAST(sum({_C}) AS BIGINT) AS value, count(*) AS n FROM events WHERE event_type = 'error' AND user_id = 8 AND {_C} >= 500",
+    "prune_blocks": f"SELECT CASE event_type WHEN 'view' THEN 0 ELSE 4 END AS template_id, CAST(floor(event_id / 1000) AS BIGINT) AS block_id FROM events WHERE event_type IN ('view', 'error') GROUP BY 1, 2 HAVING max({_C}) > 34000",
+    "grep_inner_wildcard": f"WITH {_APP} SELECT count(*) AS value FROM app WHERE regexp_matches(line, 'user=8.*bytes: 1')",
+    "grep_ignore_case": f"WITH {_APP} SELECT count(*) AS value FROM app WHERE contains(lower(line), 'error writer')",
+    "grep_regex": f"WITH {_APP} SELECT count(*) AS value FROM app WHERE regexp_matches(line, 'code=[0-4]$')",
+    "gp_stored_point": grep("app_log", "failed blk_55f_4241"),
+    "lp_stored_count": f"WITH {_PV} SELECT count(*) AS value FROM pv WHERE contains(value, 'part-0069')",
+    "ingest_stream": "SELECT count(*) AS n, CAST(0 AS BIGINT) AS n_miss FROM events",
+    "mined_store": f"WITH {_APP} SELECT row_id, md5(line) AS line_md5 FROM app",
+    "ingest_unlike": f"WITH {_APP} SELECT row_id, md5(line) AS line_md5 FROM app",
+    "template_mine": f"""WITH {_APP}, w AS (SELECT string_split(line, ' ') AS ws FROM app WHERE ('0x' || substr(md5(row_id::VARCHAR), 1, 8))::BIGINT % 100 < 10),
+ s AS (SELECT array_to_string(list_transform(ws, lambda x: CASE WHEN regexp_extract(x, '^([^=:0-9]*[=:]).', 1) <> '' THEN regexp_extract(x, '^([^=:0-9]*[=:]).', 1) || '<*>' WHEN regexp_matches(x, '[0-9]') THEN '<*>' ELSE x END), ' ') AS signature, len(ws) AS n_words FROM w)
+ SELECT row_number() OVER (ORDER BY count(*) DESC, signature) - 1 AS template_id, signature, n_words, count(*) AS n FROM s GROUP BY signature, n_words HAVING count(*) >= 2""",
+    "quantiles_by_type": "SELECT event_type, CAST(round(quantile_cont(value, 0.5) * 1000) AS BIGINT) AS p50, CAST(round(quantile_cont(value, 0.9) * 1000) AS BIGINT) AS p90, count(DISTINCT user_id) AS users, 5 AS types FROM events GROUP BY 1",
+    "pivot_by_day": f"SELECT {_DAY} AS day, " + ", ".join(f"count(*) FILTER (WHERE event_type = '{t}') AS \"{t}\"" for t in _TYPES) + " FROM events GROUP BY 1",
+    "grouping_sets_report": f"SELECT event_type, day, count(*) AS n FROM (SELECT *, {_DAY} AS day FROM events) GROUP BY GROUPING SETS ((event_type), (day), ())",
+    "moving_miss": f"{_MATCHED}, r AS (SELECT block_id, count(*) FILTER (WHERE rank IS NULL) AS n_miss FROM m GROUP BY 1) SELECT block_id, CAST(round(avg(n_miss) OVER (ORDER BY block_id ROWS 2 PRECEDING) * 1000) AS BIGINT) AS moving FROM r",
+    "ntile_values": "SELECT event_type, tile, count(*) AS n, min(value) AS least FROM (SELECT *, ntile(4) OVER (PARTITION BY event_type ORDER BY value, event_id) AS tile FROM events) GROUP BY 1, 2",
+    "errors_before": "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS n FROM events WHERE event_type = 'error'",
+    "hits_intersect": "SELECT event_id AS row_id FROM events WHERE event_type = 'error' AND user_id = 8",
+    "hits_except": "SELECT event_id AS row_id FROM events WHERE event_type = 'error' AND user_id <> 8",
+    "warehouse_changes": f"WITH {_PV}, a AS (SELECT sketch, count(*) AS n_old FROM ps WHERE block_id < 3 GROUP BY 1), b AS (SELECT sketch, count(*) AS n_new FROM ps WHERE block_id >= 7 GROUP BY 1) SELECT sketch, coalesce(n_old, 0) AS n_old, coalesce(n_new, 0) AS n_new FROM a FULL OUTER JOIN b USING (sketch)",
+    "variant_props": f"SELECT event_type, CAST(sum({_K}) AS BIGINT) AS k FROM events GROUP BY 1",
+    "file_formats": f"SELECT f AS format, count(*) AS n, CAST(sum({_C}) AS BIGINT) AS cents FROM events, (VALUES ('csv'), ('json'), ('orc')) t(f) GROUP BY 1",
+    "stream_dedup": "SELECT count(*) AS n, count(DISTINCT event_id) AS ids FROM events",
+    "stream_static_join": "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
+}
+_TRACE = f"""{_PV}, tc AS (SELECT block_id, sketch, count(*) AS n, max(CASE WHEN {_HASH.replace("modulus", "100")} < 10 THEN 1 ELSE 0 END) AS sampled FROM ps GROUP BY 1, 2),
+ per AS (SELECT block_id, list(struct_pack(k := sketch, n := n)) AS l, CAST(sum(n) AS BIGINT) AS n FROM tc GROUP BY 1),
+ upto AS (SELECT per.block_id, list(DISTINCT sketch) AS seen FROM per JOIN tc ON tc.block_id <= per.block_id AND sampled = 1 GROUP BY 1),
+ step(block_id, known) AS (SELECT block_id, seen FROM upto WHERE block_id = 0
+  UNION ALL SELECT step.block_id + 1, CASE WHEN 100 * coalesce(list_sum(list_transform(list_filter(l, lambda x: NOT list_contains(known, x.k)), lambda x: x.n)), 0) > 5 * n THEN list_distinct(list_concat(known, seen)) ELSE known END
+  FROM step JOIN per USING (block_id) JOIN upto USING (block_id) WHERE step.block_id < (SELECT max(block_id) FROM per)),
+ tr AS (SELECT block_id, n, CAST(coalesce(list_sum(list_transform(list_filter(l, lambda x: NOT list_contains(known, x.k)), lambda x: x.n)), 0) AS BIGINT) AS n_miss, len(known) AS n_sketches FROM step JOIN per USING (block_id))"""
+ORACLES |= {
+    "retrain_trace": f"WITH RECURSIVE {_TRACE} SELECT block_id, n, n_miss, n_sketches, 100 * n_miss > 5 * n AS retrained FROM tr",
+    "asof_version": f"WITH RECURSIVE {_TRACE} SELECT a.block_id, CAST(count(b.block_id) AS INT) AS version FROM tr a LEFT JOIN tr b ON b.block_id < a.block_id AND 100 * b.n_miss > 5 * b.n GROUP BY 1",
+}

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -13,9 +14,9 @@ from .baselines import ablations, global_patterns, grep, local_patterns
 from .functions import ibitmap, numeric, sketch, spec
 from .operators import placeholders, templates
 from .operators import warehouse as W
-from .plans import prune
+from .plans import bitmaps, prune
 from .plans.keyword import Condition
-from .plans.pred import Frag, Kw
+from .plans.pred import Frag, Kw, Regex
 from .plans.query import LogQuery, hits, run, sum_by_spec
 from .sources import corpora, logs, store
 
@@ -428,7 +429,7 @@ def w_prod_all(spark, sf_dir):
 
 @query
 def asof_version(spark, sf_dir):
-    versions = spark.createDataFrame([(0, 0), (4, 1), (8, 2)], "valid_from long, version int")
+    versions = training.versions(training.simulate(_paths(spark, sf_dir), 10, 5))
     blocks = _paths(spark, sf_dir).select("block_id").distinct()
     return blocks.join(F.broadcast(versions), F.col("valid_from") <= F.col("block_id")).groupBy("block_id").agg(F.max_by("version", "valid_from").alias("version"))
 
@@ -522,3 +523,216 @@ def ingest_stream(spark, sf_dir):
     lines = raw.select(F.expr("CAST(floor(event_id / 1000) AS BIGINT)").alias("block_id"), F.col("event_id").alias("row_id"), "ts", F.expr(corpora.APP_LINE).alias("line"))
     streaming.ingest(lines, catalog, f"{folder}/out", f"{folder}/checkpoint").awaitTermination()
     return spark.read.parquet(f"{folder}/out/misses/*").agg(F.sum("n").alias("n"), F.sum("n_miss").alias("n_miss"))
+
+
+@query
+def ingest_unlike(spark, sf_dir):
+    """All lines, put together again from a store of the first block's catalog that the others were streamed into."""
+    folder = f"{engine.shared_folder(spark)}/unlike-{uuid.uuid4().hex}"
+    lines = engine.lines(spark, sf_dir, "app_log")
+    first = lines.where("block_id = 0")
+    catalog = store.write(first, store.learn(first, corpora.TEMPLATES["app_log"]), f"{folder}/first")
+    raw = spark.readStream.schema(_t(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events*.parquet")
+    streamed = raw.select(F.expr("CAST(floor(event_id / 1000) AS BIGINT)").alias("block_id"), F.col("event_id").alias("row_id"), "ts", F.expr(corpora.APP_LINE).alias("line"))
+    streaming.ingest(streamed, catalog, f"{folder}/out", f"{folder}/checkpoint").awaitTermination()
+    catalog.path = f"{folder}/out"
+    return store.reconstruct(spark, catalog).select("row_id", F.md5(F.col("line").cast("binary")).alias("line_md5"))
+
+
+@query
+def mined_store(spark, sf_dir):
+    """All lines, put together again from a store whose statements were mined, and structures learned, on a sample of them."""
+    lines = engine.lines(spark, sf_dir, "app_log")
+    sample = logs.sample(lines, 10)
+    catalog = store.learn(sample, templates.statements(templates.mine(sample)))
+    catalog = store.write(lines, catalog, f"{engine.shared_folder(spark)}/mined-{uuid.uuid4().hex}")
+    return store.reconstruct(spark, catalog).select("row_id", F.md5(F.col("line").cast("binary")).alias("line_md5"))
+
+
+# ---- encodings, bitmaps and filtering in queries ---------------------------------------------------------------------
+
+
+def _five(spark, sf_dir, how: str) -> DataFrame:
+    """(id, value) of the five queries of the encoding study: on text, on integers, or on integers by way of bitmaps."""
+    log = engine.open_store(spark, sf_dir, "app_log", "str" if how == "str" else "int")
+    run_ = bitmaps.run if how == "bitmap" else run
+    parts = [run_(spark, log, LogQuery("count", workloads.OPEN[k][1])).select(F.lit(k).alias("id"), "value") for k in oracles.FIVE]
+    return reduce(DataFrame.unionByName, parts)
+
+
+for _how in ("str", "int", "bitmap"):
+    QUERIES[f"e2_{_how}"] = lambda spark, sf_dir, how=_how: _five(spark, sf_dir, how)
+
+
+@query
+def bitmap_density(spark, sf_dir):
+    log = engine.open_store(spark, sf_dir, "app_log")
+    return reduce(DataFrame.unionByName, [bitmaps.density(spark, log, workloads.OPEN[k][1]).select(F.lit(k).alias("id"), "n_hits", "n_rows") for k in oracles.FIVE])
+
+
+@query
+def agg_multi_var_bitmap(spark, sf_dir):
+    where = Kw("ERROR") & Frag("user", "point", "8") & Frag("bytes", "range", (500, None, "left"))
+    return bitmaps.run(spark, engine.open_store(spark, sf_dir, "app_log"), LogQuery("sum", where, ("bytes", 0)))
+
+
+@query
+def prune_blocks(spark, sf_dir):
+    """The blocks of each template that specifications leave for a range."""
+    log = engine.open_store(spark, sf_dir, "app_log")
+    kept = [(t.template_id, prune.candidate_blocks(spark, log, Frag("bytes", "range", (34000, None, "neither")), t.template_id, 0)) for t in log.templates if (t.template_id, "bytes") in log.sketches]
+    return reduce(DataFrame.unionByName, [blocks.select(F.lit(t).alias("template_id"), "block_id") for t, blocks in kept])
+
+
+for _name, _pred in (("grep_inner_wildcard", Kw("user=8*bytes: 1")), ("grep_ignore_case", Kw("error WRITER", ignore_case=True)), ("grep_regex", Regex("code=[0-4]$"))):
+    QUERIES[_name] = lambda spark, sf_dir, pred=_pred: run(spark, engine.open_store(spark, sf_dir, "app_log"), LogQuery("count", pred, mode="grep")).select("value")
+
+
+# ---- written baselines -----------------------------------------------------------------------------------------------
+
+_BASELINES: dict[tuple[str, str, str, str], str] = {}
+
+
+def _baseline(spark, sf_dir, system: str, log: str) -> str:
+    """The folder of a baseline's store of a log, written once a session."""
+    key = (spark.sparkContext.applicationId, sf_dir, system, log)
+    if key not in _BASELINES:
+        path = f"{engine.shared_folder(spark)}/{system}-{uuid.uuid4().hex}"
+        if log == "path":
+            local_patterns.write(_paths(spark, sf_dir), path)
+        elif system == "lp":
+            local_patterns.write(engine.lines(spark, sf_dir, log).select("block_id", "row_id", F.lit("line").alias("var"), F.col("line").alias("value")), path)
+        else:
+            global_patterns.write(engine.lines(spark, sf_dir, log), path)
+        _BASELINES[key] = path
+    return _BASELINES[key]
+
+
+@query
+def gp_stored_point(spark, sf_dir):
+    return global_patterns.count(global_patterns.opened(spark, _baseline(spark, sf_dir, "gp", "app_log")), "failed blk_55f_4241")
+
+
+@query
+def lp_stored_count(spark, sf_dir):
+    return local_patterns.stored_count(spark, _baseline(spark, sf_dir, "lp", "path"), "part-0069")
+
+
+@query
+def systems_table(spark, sf_dir):
+    """Of each log and system: compression, ingestion and a full-text count, as shares of the log's best, and the speed-up."""
+    rows = []
+    for log, text in (("app_log", "blk_55f_4241"), ("order_log", "prio=4-NOT"), ("url_log", "example.org"), ("name_log", "Customer#000000042")):
+        raw = measures.raw_bytes(engine.lines(spark, sf_dir, log))
+        ingest = {s: measures.seconds(f) for s, f in (("gp", lambda: _baseline(spark, sf_dir, "gp", log)), ("lp", lambda: _baseline(spark, sf_dir, "lp", log)), ("two_phase", lambda: engine.open_store(spark, sf_dir, log)))}
+        paths = {"gp": _baseline(spark, sf_dir, "gp", log), "lp": _baseline(spark, sf_dir, "lp", log), "two_phase": engine.open_store(spark, sf_dir, log).path}
+        asked = {
+            "gp": lambda: global_patterns.count(global_patterns.opened(spark, paths["gp"]), text).collect(),
+            "lp": lambda: local_patterns.stored_count(spark, paths["lp"], text).collect(),
+            "two_phase": lambda: run(spark, engine.open_store(spark, sf_dir, log), LogQuery("count", Kw(text))).collect(),
+        }
+        for s, f in asked.items():
+            f()  # warm
+            rows.append((log, s, raw / max(1, measures.stored_bytes(spark, paths[s])), raw / 1e6 / max(ingest[s], 1e-3), measures.seconds(f)))
+    table = spark.createDataFrame(rows, "log string, system string, ratio double, mb_per_s double, seconds double")
+    own = table.where("system = 'two_phase'").select("log", F.col("seconds").alias("_own"))
+    return measures.relative_to_best(table, "log", "ratio").join(own, "log").withColumn("speed_up", F.col("seconds") / F.col("_own")).drop("_own")
+
+
+# ---- further relational forms ----------------------------------------------------------------------------------------
+
+
+@query
+def quantiles_by_type(spark, sf_dir):
+    e = _t(spark, sf_dir, "events")
+    types = e.agg(F.approx_count_distinct("event_type").cast("int").alias("types"))
+    each = e.groupBy("event_type").agg(F.round(F.percentile("value", 0.5) * 1000).cast("long").alias("p50"), F.round(F.percentile("value", 0.9) * 1000).cast("long").alias("p90"), F.count_distinct("user_id").alias("users"))
+    return each.join(F.broadcast(types))
+
+
+@query
+def pivot_by_day(spark, sf_dir):
+    e = _t(spark, sf_dir, "events").withColumn("day", F.date_format("ts", "dd"))
+    return e.groupBy("day").pivot("event_type", ["view", "click", "purchase", "signup", "error"]).agg(F.count(F.lit(1))).na.fill(0)
+
+
+@query
+def grouping_sets_report(spark, sf_dir):
+    e = _t(spark, sf_dir, "events").withColumn("day", F.date_format("ts", "dd"))
+    return e.groupingSets([[F.col("event_type")], [F.col("day")], []], F.col("event_type"), F.col("day")).agg(F.count("*").alias("n"))
+
+
+@query
+def moving_miss(spark, sf_dir):
+    m = training.miss_rates(_paths(spark, sf_dir), _house(spark, sf_dir)).withColumn("p", F.lit(1))
+    return m.select("block_id", F.round(F.avg("n_miss").over(Window.partitionBy("p").orderBy("block_id").rowsBetween(-2, 0)) * 1000).cast("long").alias("moving"))
+
+
+@query
+def ntile_values(spark, sf_dir):
+    tile = F.ntile(4).over(Window.partitionBy("event_type").orderBy("value", "event_id"))
+    return _t(spark, sf_dir, "events").withColumn("tile", tile).groupBy("event_type", "tile").agg(F.count("*").alias("n"), F.min("value").alias("least"))
+
+
+@query
+def errors_before(spark, sf_dir):
+    """How many errors a user has had in the day up to each error."""
+    e = _t(spark, sf_dir, "events").where("event_type = 'error'").withColumn("s", F.col("ts").cast("timestamp").cast("long"))
+    return e.select("event_id", F.count("*").over(Window.partitionBy("user_id").orderBy("s").rangeBetween(-86400, 0)).alias("n"))
+
+
+def _rows_of(spark, sf_dir, pred) -> DataFrame:
+    return hits(spark, engine.open_store(spark, sf_dir, "app_log"), LogQuery("count", pred)).select("row_id")
+
+
+@query
+def hits_intersect(spark, sf_dir):
+    return _rows_of(spark, sf_dir, Kw("ERROR")).intersect(_rows_of(spark, sf_dir, Frag("user", "point", "8")))
+
+
+@query
+def hits_except(spark, sf_dir):
+    return _rows_of(spark, sf_dir, Kw("ERROR")).exceptAll(_rows_of(spark, sf_dir, Kw("ERROR") & Frag("user", "point", "8")))
+
+
+@query
+def warehouse_changes(spark, sf_dir):
+    """Structures of early and of late blocks side by side."""
+    p = _paths(spark, sf_dir).withColumn("sketch", sketch.nau_seq("value"))
+    counted = lambda rows, name: rows.groupBy("sketch").agg(F.count("*").alias(name))
+    return counted(p.where("block_id < 3"), "n_old").join(counted(p.where("block_id >= 7"), "n_new"), "sketch", "full_outer").na.fill(0)
+
+
+@query
+def variant_props(spark, sf_dir):
+    k = F.variant_get(F.parse_json("props"), "$.k", "int")
+    return _t(spark, sf_dir, "events").groupBy("event_type").agg(F.sum(k).cast("long").alias("k"))
+
+
+@query
+def file_formats(spark, sf_dir):
+    """Events written as CSV, JSON and ORC and read again."""
+    folder, e, parts = f"{engine.shared_folder(spark)}/formats-{uuid.uuid4().hex}", _t(spark, sf_dir, "events"), []
+    for kind in ("csv", "json", "orc"):
+        e.write.format(kind).save(f"{folder}/{kind}")
+        back = spark.read.schema(e.schema).format(kind).load(f"{folder}/{kind}")
+        parts.append(back.agg(F.lit(kind).alias("format"), F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents")))
+    return reduce(DataFrame.unionByName, parts)
+
+
+@query
+def stream_dedup(spark, sf_dir):
+    """Events that arrive twice, once each."""
+    stream = lambda: spark.readStream.schema(_t(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events*.parquet")
+    twice = streaming.deduplicated(stream().unionByName(stream())).select("event_id")
+    rows = streaming.drained(spark, twice, f"{engine.shared_folder(spark)}/dedup-{uuid.uuid4().hex}")
+    return rows.agg(F.count("*").alias("n"), F.count_distinct("event_id").alias("ids"))
+
+
+@query
+def stream_static_join(spark, sf_dir):
+    """Streamed events with the segment of their user from a table at rest."""
+    stream = spark.readStream.schema(_t(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events*.parquet")
+    joined = stream.join(_t(spark, sf_dir, "customer"), F.col("user_id") == F.col("c_custkey")).select(F.col("c_mktsegment").alias("segment"))
+    rows = streaming.drained(spark, joined, f"{engine.shared_folder(spark)}/joined-{uuid.uuid4().hex}")
+    return rows.groupBy("segment").agg(F.count("*").alias("n"))

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from functools import reduce
+
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import sketch
 from .operators import warehouse as W
+from .session import written
 from .sources import logs
 
 
@@ -21,26 +24,33 @@ def simulate(values: DataFrame, percent: float = 1, threshold_percent: int = 5,
     """(block_id, n, n_miss, n_sketches, retrained) of blocks in order.
 
     The first warehouse comes from a sample of the first block. A block that misses more than the threshold retrains on a
-    sample of all blocks so far, for the blocks to come. One job a retraining finds the next block that misses too much.
+    sample of all blocks so far, for the blocks to come. Values are read once, into counts by block and structure; each
+    version of the warehouse is one job on these, which finds the next block that misses too much.
     """
     spark: SparkSession = values.sparkSession
-    v = values.select("block_id", F.col(key).alias("row_id"), F.lit("v").alias("var"), "value").persist()
-    first = v.agg(F.min("block_id")).first()[0]
-    schema = "block_id long, n long, n_miss long, n_sketches long, retrained boolean"
+    counts = values.where("value is not null").groupBy("block_id", sketch.nau_seq("value").alias("sketch")).agg(F.count("*").alias("n"), F.bool_or(logs.in_sample(key, percent)).alias("sampled"))
+    counts = written(counts, "training-counts")
+    first, last = counts.agg(F.min("block_id"), F.max("block_id")).first()
     if first is None:
-        return spark.createDataFrame([], schema)
-    sample = lambda upto: {r[0] for r in logs.sample(v.where(F.col("block_id") <= upto), percent).select(sketch.nau_seq("value")).distinct().collect()}
-    known, rows, start = sample(first), [], first
+        return spark.createDataFrame([], "block_id long, n long, n_miss long, n_sketches long, retrained boolean")
+    # a warehouse is bounded by the structures of one variable
+    learned = lambda upto: {r[0] for r in counts.where(F.col("sampled") & (F.col("block_id") <= upto)).select("sketch").distinct().toLocalIterator()}
+    known, start, parts = learned(first), first, []
     while True:
-        table = spark.createDataFrame([(x,) for x in sorted(known)], "sketch string")
-        rates = miss_rates(v.where(F.col("block_id") >= start), table).orderBy("block_id").collect()
-        bad = next((r["block_id"] for r in rates if 100 * r["n_miss"] > threshold_percent * r["n"]), None)
-        rows += [(r["block_id"], r["n"], r["n_miss"], len(known), r["block_id"] == bad) for r in rates if bad is None or r["block_id"] <= bad]
-        if bad is None or bad == rates[-1]["block_id"]:
-            break
-        known, start = known | sample(bad), bad + 1
-    v.unpersist()
-    return spark.createDataFrame(rows, schema)
+        rates = counts.where(F.col("block_id") >= start).groupBy("block_id").agg(F.sum("n").alias("n"), F.sum(F.when(~F.col("sketch").isin(*known) if known else F.lit(True), F.col("n")).otherwise(0)).alias("n_miss"))
+        bad = rates.where(F.col("n_miss") * 100 > F.col("n") * threshold_percent).agg(F.min("block_id")).first()[0]
+        parts.append(rates.where(F.col("block_id") <= (last if bad is None else bad)).select("block_id", "n", "n_miss", F.lit(len(known)).cast("long").alias("n_sketches"), F.coalesce(F.col("block_id") == F.lit(bad), F.lit(False)).alias("retrained")))
+        if bad is None or bad == last:
+            return reduce(DataFrame.unionByName, parts)
+        known, start = known | learned(bad), bad + 1
+
+
+def versions(trace: DataFrame) -> DataFrame:
+    """(version, valid_from) of the warehouses of a trace: version 0 from the first block on, then one behind each retraining."""
+    first = trace.agg(F.min("block_id").alias("valid_from"))
+    later = trace.where("retrained").select((F.col("block_id") + 1).alias("valid_from"))
+    both = first.unionByName(later)
+    return both.select((F.row_number().over(Window.orderBy("valid_from")) - 1).alias("version"), "valid_from")  # a row a retraining
 
 
 def sweep(values: DataFrame, percents: list[float], key: str = "row_id") -> DataFrame:
