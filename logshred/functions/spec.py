@@ -20,7 +20,8 @@ def type_mask(value: Column | str) -> Column:
     """Six bits for the kinds of characters in a fragment: digits, a-f, A-F, g-z, G-Z, any other."""
     c = F.col(value) if isinstance(value, str) else value
     bits = [F.when(c.rlike(f"[{chars}]"), bit).otherwise(0) for bit, chars in CLASSES]
-    return reduce(lambda a, b: a + b, bits, F.when(c.rlike("[^0-9A-Za-z]"), OTHER).otherwise(0)).cast("int")
+    every = reduce(lambda a, b: a + b, bits, F.when(c.rlike("[^0-9A-Za-z]"), OTHER).otherwise(0))
+    return F.when(c.rlike(r"^[0-9]+\z"), 1).otherwise(every).cast("int")  # most fragments need one test alone
 
 
 def mask_of(text: str) -> int:
