@@ -7,6 +7,8 @@ meet that number's span of values. A compared range may straddle two spans; it i
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -135,3 +137,23 @@ def multi_prefix(df: DataFrame, column: str, prefixes: list[str], max_digits: in
     table = spark.createDataFrame(rows, "prefix string, slot int, low long, high long")
     x = F.col(column).cast("long")
     return df.withColumn("slot", squeeze_slot(x)).join(F.broadcast(table), "slot").where((x >= F.col("low")) & (x < F.col("high"))).drop("slot", "low", "high")
+
+
+def prefix_squeeze_arrow(x: Column, prefix: str, b: int = 8, max_digits: int = MAX_DIGITS) -> Column:
+    """prefix_squeeze over Arrow batches in Python workers, to compare with generated code; slower, never used by queries."""
+    table = squeeze_table(prefix, b, max_digits)
+    most, shift = max([1, *map(len, table)]), b.bit_length() - 1
+    low, high = (np.array([[t[k][i] if len(t) > k else 0 for k in range(most)] for t in table], dtype=np.int64) for i in (0, 1))
+
+    @F.pandas_udf("boolean")
+    def test(values: pd.Series) -> pd.Series:
+        held = values.notna() & (values >= 0) & (values < 10**max_digits)
+        v = values.where(held, 0).to_numpy(dtype=np.int64)
+        slot, rest = np.zeros(len(v), dtype=np.int64), v.copy()
+        while rest.any():
+            slot += rest > 0
+            rest >>= shift
+        hit = ((v[:, None] >= low[slot]) & (v[:, None] < high[slot])).any(axis=1)
+        return pd.Series(hit).astype("boolean").where(held.to_numpy(), None)
+
+    return test(x)

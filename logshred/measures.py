@@ -5,7 +5,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .baselines import local_patterns
@@ -28,11 +28,17 @@ def compression_ratio(lines: DataFrame, path: str) -> float:
     return raw_bytes(lines) / max(1, stored_bytes(lines.sparkSession, path))
 
 
-def relative_to_best(figures: DataFrame, by: str = "log", value: str = "ratio") -> DataFrame:
-    """figures with each value as a share of the best of its log."""
-    from pyspark.sql import Window
+def relative_to_best(figures: DataFrame, by: str = "log", value: str = "ratio", name: str = "of_best", least: bool = False) -> DataFrame:
+    """figures with each value as a share of the best of its log: the greatest, or the least where less is better."""
+    own = Window.partitionBy(by)
+    return figures.withColumn(name, F.min(value).over(own) / F.col(value) if least else F.col(value) / F.max(value).over(own))
 
-    return figures.withColumn("of_best", F.col(value) / F.max(value).over(Window.partitionBy(by)))
+
+def mean_speed_up(figures: DataFrame, of: str, by: str = "log") -> DataFrame:
+    """(system, speed_up, least, most): how much faster `of` is than each system; ratios are taken by log, then averaged."""
+    own = figures.where(F.col("system") == of).select(by, F.col("seconds").alias("_own"))
+    ratio = F.col("seconds") / F.col("_own")
+    return figures.join(own, by).groupBy("system").agg(F.avg(ratio).alias("speed_up"), F.min(ratio).alias("least"), F.max(ratio).alias("most"))
 
 
 def seconds(f: Callable[[], object], repeat: int = 1) -> float:

@@ -183,6 +183,8 @@ ORACLES = {
 
 #: the five queries of the encoding study
 FIVE = ("P1", "P2", "X1", "S3", "R1")
+#: a point, a prefix and a range query, for a store of many versions
+THREE = ("P1", "X1", "R1")
 _FIVE = " UNION ALL ".join(f"SELECT '{k}' AS id, value FROM ({_open_rows()[k]})" for k in FIVE)
 _DAY = "substr(ts::VARCHAR, 9, 2)"
 _TYPES = ("view", "click", "purchase", "signup", "error")
@@ -218,6 +220,17 @@ ORACLES |= {
     "stream_dedup": "SELECT count(*) AS n, count(DISTINCT event_id) AS ids FROM events",
     "stream_static_join": "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
 }
+ORACLES |= {
+    "three_versioned": " UNION ALL ".join(f"SELECT '{k}' AS id, value FROM ({_open_rows()[k]})" for k in THREE),
+    "versioned_reconstruct": f"WITH {_APP} SELECT row_id, md5(line) AS line_md5 FROM app",
+    "main_only_urls": f"WITH {_URL}, k AS (SELECT sketch, count(*) AS n FROM u GROUP BY 1 ORDER BY n DESC, sketch LIMIT 1) SELECT count(*) AS n, count(*) FILTER (WHERE u.sketch <> k.sketch) AS n_outlier FROM u, k",
+    "bitmap_forms": f"SELECT id, value AS n, value AS n_listed FROM ({_FIVE})",
+    "prefix_squeeze_arrow": "SELECT count(*) FILTER (WHERE l_orderkey::VARCHAR LIKE '4%') AS value FROM lineitem",
+    "sql_functions": f"SELECT regexp_replace(o_orderpriority, '[0-9A-Za-z]', '', 'g') AS sketch, CAST({_MASK.format(v='o_orderpriority')} AS INT) AS mask, count(*) AS n, count(*) FILTER (WHERE o_orderkey::VARCHAR LIKE '%05') AS n_suffix, count(*) FILTER (WHERE o_orderkey::VARCHAR LIKE '4%') AS n_prefix FROM orders GROUP BY 1, 2",
+    "shred_udtf": f"WITH {_VALUES}, o AS (SELECT v.template_id, var, unnest(string_split_regex(value, '[^0-9A-Za-z]')) AS f, generate_subscripts(string_split_regex(value, '[^0-9A-Za-z]'), 1) - 1 AS slot FROM v WHERE v.template_id = 4) SELECT template_id, var, CAST(slot AS INT) AS slot, count(*) AS n FROM o GROUP BY 1, 2, 3",
+    "stream_specs": f"WITH {_PV}, fr AS (SELECT CAST(floor(row_id / 1000) AS BIGINT) AS block_id, sketch, unnest(string_split_regex(value, '[^0-9A-Za-z]')) AS f, generate_subscripts(string_split_regex(value, '[^0-9A-Za-z]'), 1) - 1 AS slot FROM ps) SELECT block_id, sketch, CAST(slot AS INT) AS slot, count(*) AS n, min(f) = max(f) AS is_const, CAST(bit_or({_MASK.format(v='f')}) AS INT) AS type_mask, max(length(f)) AS max_len, min(length(f)) AS min_len FROM fr GROUP BY 1, 2, 3",
+    "stream_alarms": "SELECT count(*) AS n, count(*) AS n_miss FROM events WHERE event_type <> 'view' HAVING count(*) > 0",
+}
 _TRACE = f"""{_PV}, tc AS (SELECT block_id, sketch, count(*) AS n, max(CASE WHEN {_HASH.replace("modulus", "100")} < 10 THEN 1 ELSE 0 END) AS sampled FROM ps GROUP BY 1, 2),
  per AS (SELECT block_id, list(struct_pack(k := sketch, n := n)) AS l, CAST(sum(n) AS BIGINT) AS n FROM tc GROUP BY 1),
  upto AS (SELECT per.block_id, list(DISTINCT sketch) AS seen FROM per JOIN tc ON tc.block_id <= per.block_id AND sampled = 1 GROUP BY 1),

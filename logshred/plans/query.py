@@ -96,7 +96,11 @@ def hits(spark: SparkSession, catalog: Catalog, query: LogQuery) -> DataFrame:
 
 def run(spark: SparkSession, catalog: Catalog, query: LogQuery) -> DataFrame:
     """(value, n[, grp]): one row, or one a group. n counts picked lines."""
-    rows = hits(spark, catalog, query)
+    return finish(hits(spark, catalog, query), query)
+
+
+def finish(rows: DataFrame, query: LogQuery) -> DataFrame:
+    """The aggregate of picked lines."""
     value = F.count("*") if query.agg == "count" else AGGREGATES[query.agg]("x")
     aggs = [value.cast("long").alias("value"), F.count("*").alias("n")]
     return rows.groupBy("grp").agg(*aggs) if query.group_by else rows.agg(*aggs)

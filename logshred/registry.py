@@ -9,7 +9,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import engine, measures, oracles, streaming, training, workloads
+from . import engine, measures, oracles, sqlfuncs, streaming, studies, training, versions, workloads
 from .baselines import ablations, global_patterns, grep, local_patterns
 from .functions import ibitmap, numeric, sketch, spec
 from .operators import placeholders, templates
@@ -736,3 +736,76 @@ def stream_static_join(spark, sf_dir):
     joined = stream.join(_t(spark, sf_dir, "customer"), F.col("user_id") == F.col("c_custkey")).select(F.col("c_mktsegment").alias("segment"))
     rows = streaming.drained(spark, joined, f"{engine.shared_folder(spark)}/joined-{uuid.uuid4().hex}")
     return rows.groupBy("segment").agg(F.count("*").alias("n"))
+
+
+# ---- studies of variants ---------------------------------------------------------------------------------------------
+
+for _form in studies.CHECKED:
+    QUERIES[f"five_{_form}"] = lambda spark, sf_dir, form=_form: studies.five(spark, sf_dir, form)
+    ORACLES[f"five_{_form}"] = oracles.ORACLES["e2_int"]
+QUERIES |= {
+    "three_versioned": studies.versioned_three,
+    "variant_costs": studies.costs,
+    "main_only_urls": studies.main_only_urls,
+    "speed_by_kind": studies.speed_by_kind,
+    "bitmap_forms": studies.bitmap_forms,
+    "bitmap_costs": studies.bitmap_costs,
+    "versioned_table": studies.versioned_table,
+}
+
+
+@query
+def versioned_reconstruct(spark, sf_dir):
+    rows = versions.reconstruct(spark, studies.versioned(spark, sf_dir))
+    return rows.select("row_id", F.md5(F.col("line").cast("binary")).alias("line_md5"))
+
+
+@query
+def mean_speed_ups(spark, sf_dir):
+    """How much faster the store is than each system over all logs: ratios by log, then their mean."""
+    return measures.mean_speed_up(systems_table(spark, sf_dir), "two_phase")
+
+
+@query
+def prefix_squeeze_arrow(spark, sf_dir):
+    return _count(_order_keys(spark, sf_dir), numeric.prefix_squeeze_arrow(F.col("x"), "4"))
+
+
+@query
+def sql_functions(spark, sf_dir):
+    """Orders whose priority has a structure with a space, by the session's SQL functions alone."""
+    sqlfuncs.register(spark)
+    _t(spark, sf_dir, "orders").createOrReplaceTempView("_sqlfuncs_orders")
+    return spark.sql("SELECT nau_seq(o_orderpriority) AS sketch, type_mask(o_orderpriority) AS mask, count(*) AS n, count_if(int_suffix(o_orderkey, '05')) AS n_suffix, count_if(int_prefix(o_orderkey, '4')) AS n_prefix FROM _sqlfuncs_orders GROUP BY 1, 2")
+
+
+@query
+def shred_udtf(spark, sf_dir):
+    """Fragments of the error lines by the table function: how many of each unit."""
+    sqlfuncs.register_shred(spark, store.Catalog(templates.declared(corpora.TEMPLATES["app_log"]), {}))
+    engine.lines(spark, sf_dir, "app_log").where("line LIKE '%ERROR writer%'").createOrReplaceTempView("_udtf_lines")
+    return spark.sql("SELECT s.template_id, s.var, s.slot, count(*) AS n FROM _udtf_lines, LATERAL shred_line(line) s GROUP BY 1, 2, 3")
+
+
+@query
+def stream_specs(spark, sf_dir):
+    """Specifications of the path variable as the running state of a stream, by block."""
+    stream = spark.readStream.schema(_t(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events*.parquet")
+    paths = stream.where("event_type IN ('view', 'click')").select(F.expr("CAST(floor(event_id / 1000) AS BIGINT)").alias("block_id"), F.expr(corpora.PATH).alias("value"))
+    each = paths.select("block_id", sketch.nau_seq("value").alias("sketch"), F.posexplode(sketch.fragments("value")).alias("slot", "fragment"))
+    state = each.groupBy("block_id", "sketch", "slot").agg(*spec.stats(F.col("fragment")))
+    rows = streaming.latest(spark, state, f"{engine.shared_folder(spark)}/specs-{uuid.uuid4().hex}")
+    return spec.finish(rows).select("block_id", "sketch", "slot", "n", "is_const", "type_mask", "max_len", "min_len")
+
+
+@query
+def stream_alarms(spark, sf_dir):
+    """Batches of a stream that miss too many lines under a catalog of the first statement alone."""
+    folder = f"{engine.shared_folder(spark)}/alarm-{uuid.uuid4().hex}"
+    lines = engine.lines(spark, sf_dir, "app_log")
+    first = lines.where("block_id = 0")
+    catalog = store.write(first, store.learn(first, corpora.TEMPLATES["app_log"][:1]), f"{folder}/first")
+    raw = spark.readStream.schema(_t(spark, sf_dir, "events").schema).parquet(f"{sf_dir}/events*.parquet")
+    streamed = raw.where("event_type <> 'view'").select(F.expr("CAST(floor(event_id / 1000) AS BIGINT)").alias("block_id"), F.col("event_id").alias("row_id"), "ts", F.expr(corpora.APP_LINE).alias("line"))
+    streaming.ingest(streamed, catalog, f"{folder}/out", f"{folder}/checkpoint").awaitTermination()
+    return streaming.alarms(spark.read.parquet(f"{folder}/out/misses")).agg(F.sum("n").alias("n"), F.sum("n_miss").alias("n_miss"))

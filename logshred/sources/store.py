@@ -51,7 +51,10 @@ def units_of(catalog: Catalog) -> list[tuple[str, int, int]]:
 
 def learn(lines: DataFrame, texts: list[str], min_support: int = 1, max_sketches: int | None = 32) -> Catalog:
     """A catalog from sampled lines: the structures of every variable. Bounded by templates x variables x max_sketches."""
-    found = T.declared(texts)
+    return _structures(lines, T.declared(texts), min_support, max_sketches)
+
+
+def _structures(lines: DataFrame, found: list[T.Template], min_support: int, max_sketches: int | None) -> Catalog:
     values = T.values(T.parse(lines, found))
     house: dict[str, list[str]] = {}
     for r in W.build(values, ("var",), min_support, max_sketches).orderBy("var", "rank").toLocalIterator():
@@ -59,6 +62,12 @@ def learn(lines: DataFrame, texts: list[str], min_support: int = 1, max_sketches
     return Catalog(found, {(t.template_id, v): house.get(v, []) for t in found for v in t.variables})
 
 
+def grown(catalog: Catalog, lines: DataFrame, min_support: int = 1, max_sketches: int | None = 32) -> Catalog:
+    """A new version of a catalog: structures that sampled lines add come behind those in use, whose ranks never move."""
+    again = _structures(lines, catalog.templates, min_support, max_sketches).sketches
+    return Catalog(catalog.templates, {k: old + [x for x in again[k] if x not in old] for k, old in catalog.sketches.items()})
+
+
 def shred(lines: DataFrame, catalog: Catalog) -> DataFrame:
     """Parsed lines with ok: the template is known and every value has a known structure."""
     parsed = T.parse(lines, catalog.templates)
@@ -132,6 +141,11 @@ def write(lines: DataFrame, catalog: Catalog, path: str, numeric: str = "int", c
     shredded = shred(lines, catalog)
     block_specs(shredded, catalog).write.mode("overwrite").option("compression", codec).parquet(f"{path}/spec")
     catalog.encodings = choose_encodings(lines.sparkSession.read.parquet(f"{path}/spec"), numeric)
+    return write_units(lines, shredded, catalog, path, codec)
+
+
+def write_units(lines: DataFrame, shredded: DataFrame, catalog: Catalog, path: str, codec: str = "zstd") -> Catalog:
+    """The second pass: units and outliers of shredded lines, and the catalog beside the specifications that are there."""
     rows = wide(shredded, catalog).sortWithinPartitions("template_id", "block_id", "row_id")
     rows.write.mode("overwrite").option("compression", codec).partitionBy("template_id").parquet(f"{path}/units")
     lines.sparkSession.createDataFrame([(catalog.to_json(),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/catalog")

@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import SparkSession
+from pyspark.sql import functions as F
 
 from .functions import numeric, spec
+from .sources.store import Catalog
 
 
 def register(spark: SparkSession) -> None:
@@ -21,3 +25,26 @@ def register(spark: SparkSession) -> None:
         f"prefix_bounds(p STRING) RETURNS TABLE(low BIGINT, high BIGINT) RETURN SELECT CAST(p AS BIGINT) * CAST(pow(10, j) AS BIGINT), (CAST(p AS BIGINT) + 1) * CAST(pow(10, j) AS BIGINT) FROM (SELECT explode(sequence(0, {digits} - length(p))) AS j)",
     ):
         spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION {text}")
+
+
+def register_shred(spark: SparkSession, catalog: Catalog, name: str = "shred_line") -> None:
+    """The table function name(line) -> (template_id, var, slot, fragment) by a catalog's statements, for single lines.
+
+    It runs in Python, a line at a time, for a look at few lines in SQL; logs go through store.shred. A line that fits no
+    statement gives no rows, and so does null.
+    """
+    words = [(t.template_id, [(re.escape(before), var, re.escape(after)) for before, var, after in t.words]) for t in catalog.templates]
+    forms = [(i, [v for _, v, _ in w if v], " ".join(a + ("([^ ]*)" if v else "") + b for a, v, b in w)) for i, w in words]
+
+    @F.udtf(returnType="template_id int, var string, slot int, fragment string")
+    class Shred:
+        def eval(self, line: str):
+            for template_id, variables, form in forms:
+                found = re.fullmatch(form, line) if line is not None else None
+                if found:
+                    for var, value in zip(variables, found.groups(), strict=True):
+                        for slot, fragment in enumerate(re.split("[^0-9A-Za-z]", value)):
+                            yield template_id, var, slot, fragment
+                    return
+
+    spark.udtf.register(name, Shred)

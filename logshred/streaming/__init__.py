@@ -67,6 +67,16 @@ def drained(spark: SparkSession, stream: DataFrame, path: str, mode: str = "appe
     return spark.read.schema(stream.schema).parquet(f"{path}/rows")
 
 
+def latest(spark: SparkSession, state: DataFrame, path: str) -> DataFrame:
+    """The state of a streamed aggregate when its input is used up: every batch replaces the table, whole."""
+
+    def one(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows")
+
+    state.writeStream.foreachBatch(one).outputMode("complete").option("checkpointLocation", f"{path}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(state.schema).parquet(f"{path}/rows")
+
+
 def alarms(misses: DataFrame, threshold_percent: int = 5) -> DataFrame:
     """The batches (…, n, n_miss) of an ingestion that miss more than the threshold: where to learn anew."""
     return misses.where(F.col("n_miss") * 100 > F.col("n") * threshold_percent)
