@@ -12,7 +12,7 @@ from ..sources.store import Catalog
 
 def dynamic_metadata(matched: DataFrame) -> DataFrame:
     """No preallocated unit metadata: a row a fragment, grouped by keys found at run time."""
-    long = matched.where("rank is not null").select("block_id", "var", "rank", F.posexplode("frags").alias("slot", "fragment"))
+    long = matched.where("rank is not null").select("block_id", "var", "rank", F.posexplode_outer("frags").alias("slot", "fragment"))
     return spec.extract(long, ("block_id", "var", "rank", "slot"))
 
 
@@ -21,7 +21,7 @@ def global_only(matched: DataFrame, sample: DataFrame) -> DataFrame:
 
     Values whose fragments leave the sampled classes or lengths would have to be kept as outliers.
     """
-    long = lambda df: df.where("rank is not null").select("block_id", "row_id", "var", "rank", F.posexplode("frags").alias("slot", "fragment"))
+    long = lambda df: df.where("rank is not null").select("block_id", "row_id", "var", "rank", F.posexplode_outer("frags").alias("slot", "fragment"))
     frozen = spec.extract(long(sample), ("var", "rank", "slot")).select("var", "rank", "slot", F.col("type_mask").alias("m"), F.col("max_len").alias("most"))
     each = long(matched).join(F.broadcast(frozen), ["var", "rank", "slot"], "left")
     fits = F.coalesce((spec.type_mask("fragment").bitwiseOR(F.col("m")) == F.col("m")) & (F.length("fragment") <= F.col("most")), F.lit(False))

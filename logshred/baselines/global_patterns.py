@@ -44,7 +44,7 @@ class GlobalStore:
 
 def build(lines: DataFrame) -> GlobalStore:
     """dictionary (id, word) and inverted index (id, block_id) of the words of lines that aren't numbers."""
-    words = lines.select("block_id", F.explode(F.split("line", " ")).alias("word")).where(~F.col("word").rlike(NUMBER) & (F.col("word") != ""))
+    words = lines.select("block_id", F.explode_outer(F.split("line", " ")).alias("word")).where(~F.col("word").rlike(NUMBER) & (F.col("word") != ""))
     inverted = words.select(F.xxhash64("word").alias("id"), "word", "block_id").distinct()
     return GlobalStore(lines, inverted.select("id", "word").distinct(), inverted.select("id", "block_id"))
 

@@ -30,7 +30,7 @@ def patterns(values: DataFrame) -> DataFrame:
     the same in the whole block.
     """
     built = build(values)
-    slots = built.select("block_id", "var", "sketch", F.posexplode("frags").alias("slot", "f"))
+    slots = built.where("frags is not null").select("block_id", "var", "sketch", F.posexplode_outer("frags").alias("slot", "f"))
     parts = slots.withColumn("p", F.split("f", CUT))
     cut = parts.groupBy("block_id", "var", "sketch", "slot").agg(
         ((F.min(F.size("p")) == 2) & (F.max(F.size("p")) == 2) & (F.count("*") > 1) & (F.min("f") != F.max("f")) & ((F.min(F.get("p", F.lit(0))) == F.max(F.get("p", F.lit(0)))) | (F.min(F.get("p", F.lit(1))) == F.max(F.get("p", F.lit(1)))))).cast("long").alias("cut")
@@ -44,7 +44,7 @@ _UNIT = ("block_id", "var", "sketch", "slot")
 
 
 def _specs(built: DataFrame) -> DataFrame:
-    return spec.extract(built.select("block_id", "var", "sketch", F.posexplode("frags").alias("slot", "fragment")), _UNIT)
+    return spec.extract(built.where("frags is not null").select("block_id", "var", "sketch", F.posexplode_outer("frags").alias("slot", "fragment")), _UNIT)
 
 
 def write(values: DataFrame, path: str) -> None:

@@ -92,9 +92,13 @@ def parse(lines: DataFrame, templates: list[Template]) -> DataFrame:
 
 
 def values(parsed: DataFrame) -> DataFrame:
-    """One row (block_id, row_id, template_id, var, value) for each variable of each parsed line."""
+    """One row (block_id, row_id, template_id, var, value) for each variable of each parsed line.
+
+    The generator is an outer one: of an inner one the optimizer tests the size of the whole map below the projections, so
+    that parsing and all that made the line were evaluated again for each variable.
+    """
     keep = [c for c in ("block_id", "row_id", "template_id") if c in parsed.columns]
-    return parsed.select(*keep, F.explode("vals").alias("var", "value")).where("value is not null")
+    return parsed.select(*keep, F.explode_outer("vals").alias("var", "value")).where("value is not null")
 
 
 def signature(line: Column) -> Column:

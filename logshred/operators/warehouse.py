@@ -54,7 +54,7 @@ def match(values: DataFrame, warehouse: DataFrame, by: tuple[str, ...] = ("var",
 def long_fragments(matched: DataFrame) -> DataFrame:
     """One row (…, rank, slot, fragment) for each fragment of each matched value."""
     keep = [c for c in matched.columns if c not in ("frags", "value", "sketch", "fp")]
-    return matched.where("rank is not null").select(*keep, F.posexplode("frags").alias("slot", "fragment"))
+    return matched.where("rank is not null").select(*keep, F.posexplode_outer("frags").alias("slot", "fragment"))
 
 
 def outliers(matched: DataFrame) -> DataFrame:

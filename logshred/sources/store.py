@@ -117,8 +117,9 @@ def block_specs(shredded: DataFrame, catalog: Catalog) -> DataFrame:
     """Specifications by block of all units of all templates, in one aggregate with map-side partial results."""
     ranks = [(t, v, k, r) for (t, v), by_rank in catalog.sketches.items() for r, k in enumerate(by_rank)]
     table = shredded.sparkSession.createDataFrame(ranks, "template_id int, var string, sketch string, rank int")  # bounded by the catalog
-    values = shredded.select("block_id", "template_id", F.explode(F.when(F.col("ok"), F.col("vals"))).alias("var", "value")).where("value is not null")
-    each = values.select("block_id", "template_id", "var", sketch.nau_seq("value").alias("sketch"), F.posexplode(sketch.fragments("value")).alias("slot", "fragment"))
+    # outer generators, as the size of an inner one's input is tested below the projections; nulls go right after
+    values = shredded.select("block_id", "template_id", F.explode_outer(F.when(F.col("ok"), F.col("vals"))).alias("var", "value")).where("value is not null")
+    each = values.select("block_id", "template_id", "var", sketch.nau_seq("value").alias("sketch"), F.posexplode_outer(sketch.fragments("value")).alias("slot", "fragment"))
     found = each.groupBy("block_id", "template_id", "var", "sketch", "slot").agg(*spec.stats(F.col("fragment")))
     return spec.finish(found.join(F.broadcast(table), ["template_id", "var", "sketch"])).drop("sketch")
 

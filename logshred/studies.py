@@ -53,12 +53,15 @@ def five(spark: SparkSession, sf_dir: str, form: str) -> DataFrame:
 
 
 def costs(spark: SparkSession, sf_dir: str, all_logs: tuple[str, ...] = ("app_log", "order_log")) -> DataFrame:
-    """(log, form, ratio, mb_per_s, outliers, seconds, of_best, fastest): what each variant costs, beside the log's best."""
+    """(log, form, ratio, mb_per_s, outliers, seconds, of_best, fastest): what each variant costs, beside the log's best.
+
+    All codecs are tried on the orders; the application log has the variants whose answers are checked.
+    """
     rows = []
     for log in all_logs:
         raw = measures.raw_bytes(engine.lines(spark, sf_dir, log))
         asked = [workloads.OPEN[k][1] for k in (oracles.FIVE if log == "app_log" else ("P7", "R3"))]
-        for form in FORMS:
+        for form in FORMS if log == "order_log" else CHECKED + ("two_phase",):
             catalog, took = built(spark, sf_dir, log, form)
             ask = lambda c=catalog, a=asked: [run(spark, c, LogQuery("count", p)).collect() for p in a]
             ask()  # warm
