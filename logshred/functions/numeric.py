@@ -140,7 +140,7 @@ def multi_prefix(df: DataFrame, column: str, prefixes: list[str], max_digits: in
 
 
 def prefix_squeeze_arrow(x: Column, prefix: str, b: int = 8, max_digits: int = MAX_DIGITS) -> Column:
-    """prefix_squeeze over Arrow batches in Python workers, to compare with generated code; slower, never used by queries."""
+    """prefix_squeeze over Arrow batches in Python workers, for comparison with generated code. Searches of a store never use it."""
     table = squeeze_table(prefix, b, max_digits)
     most, shift = max([1, *map(len, table)]), b.bit_length() - 1
     low, high = (np.array([[t[k][i] if len(t) > k else 0 for k in range(most)] for t in table], dtype=np.int64) for i in (0, 1))

@@ -6,7 +6,7 @@ import pytest
 from compare import MEDIUM, SMALL
 from pyspark.sql import functions as F
 
-from logshred import engine, streaming, training, workloads
+from logshred import engine, sqlfuncs, streaming, training, versions, workloads
 from logshred.baselines import ablations, global_patterns, grep, local_patterns
 from logshred.plans import bitmaps, prune
 from logshred.plans.keyword import Condition
@@ -194,3 +194,30 @@ def test_custom_source_and_sql_functions(spark):
     for pushed in (False, True):
         df = spark.read.format("patternlog").option("path", c.path).option("pushdown", pushed).load()
         assert df.where(F.contains("line", F.lit("example.org"))).count() == want
+
+
+def test_versions_keep_ranks_and_lines(spark, tmp_path):
+    lines = [f"k={i} v=a-{i}" for i in range(20)] + [f"k={i} v=b_{i}" for i in range(20)] + [f"k={i} v={'c' * (i % 3)}.{i}" for i in range(20)]
+    df = spark.createDataFrame([(i // 10, i, None, x) for i, x in enumerate(lines)], "block_id long, row_id long, ts timestamp_ntz, line string")
+    every = versions.ingest(df, ["k={k} v={v}"], str(tmp_path / "v"), percent=100)
+    assert [(start, c.sketches_of("v")) for start, c in every] == [(0, ["-"]), (3, ["-", "_"]), (5, ["-", "_", "."])]
+    assert versions.as_of(every, 4) is every[1][1]
+    assert sorted(r["line"] for r in versions.reconstruct(spark, every).collect()) == sorted(lines)
+    assert versions.run(spark, every, LogQuery("count", Kw("_1"))).first()["value"] == sum("_1" in x for x in lines)
+    assert versions.ingest(df.limit(0), ["k={k} v={v}"], str(tmp_path / "none")) == []
+
+
+def test_frozen_pattern_loses_no_line(spark, tmp_path):
+    lines = ["k=1 v=a", "k=2 v=a", "k=9 v=b", "k=12 v=a", "k=x v=a", "k=3 v=a", "else"]
+    df = spark.createDataFrame([(i // 2, i, None, x) for i, x in enumerate(lines)], "block_id long, row_id long, ts timestamp_ntz, line string")
+    c = ablations.global_only_store(df, df.where("block_id = 0"), ["k={k} v={v}"], str(tmp_path / "g"))
+    assert sorted(r["line"] for r in store.outlier_lines(spark, c).collect()) == sorted(["k=9 v=b", "k=12 v=a", "k=x v=a", "else"])
+    assert sorted(r["line"] for r in store.reconstruct(spark, c).collect()) == sorted(lines)
+    for pred, want in ((Frag("k", "range", (3, None, "left")), 3), (Kw("v=a"), 5), (Frag("v", "point", "b"), 1)):
+        assert run(spark, c, LogQuery("count", pred)).first()["value"] == want, pred
+
+
+def test_table_function_of_lines(spark):
+    sqlfuncs.register_shred(spark, store.Catalog(store.T.declared(["k={k} v={v}"]), {}), "shred_kv")
+    rows = spark.sql("SELECT s.* FROM VALUES ('k=1 v=a-b'), ('else'), (CAST(NULL AS STRING)) t(line), LATERAL shred_kv(line) s").collect()
+    assert sorted(map(tuple, rows)) == [(0, "k", 0, "1"), (0, "v", 0, "a"), (0, "v", 1, "b")]
