@@ -33,8 +33,8 @@ from .common import durable, parts, written
 from .graph import components
 from .text import LOWER, NOT_SPACE, Hasher, cuts, lean, mix, ngram_hashes, row_index, string_buffers, word_spans
 
-#: stands for the document frequency of a shingle that is kept out of the fragments
-_HOT_DF = 1 << 40
+#: stands for the document frequency of a shingle that is kept out of the fragments; frequencies that are sent end below it
+_HOT_DF = (1 << 31) - 1
 #: bytes of a shingle's hash that are sent besides the number of its fragment
 _LOCAL_BYTES = 6
 #: a chunk reports shingles that so many of its sets have
@@ -99,6 +99,15 @@ def from_local(raw: np.ndarray, fragment: int, fragments: int) -> np.ndarray:
     return (out.view(np.uint64).ravel() << _shift(fragments)) + np.uint64(fragment * ((1 << 64) // fragments + 1))
 
 
+def planes(x: np.ndarray) -> bytes:
+    """Small numbers as 32 bits, all lowest bytes first: the upper bytes, nearly all zero, then compress to almost nothing."""
+    return np.ascontiguousarray(x.astype(np.int32).view(np.uint8).reshape(-1, 4).T).tobytes()
+
+
+def from_planes(raw: np.ndarray) -> np.ndarray:
+    return np.ascontiguousarray(raw.reshape(4, -1).T).view(np.int32).ravel()
+
+
 def _signed(df: DataFrame, k: int, chunk_bytes: int) -> DataFrame:
     """(doc_id, version, n, s1, s2) of each row; with n = -1, s1 is a shingle that s2 sets of a chunk have."""
 
@@ -150,7 +159,7 @@ def _segments(df: DataFrame, k: int, fragments: int, hot: np.ndarray, chunk_byte
                     docs, each = np.unique(row[f:t], return_counts=True)
                     ids.append(int(frag[f]))
                     hashes = g[f:t].tobytes() if ids[-1] < 0 else local_bytes(g[f:t], ids[-1], fragments)
-                    blobs.append(b"".join([*(x.tobytes() for x in (np.int64(len(docs)), a[docs], b[docs], counts[docs].astype(np.int32), each.astype(np.int32))), hashes]))
+                    blobs.append(b"".join([np.int64(len(docs)).tobytes(), a[docs].tobytes(), b[docs].tobytes(), planes(counts[docs]), planes(each), hashes]))
                 yield pa.RecordBatch.from_arrays([pa.array(ids, pa.int32()), pa.array(blobs, pa.binary())], ["fragment", "blob"])
 
     return df.mapInArrow(run, "fragment int, blob binary")
@@ -180,9 +189,12 @@ def _shared_of(fragment: int, fragments: int, batches: Iterator[pa.RecordBatch])
         for blob in batch.column(1):
             raw, at = blob.as_buffer(), 8
             m = int(np.frombuffer(raw, np.int64, 1)[0])
-            for k, kind in enumerate((np.int64, np.int64, np.int32, np.int32)):
-                columns[k].append(np.frombuffer(raw, kind, m, at))
-                at += m * np.dtype(kind).itemsize
+            for k in (0, 1):
+                columns[k].append(np.frombuffer(raw, np.int64, m, at))
+                at += 8 * m
+            for k in (2, 3):
+                columns[k].append(from_planes(np.frombuffer(raw, np.uint8, 4 * m, at)))
+                at += 4 * m
             columns[4].append(np.frombuffer(raw, np.uint64, -1, at) if fragment < 0 else from_local(np.frombuffer(raw, np.uint8, -1, at), fragment, fragments))
     s1, s2, n, each = (np.concatenate(columns[k]) for k in range(4))
     g = np.concatenate(columns[4])
@@ -208,13 +220,13 @@ def _shared_of(fragment: int, fragments: int, batches: Iterator[pa.RecordBatch])
         often, ordered = order[twice], ordered[twice]
         del order, same, twice
         f, t = _runs(ordered)
-        df = np.repeat(t - f, t - f)
+        df = np.minimum(np.repeat(t - f, t - f), _HOT_DF - 1)
     by_row = np.argsort(row[often], kind="stable")
     often, df = often[by_row], df[by_row]
     row, g = row[often], g[often]
     f, t = _runs(row)
     docs = row[f]
-    blobs = [g[x:y].tobytes() + df[x:y].tobytes() for x, y in zip(f, t)]
+    blobs = [g[x:y].tobytes() + planes(df[x:y]) for x, y in zip(f, t)]
     yield pa.RecordBatch.from_arrays(
         [pa.array(s1[docs]), pa.array(s2[docs]), pa.array(n[docs].astype(np.int64)), pa.array((t - f).astype(np.int64)), pa.array(blobs, pa.binary())], ["s1", "s2", "n", "shared", "blob"]
     )
@@ -224,9 +236,9 @@ def _unpack(blobs: list) -> tuple[np.ndarray, np.ndarray]:
     """Hashes in ascending order, and their document frequencies, of one set."""
     g, df = [], []
     for blob in blobs:
-        x = np.frombuffer(blob, np.uint64)
-        g.append(x[: len(x) // 2])
-        df.append(x[len(x) // 2 :].astype(np.int64))
+        n = len(blob) // 12
+        g.append(np.frombuffer(blob, np.uint64, n))
+        df.append(from_planes(np.frombuffer(blob, np.uint8, -1, 8 * n)).astype(np.int64))
     g, df = np.concatenate(g), np.concatenate(df)
     order = np.argsort(g)
     return g[order], df[order]

@@ -761,3 +761,13 @@ def test_language_odd_rows(odd, none):
     assert all(r["lang_pred"] == "und" for r in rows if r["doc_id"] in (2, 3, 4, 6)) and {r["lang_pred"] for r in rows} <= {"en", "fr", "und"}
     assert language.learn_and_identify(none).count() == 0
     assert language.identify(odd, language.train(none)).where("lang_pred <> 'und'").count() == 0
+
+
+def test_packed_numbers_come_back():
+    """Counts of segments and frequencies of shingles are sent as 32-bit planes, the greatest included."""
+    rng = np.random.default_rng(5)
+    x = np.concatenate([rng.integers(0, 300, 40), [0, 65_536, (1 << 24) + 1, ngram_join._HOT_DF]])
+    assert ngram_join.from_planes(np.frombuffer(ngram_join.planes(x), np.uint8)).tolist() == x.tolist()
+    g = np.sort(rng.integers(0, 1 << 62, len(x)).astype(np.uint64))
+    mine, df = ngram_join._unpack([g[:9].tobytes() + ngram_join.planes(x[:9]), g[9:].tobytes() + ngram_join.planes(x[9:])])
+    assert mine.tolist() == g.tolist() and df.tolist() == x.tolist()
