@@ -39,6 +39,8 @@ _HOT_DF = (1 << 31) - 1
 _LOCAL_BYTES = 6
 #: a chunk reports shingles that so many of its sets have
 _REPORTED = 4
+#: bytes of a block behind which a worker hands its memory back
+_LARGE_BLOCK = 4 << 20
 _SALTS = (0x51ED270B9F652295, 0xA24BAED4963EE407, 0x9FB21C651E98DF25)
 
 
@@ -292,7 +294,8 @@ def _star_links(percent: int):
 def _block_links(percent: int, count: bool = False, fragment_width: int = 2048):
     """Links between the sets of two blocks (or within one), of different components, by summed partial overlaps.
 
-    With count, rows (id, links) with the number of the links of each set in this block.
+    With count, rows (id, links) with the number of the links of each set in this block. Memory of large blocks is handed
+    back after each; there can be very many small ones.
     """
 
     def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -339,7 +342,13 @@ def _block_links(percent: int, count: bool = False, fragment_width: int = 2048):
         elif len(x):
             yield pa.RecordBatch.from_arrays([pa.array(ids[left[x]]), pa.array(ids[right[y]])], ["u", "v"])
 
-    return run
+    emptied = lean(run)
+
+    def sized(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = list(batches)
+        yield from (emptied if sum(b.nbytes for b in own) > _LARGE_BLOCK else run)(key, iter(own))
+
+    return sized
 
 
 def _blocks(met: DataFrame, block_rows: int, block_cells: int) -> DataFrame:
